@@ -15,6 +15,7 @@ import hashlib
 from collections.abc import Iterator
 from functools import lru_cache
 
+import numpy as np
 import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
@@ -64,7 +65,7 @@ def encode(text: str, enc, most: int = PIECE_CHARS) -> list[int]:
     return out
 
 
-def tokenise(docs: DataFrame, ranks: str | None = None, pattern: str | None = None, with_ids: bool = False) -> DataFrame:
+def tokenise(docs: DataFrame, ranks: str | None = None, pattern: str | None = None, with_ids: bool = False, with_decoded: bool = False) -> DataFrame:
     """doc_id, n_tokens, ids_sha256, decoded_sha256 and, on request, the ids and the decoded bytes."""
     from flowengine import _tokenizer_assets
 
@@ -82,14 +83,18 @@ def tokenise(docs: DataFrame, ranks: str | None = None, pattern: str | None = No
                 ids_sha.append(hashlib.sha256(",".join(map(names.__getitem__, ids)).encode()).hexdigest())
                 raw_sha.append(hashlib.sha256(raw).hexdigest())
                 if with_ids:
-                    all_ids.append(ids)
+                    all_ids.append(np.array(ids, np.int32))
+                if with_decoded:
                     all_raw.append(raw)
             columns = [batch.column(0), pa.array(n, pa.int64()), pa.array(ids_sha, pa.string()), pa.array(raw_sha, pa.string())]
             fields = ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"]
             if with_ids:
-                columns += [pa.array(all_ids, pa.list_(pa.int32())), pa.array(all_raw, pa.binary())]
-                fields += ["ids", "decoded"]
+                columns.append(pa.array(all_ids, pa.list_(pa.int32())))
+                fields.append("ids")
+            if with_decoded:
+                columns.append(pa.array(all_raw, pa.binary()))
+                fields.append("decoded")
             yield pa.RecordBatch.from_arrays(columns, names=fields)
 
-    schema = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string" + ", ids array<int>, decoded binary" * with_ids
+    schema = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string" + ", ids array<int>" * with_ids + ", decoded binary" * with_decoded
     return only(docs, "doc_id", "text").select(F.col("doc_id").cast("long"), "text").mapInArrow(run, schema)

@@ -32,7 +32,9 @@ from flowengine.llm.common import fresh
 BLOCK_ROWS = 16
 MOST_BLOCKS = 65_536
 #: Rows in one prefix of the hash, on average at most; a prefix is ranked by one task.
-PREFIX_ROWS = 8_192
+PREFIX_ROWS = 1_024
+#: Rows of a written file at least, as long as there are shuffle partitions.
+FILE_ROWS = 1_024
 
 
 def square_root_weights(counts: Mapping[str | None, int]) -> dict[str | None, int]:
@@ -126,6 +128,12 @@ def mix(docs: DataFrame, weights: Mapping[str | None, int] | None = None, block_
 def in_mixed_order(docs: DataFrame, weights: Mapping[str | None, int] | None = None) -> DataFrame:
     """The rows of `docs`, all of them and their own columns only, in mixed order: written files in the order of their
     names, and rows in a file, follow the schedule."""
+    spark = docs.sparkSession
     name = fresh(docs, "_mixed")
     placed = mix(docs, weights, prefix=name)
-    return placed.orderBy(f"{name}_position").select(*[F.col(f"`{c}`") for c in docs.columns])
+    total = max(1, docs.count())
+    files = max(1, min(int(spark.conf.get("spark.sql.shuffle.partitions")), math.ceil(total / FILE_ROWS)))
+    # Positions have no gaps, so a file's rows are known without sampling: file k gets the k-th stretch of the mixture.
+    file = F.floor(F.col(f"{name}_position") * files / total).cast("int")
+    ordered = placed.repartitionById(files, file).sortWithinPartitions(f"{name}_position")
+    return ordered.select(*[F.col(f"`{c}`") for c in docs.columns])
