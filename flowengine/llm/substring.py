@@ -262,11 +262,14 @@ def repeated_passages(docs: DataFrame, window: int = WINDOW) -> DataFrame:
     heads = materialise(heads.select("doc_id", "whole", "keys").withColumn("row", F.monotonically_increasing_id()), "heads")
     keys = heads.select("doc_id", "row", F.explode("keys").alias("key"))
     shared = keys.groupBy("key").agg(F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi")).where("lo < hi").select("key")
+    # Written tables as join sides leave both inputs of a join shuffled, and so open to splitting where a key is hot.
+    shared = materialise(shared, "shared-keys")
     wanted = keys.join(shared, "key").groupBy("row").agg(F.collect_list("key").alias("keys"))
     wanted = materialise(wanted.join(heads.drop("keys"), "row").select("doc_id", "row", "keys", "whole"), "wanted")
     windows = _texts_of(docs, wanted).select("doc_id", "text", "row", "keys", "whole")
     windows = materialise(windows.mapInArrow(_windows(window), "h long, h2 int, doc_id long, row long, at int"), "windows")
     lowest = windows.groupBy("h", "h2").agg(F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi")).where("lo < hi").select("h", "h2", "lo")
+    lowest = materialise(lowest, "lowest-documents")
     repeats = windows.join(lowest, ["h", "h2"]).where("doc_id > lo").groupBy("row").agg(F.collect_list("at").alias("starts"))
     repeats = materialise(repeats.join(wanted.drop("keys"), "row").select("doc_id", "starts", "whole"), "repeats")
     cut = _texts_of(docs, repeats).select("doc_id", "text", "starts", "whole")
