@@ -231,6 +231,7 @@ def near_duplicates(docs: DataFrame, shingle: int = SHINGLE, budget: int = BUDGE
     heads = members.groupBy("root").agg(F.min("first").alias("component_id"))
     linked = members.select("fp", "root").join(heads, "root").select("fp", "component_id")
     names = distinct.join(linked, "fp", "left").select("fp", F.coalesce("component_id", "first").alias("component_id"))
+    names = materialise(names, "component-names")  # so that both sides of the join are shuffled, and a hot fingerprint can be split
     return found.join(names, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
