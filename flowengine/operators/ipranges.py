@@ -42,11 +42,11 @@ def ipset_to_ranges(s: DataFrame) -> DataFrame:
     base = F.col("block24").cast("long") * 256
     whole = s.where(full).select(base.alias("lo"), (base + 255).alias("hi"))
     # Bits whose lower neighbour is clear begin a run, those whose upper neighbour is clear end it; the n-th begin fits the n-th end.
-    bit = "((shiftrightunsigned(element_at(array(w0, w1, w2, w3), (({i}) >> 6) + 1), ({i}) & 63) & 1) = 1)"
+    bit = "((shiftrightunsigned(element_at(array(w0, w1, w2, w3), shiftright({i}, 6) + 1), ({i}) & 63) & 1) = 1)"
     begins = f"filter(sequence(0, 255), i -> {bit.format(i='i')} AND (i = 0 OR NOT {bit.format(i='greatest(i - 1, 0)')}))"
     ends = f"filter(sequence(0, 255), i -> {bit.format(i='i')} AND (i = 255 OR NOT {bit.format(i='least(i + 1, 255)')}))"
     part = s.where(~full).select(base.alias("base"), F.explode(F.arrays_zip(F.expr(begins).alias("a"), F.expr(ends).alias("b"))).alias("r"))
-    return merge_ranges(whole.unionByName(part.select((F.col("base") + F.col("r")["0"]).alias("lo"), (F.col("base") + F.col("r")["1"]).alias("hi"))))
+    return merge_ranges(whole.unionByName(part.select((F.col("base") + F.col("r")["a"]).alias("lo"), (F.col("base") + F.col("r")["b"]).alias("hi"))))
 
 
 def ranges_union(*ranges: DataFrame) -> DataFrame:

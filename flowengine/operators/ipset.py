@@ -41,7 +41,7 @@ def ipset_from(df: DataFrame, column: str = "ip", name: str | Column = "set") ->
 def _lane_mask(low: Column, high: Column, lane: int) -> Column:
     """Bits of a lane for the members low..high (0 to 255 inside the block)."""
     a, b = F.greatest(low - 64 * lane, F.lit(0)), F.least(high - 64 * lane, F.lit(63))
-    ones = F.shiftrightunsigned(F.lit(-1).cast("long"), (63 - (b - a)).cast("int"))
+    ones = F.call_function("shiftrightunsigned", F.lit(-1).cast("long"), (63 - (b - a)).cast("int"))
     return F.when((b < 0) | (a > 63) | (a > b), F.lit(0).cast("long")).otherwise(F.call_function("shiftleft", ones, a.cast("int")))
 
 
@@ -56,7 +56,7 @@ def ipset_from_ranges(ranges: DataFrame, name: str | Column = "set") -> DataFram
 
 def ipset_members(s: DataFrame) -> DataFrame:
     """(set_name, ip) of every member."""
-    test = "filter(sequence(0, 255), i -> (shiftrightunsigned(element_at(array(w0, w1, w2, w3), (i >> 6) + 1), i & 63) & 1) = 1)"
+    test = "filter(sequence(0, 255), i -> (shiftrightunsigned(element_at(array(w0, w1, w2, w3), shiftright(i, 6) + 1), i & 63) & 1) = 1)"
     return s.select("set_name", "block24", F.explode(F.expr(test)).alias("i")).select("set_name", (F.col("block24").cast("long") * 256 + F.col("i")).alias("ip"))
 
 
