@@ -28,11 +28,8 @@ def drop_exact_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Operator 5: one row of each component of fingerprints that differ in few bits.
-
-    Pipeline stages on word shingles take five words. Two copies whose five-word shingles overlap by 0.8 or more
-    differ in a few of the 64 bits only, which the error budget covers."""
-    return simhash.one_of_each(docs, shingle=5, budget=NEAR_BITS)
+    """Operator 5: one row (the smallest doc_id) of each component of texts whose five-word shingles have a similarity of 0.8 or more."""
+    return simhash.one_of_each(docs, SHINGLE_WORDS, SIMILARITY)
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -45,8 +42,8 @@ def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return bpe.tokenise(docs, with_ids=True)
 
 
-#: Bits in which near copies may differ.
-NEAR_BITS = 3
+#: Near copies: words of a shingle, and the least Jaccard similarity of the shingle sets.
+SHINGLE_WORDS, SIMILARITY = 5, 0.8
 
 STAGES: list[tuple[str, Callable[[SparkSession, DataFrame, str], DataFrame]]] = [
     ("quality classifier", keep_good_quality),

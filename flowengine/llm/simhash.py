@@ -20,7 +20,8 @@ through by `one_of_each`.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+import math
+from collections.abc import Callable, Iterator
 from itertools import accumulate
 
 import numpy as np
@@ -39,7 +40,9 @@ BUDGET = 3
 BLOCK = 16_384
 MOST_BITS = 16
 LEAF = 8
-CHUNK = 1 << 18
+CHUNK = 1 << 17
+#: Keys of a leaf from which its own pairs are looked at around pivots.
+CROWD = 256
 #: Broadcast the ids of rows to drop up to so many; beyond it, shuffle.
 BROADCAST_IDS = 500_000
 
@@ -76,13 +79,13 @@ def fingerprints(docs: DataFrame, shingle: int = SHINGLE) -> DataFrame:
 
 
 class BinaryTrie:
-    """Trie over sorted distinct keys from bit `top` down; nodes hold ranges, leaves LEAF keys or no bits left."""
+    """Trie over sorted keys from bit `top` down to bit `bottom`; nodes hold ranges, leaves LEAF keys or no bits left."""
 
-    def __init__(self, keys: np.ndarray, top: int):
+    def __init__(self, keys: np.ndarray, top: int, bottom: int = 64):
         self.keys = keys
         lo, hi, child = [np.array([0])], [np.array([len(keys)])], []
         at = 1
-        for depth in range(top, 64):
+        for depth in range(top, bottom):
             a, b = lo[-1], hi[-1]
             bit = np.uint64(1 << (63 - depth))
             # Keys of a node agree above this bit, so those with the bit set are its upper part.
@@ -128,16 +131,12 @@ class Forest:
         self.parent = self.roots(np.arange(len(self.parent)))
 
 
-def near_forest(left: np.ndarray, right: np.ndarray | None, top: int, error: int, budget: int = BUDGET) -> tuple[np.ndarray, np.ndarray]:
-    """Spanning forest of the links within `budget` bits between two blocks of distinct keys, or inside one (right None).
+def walk_pairs(one: BinaryTrie, other: BinaryTrie, same: bool, error: int, budget: int, forest: Forest, shift: int, check: Callable | None = None) -> None:
+    """Walk the node pairs of two tries (or of one with itself) and link in `forest` what differs in `budget` bits at most.
 
-    `error` counts the bits in which the blocks' prefixes of `top` bits differ already. Returns (key, smaller linked key)."""
-    left = np.sort(left)
-    one = BinaryTrie(left, top)
-    other = one if right is None else BinaryTrie(np.sort(right), top)
-    forest = Forest(len(left) + (0 if right is None else len(right)))
-    shift = 0 if right is None else len(left)
-    stack = [(np.array([0]), np.array([0]), np.array([error]))] if len(left) and len(other.keys) else []
+    `error` counts the differing bits above the tries; `shift` is added to places in `other`; `check` (places of both sides
+    to a mask) is a further condition on a pair."""
+    stack = [(np.array([0]), np.array([0]), np.array([error]))] if len(one.keys) and len(other.keys) else []
     while stack:
         a, b, e = stack.pop()
         if len(a) > CHUNK:
@@ -146,23 +145,38 @@ def near_forest(left: np.ndarray, right: np.ndarray | None, top: int, error: int
         ca, cb = one.child[:, a], other.child[:, b]
         leaf = ((ca < 0).all(0)) | ((cb < 0).all(0))
         if leaf.any():
-            _compare(one, other, a[leaf], b[leaf], shift, right is None, budget, forest)
+            _compare(one, other, a[leaf], b[leaf], shift, same, budget, forest, check)
         go = ~leaf
         if go.any():
-            ca, cb, e, same = ca[:, go], cb[:, go], e[go], (a[go] == b[go]) & (right is None)
-            steps = [(ca[0], cb[0], e), (ca[1], cb[1], e), (ca[0], cb[1], e + 1), (np.where(same, -1, ca[1]), cb[0], e + 1)]
+            ca, cb, e, twin = ca[:, go], cb[:, go], e[go], (a[go] == b[go]) & same
+            steps = [(ca[0], cb[0], e), (ca[1], cb[1], e), (ca[0], cb[1], e + 1), (np.where(twin, -1, ca[1]), cb[0], e + 1)]
             a, b, e = (np.concatenate([s[k] for s in steps]) for k in range(3))
             fit = (a >= 0) & (b >= 0) & (e <= budget)
             if fit.any():
                 stack.append((a[fit], b[fit], e[fit]))
-    keys = left if right is None else np.concatenate([left, other.keys])
+
+
+def near_forest(left: np.ndarray, right: np.ndarray | None, top: int, error: int, budget: int = BUDGET) -> tuple[np.ndarray, np.ndarray]:
+    """Spanning forest of the links within `budget` bits between two blocks of distinct keys, or inside one (right None).
+
+    `error` counts the bits in which the blocks' prefixes of `top` bits differ already. Returns (key, smaller linked key)."""
+    one = BinaryTrie(np.sort(left), top)
+    other = one if right is None else BinaryTrie(np.sort(right), top)
+    keys = one.keys if right is None else np.concatenate([one.keys, other.keys])
+    forest = Forest(len(keys))
+    walk_pairs(one, other, right is None, error, budget, forest, 0 if right is None else len(left))
     moved = np.flatnonzero(forest.parent != np.arange(len(keys)))
     return keys[moved], keys[forest.parent[moved]]
 
 
-def _compare(one: BinaryTrie, other: BinaryTrie, a: np.ndarray, b: np.ndarray, shift: int, same: bool, budget: int, forest: Forest) -> None:
+def _compare(one: BinaryTrie, other: BinaryTrie, a: np.ndarray, b: np.ndarray, shift: int, same: bool, budget: int, forest: Forest, check: Callable | None) -> None:
     """All keys below the node pairs, a bounded number of comparisons at a time."""
     na, nb = one.hi[a] - one.lo[a], other.hi[b] - other.lo[b]
+    if same:
+        crowd = (a == b) & (na > CROWD)
+        for node in a[crowd]:
+            _crowd(np.arange(one.lo[node], one.hi[node]), one.keys, budget, forest, check)
+        a, b, na, nb = a[~crowd], b[~crowd], na[~crowd], nb[~crowd]
     work = np.cumsum(na * nb)
     cuts = np.r_[0, np.flatnonzero(np.diff(work // (4 * CHUNK))) + 1, len(a)]
     for i, j in zip(cuts[:-1], cuts[1:], strict=True):
@@ -179,8 +193,41 @@ def _compare(one: BinaryTrie, other: BinaryTrie, a: np.ndarray, b: np.ndarray, s
             near = np.bitwise_count(one.keys[xs] ^ other.keys[ys]) <= budget
             if same:
                 near &= xs < ys
-            if near.any():
-                forest.link(xs[near], ys[near] + shift)
+            _link(xs[near], ys[near], shift, forest, check)
+
+
+def _link(xs: np.ndarray, ys: np.ndarray, shift: int, forest: Forest, check: Callable | None) -> None:
+    if check is not None and len(xs):
+        near = check(xs, ys)
+        xs, ys = xs[near], ys[near]
+    if len(xs):
+        forest.link(xs, ys + shift)
+
+
+def _crowd(members: np.ndarray, keys: np.ndarray, budget: int, forest: Forest, check: Callable | None) -> None:
+    """One large leaf: link all that are near a pivot, compare those with the rest, and go on with the rest.
+
+    Members near the same pivot are connected already, so their pairs need no look."""
+
+    def near(x: np.ndarray, y: np.ndarray) -> np.ndarray:
+        out = np.bitwise_count(keys[x] ^ keys[y]) <= budget
+        if check is not None:
+            out[out] = check(x[out], y[out])
+        return out
+
+    while len(members) > 1:
+        pivot, rest = members[0], members[1:]
+        close = near(np.full(len(rest), pivot), rest)
+        group, rest = rest[close], rest[~close]
+        if len(group):
+            forest.link(np.full(len(group), pivot), group)
+            step = max(1, 4 * CHUNK // len(group))
+            for part in np.split(rest, range(step, len(rest), step)):
+                x, y = np.repeat(part, len(group)), np.tile(group, len(part))
+                hit = near(x, y)
+                if hit.any():
+                    forest.link(x[hit], y[hit])
+        members = rest
 
 
 def _block_pairs(bits: int, budget: int):
@@ -235,9 +282,114 @@ def near_duplicates(docs: DataFrame, shingle: int = SHINGLE, budget: int = BUDGE
     return found.join(names, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
-def one_of_each(docs: DataFrame, shingle: int = SHINGLE, budget: int = BUDGET) -> DataFrame:
+# -- similarity of shingle sets ---------------------------------------------------------------------------------------
+
+#: Words of a wide fingerprint (64 bits each). Its 32-bit pieces are the keys of as many tries.
+WIDE = 6
+TABLES = 2 * WIDE
+#: A piece's first bits must be equal, so that a block of a table is one task; the others may differ in TABLE_BUDGET.
+EXACT_BITS, PIECE_BITS, TABLE_BUDGET = 6, 32, 4
+#: Wide fingerprints in one task; larger blocks are dealt to pairs of parts.
+PART = 100_000
+
+
+def wide_budget(similarity: float) -> int:
+    """Bits in which wide fingerprints of sets with this Jaccard similarity differ: the expected number, and three quarters of
+    the standard deviation more."""
+    p = math.acos(2 * similarity / (1 + similarity)) / math.pi
+    n = 64 * WIDE
+    return round(n * p + 0.75 * math.sqrt(n * p * (1 - p)))
+
+
+def wide_simhash(text: bytes, shingle: int) -> bytes:
+    """SimHash of the set of shingles in 64 x WIDE bits: each word mixes the shingles' hashes anew."""
+    words = text.lower().split()
+    if not words:
+        return bytes(8 * WIDE)
+    line = b" ".join(words)
+    digest = xxhash.xxh64_intdigest
+    if len(words) <= shingle:
+        hashes = np.array([digest(line, 42)], np.uint64)
+    else:
+        ends = list(accumulate(map(len, words), lambda at, size: at + size + 1))
+        starts = [0, *[e + 1 for e in ends[: len(words) - shingle]]]
+        hashes = np.fromiter({digest(line[a:b], 42) for a, b in zip(starts, ends[shingle - 1 :], strict=True)}, np.uint64)
+    ones = np.zeros((WIDE, 64), np.int64)
+    for part in np.split(hashes, range(1 << 14, len(hashes), 1 << 14)):
+        for k in range(WIDE):
+            x = (part + np.uint64(k + 1)) * np.uint64(0x9E3779B97F4A7C15)
+            x = (x ^ (x >> np.uint64(31))) * np.uint64(0xBF58476D1CE4E5B9)
+            x ^= x >> np.uint64(29)
+            ones[k] += np.unpackbits(x.view(np.uint8).reshape(-1, 8), axis=1).sum(0, dtype=np.int64)
+    return np.packbits(2 * ones > len(hashes)).tobytes()
+
+
+def _similar_forest(wide: np.ndarray, sides: np.ndarray, table: int, budget: int) -> tuple[np.ndarray, np.ndarray]:
+    """Forest of positions linked in one block of a table; with two sides only pairs across them are looked at."""
+    key = wide.view(">u4").reshape(len(wide), -1)[:, table].astype(np.uint64) << np.uint64(32)
+    words = wide.view(">u8").reshape(len(wide), -1).astype(np.uint64)
+    forest = Forest(len(wide))
+    if sides.all() or not sides.any():
+        order = np.argsort(key, kind="stable")
+        trie = BinaryTrie(key[order], EXACT_BITS, PIECE_BITS)
+        ranked = words[order]
+        inner = Forest(len(wide))
+        walk_pairs(trie, trie, True, 0, TABLE_BUDGET, inner, 0, lambda x, y: np.bitwise_count(ranked[x] ^ ranked[y]).sum(1) <= budget)
+        moved = np.flatnonzero(inner.parent != np.arange(len(wide)))
+        return order[moved], order[inner.parent[moved]]
+    a, b = np.flatnonzero(~sides), np.flatnonzero(sides)
+    a, b = a[np.argsort(key[a], kind="stable")], b[np.argsort(key[b], kind="stable")]
+    left, right = words[a], words[b]
+    walk_pairs(BinaryTrie(key[a], EXACT_BITS, PIECE_BITS), BinaryTrie(key[b], EXACT_BITS, PIECE_BITS), False, 0, TABLE_BUDGET, forest, len(a), lambda x, y: np.bitwise_count(left[x] ^ right[y]).sum(1) <= budget)
+    both = np.r_[a, b]
+    moved = np.flatnonzero(forest.parent != np.arange(len(both)))
+    return both[moved], both[forest.parent[moved]]
+
+
+def similar_documents(docs: DataFrame, shingle: int = 5, similarity: float = 0.8) -> DataFrame:
+    """doc_id, component_id of every row with a doc_id: texts whose shingle sets have about this Jaccard similarity or more are linked.
+
+    64 bits are too few to tell such sets from others within a small error budget, so fingerprints are wide, and their
+    pieces are keys of several tries: a pair is found if in some piece the first bits agree and the walk ends within its budget, and is
+    linked if the wide fingerprints differ in `wide_budget(similarity)` bits at most. Each distinct wide fingerprint goes to one block
+    of each table; a block of more than PART fingerprints is dealt to pairs of parts. Only forests leave the tasks."""
+    budget = wide_budget(similarity)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in slices(batches, "text"):
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([wide_simhash(x, shingle) for x in raw_bytes(batch.column(1))], pa.binary())], names=["doc_id", "wide"])
+
+    found = only(docs, "doc_id", "text").select(F.col("doc_id").cast("long"), "text").where("doc_id is not null")
+    found = materialise(found.mapInArrow(run, "doc_id long, wide binary"), "wide-fingerprints")
+    distinct = materialise(found.groupBy("wide").agg(F.min("doc_id").alias("first")), "distinct-wide")
+    table = F.explode(F.sequence(F.lit(0), F.lit(TABLES - 1)))
+    first_byte = F.conv(F.hex(F.substring("wide", 4 * F.col("piece") + 1, 1)), 16, 10).cast("int")
+    dealt = distinct.select("first", "wide", table.alias("piece")).withColumn("block", F.shiftright(first_byte, 8 - EXACT_BITS))
+    # Parts of each block: TABLES x 2^EXACT_BITS counts.
+    counts = dealt.groupBy("piece", "block").count().collect()
+    parts = {(r.piece, r["block"]): -(-r["count"] // PART) for r in counts if r["count"] > PART}
+    number = F.lit(1)
+    for (p, b), n in parts.items():
+        number = F.when((F.col("piece") == p) & (F.col("block") == b), n).otherwise(number)
+    dealt = dealt.withColumn("parts", number).withColumn("mine", F.pmod(F.xxhash64("first"), F.col("parts")).cast("int"))
+    dealt = dealt.withColumn("with", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
+    dealt = dealt.select("piece", "block", F.least("mine", "with").alias("low"), F.greatest("mine", "with").alias("high"), (F.col("mine") > F.col("with")).alias("upper"), "first", "wide")
+
+    def walk(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
+        wide = np.frombuffer(b"".join(rows["wide"]), np.uint8).reshape(len(rows), 8 * WIDE)
+        a, b = _similar_forest(wide, rows["upper"].to_numpy(bool), int(key[0]), budget)
+        ids = rows["first"].to_numpy(np.int64)
+        return pd.DataFrame({"a": ids[a], "b": ids[b]})
+
+    links = dealt.groupBy("piece", "block", "low", "high").applyInPandas(walk, "a long, b long")
+    rooted = components(links).withColumnRenamed("node", "first")
+    names = materialise(distinct.join(rooted, "first", "left").select("wide", F.coalesce("root", "first").alias("component_id")), "similar-names")
+    return found.join(names, "wide").select("doc_id", "component_id")
+
+
+def one_of_each(docs: DataFrame, shingle: int = 5, similarity: float = 0.8) -> DataFrame:
     """The rows of `docs` whose doc_id is its component's id, with their own columns; rows without an id stay."""
-    gone = materialise(near_duplicates(docs, shingle, budget).where("doc_id <> component_id").select("doc_id").distinct(), "near-copies")
+    gone = materialise(similar_documents(docs, shingle, similarity).where("doc_id <> component_id").select("doc_id").distinct(), "near-copies")
     name = fresh(docs, "_near_id")
     gone = gone.withColumnRenamed("doc_id", name)
     few = gone.count() <= BROADCAST_IDS
