@@ -8,14 +8,14 @@ from pyspark.sql import functions as F
 from flowengine.functions.addresses import ip_text
 from flowengine.functions.scalars import hour_of
 
-MEASURES = {"flows": F.count(F.lit(1)), "packets": F.sum("packets"), "bytes": F.sum("bytes")}
+MEASURES = {"flows": "count(1)", "packets": "sum(packets)", "bytes": "sum(bytes)"}
 
 
 def top_stats(flows: DataFrame, keys: list[str], by: str = "bytes", n: int = 10, bottom: bool = False, distinct: str | None = None) -> DataFrame:
     """The n largest (or smallest) keys by flows, packets, bytes or a distinct count, with the share of the whole and the running share.
 
     Ties are broken by the keys. The whole is one row from the same partial sums, the list a take-ordered."""
-    measure = F.count_distinct(distinct) if distinct else MEASURES[by]
+    measure = F.count_distinct(distinct) if distinct else F.expr(MEASURES[by])
     grouped = flows.groupBy(*keys).agg(measure.cast("long").alias("value"))
     whole = grouped.agg(F.sum("value").alias("_whole"))
     order = [F.asc("value") if bottom else F.desc("value"), *keys]
@@ -53,7 +53,7 @@ def bin_counts(flows: DataFrame, width_ms: int, slide_ms: int | None = None) ->
         flows = flows.where(F.col("start_ms") < F.col("bin_ms") + width_ms)
     else:
         flows = flows.withColumn("bin_ms", last * step)
-    return flows.groupBy("bin_ms").agg(*[m.cast("long").alias(n) for n, m in MEASURES.items()])
+    return flows.groupBy("bin_ms").agg(*[F.expr(m).cast("long").alias(n) for n, m in MEASURES.items()])
 
 
 def dimension_fill(flows: DataFrame, column: str) -> DataFrame:

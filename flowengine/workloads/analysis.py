@@ -21,12 +21,14 @@ DST = 1073741824 + (7 * 2654435761 % (1 << 32)) % (1 << 31)  # a destination of
 
 # -- pass and fail ---------------------------------------------------------------------------------------------------
 
-_CRITERIA = c.proto_in(6) & c.port_in("any", 80, 443) & c.volume_between("bytes", 1000, 10**9)
+
+def _criteria():
+    return c.proto_in(6) & c.port_in("any", 80, 443) & c.volume_between("bytes", 1000, 10**9)
 _CRITERIA_SQL = "proto = 6 AND (src_port IN (80, 443) OR dst_port IN (80, 443)) AND bytes >= 1000"
 
 
 def _split(s, d):
-    return flowset.FlowSet(evt(s, d)).partition(_CRITERIA, "large web")
+    return flowset.FlowSet(evt(s, d)).partition(_criteria(), "large web")
 
 
 add("q_partition_pass", lambda s, d: _split(s, d).passed.df.select("flow_id", "bytes"), f"{EVT} SELECT flow_id, bytes FROM flow_evt WHERE {_CRITERIA_SQL}")
@@ -65,22 +67,22 @@ add("q_find_set_not", lambda s, d: summary(ipset.match_ipset(bulk(s, d), probe(s
 
 _DAY = 1704412800000  # 2024-01-05
 _C = {
-    "time": (c.active_during(_DAY, _DAY + 86_400_000) & c.started_in(_DAY - 3_600_000, _DAY + 86_400_000) & c.ended_in(_DAY, _DAY + 90_000_000), f"start_ms < {_DAY + 86_400_000} AND start_ms + dur_ms >= {_DAY} AND start_ms BETWEEN {_DAY - 3_600_000} AND {_DAY + 86_400_000 - 1} AND start_ms + dur_ms BETWEEN {_DAY} AND {_DAY + 90_000_000 - 1}"),
-    "duration": (c.duration_between(1000, 60_000), "dur_ms BETWEEN 1000 AND 60000"),
-    "cidr": (c.ip_in("any", "10.1.0.0/16", "200.0.0.0/24"), "src_ip BETWEEN 167837696 AND 167903231 OR dst_ip BETWEEN 167837696 AND 167903231 OR src_ip BETWEEN 3355443200 AND 3355443455 OR dst_ip BETWEEN 3355443200 AND 3355443455"),
-    "not_cidr": (~c.ip_in("src", "10.0.0.0/8"), "NOT src_ip BETWEEN 167772160 AND 184549375"),
-    "ports": (c.port_in("any", 53, (8000, 9000)), "src_port = 53 OR dst_port = 53 OR src_port BETWEEN 8000 AND 9000 OR dst_port BETWEEN 8000 AND 9000"),
-    "proto": (c.proto_in(1, 17), "proto IN (1, 17)"),
-    "flags": (c.flags_match("flags_first", 2, 18) & c.flags_match("flags_rest", 4, 4), "flags_first & 18 = 2 AND flags_rest & 4 = 4"),
-    "volume": (c.volume_between("packets", 2, 50) & c.volume_between("bytes_per_packet", 100, 600), "packets BETWEEN 2 AND 50 AND bytes / packets BETWEEN 100 AND 600"),
-    "sensor": (c.sensor_in(0, 3), "sensor IN (0, 3)"),
-    "iface": (c.iface_in(20, 30) | c.next_hop_in("11.0.0.1/32"), "in_if IN (20, 30) OR out_if IN (20, 30) OR next_hop = 184549377"),
-    "app": (c.app_in(53, 8443), "app IN (53, 8443)"),
-    "attrs": (c.attrs_have(5), "attrs & 5 = 5"),
-    "version": (c.ip_version(4), "src_ip BETWEEN 0 AND 4294967295"),
+    "time": (lambda: c.active_during(_DAY, _DAY + 86_400_000) & c.started_in(_DAY - 3_600_000, _DAY + 86_400_000) & c.ended_in(_DAY, _DAY + 90_000_000), f"start_ms < {_DAY + 86_400_000} AND start_ms + dur_ms >= {_DAY} AND start_ms BETWEEN {_DAY - 3_600_000} AND {_DAY + 86_400_000 - 1} AND start_ms + dur_ms BETWEEN {_DAY} AND {_DAY + 90_000_000 - 1}"),
+    "duration": (lambda: c.duration_between(1000, 60_000), "dur_ms BETWEEN 1000 AND 60000"),
+    "cidr": (lambda: c.ip_in("any", "10.1.0.0/16", "200.0.0.0/24"), "src_ip BETWEEN 167837696 AND 167903231 OR dst_ip BETWEEN 167837696 AND 167903231 OR src_ip BETWEEN 3355443200 AND 3355443455 OR dst_ip BETWEEN 3355443200 AND 3355443455"),
+    "not_cidr": (lambda: ~c.ip_in("src", "10.0.0.0/8"), "NOT src_ip BETWEEN 167772160 AND 184549375"),
+    "ports": (lambda: c.port_in("any", 53, (8000, 9000)), "src_port = 53 OR dst_port = 53 OR src_port BETWEEN 8000 AND 9000 OR dst_port BETWEEN 8000 AND 9000"),
+    "proto": (lambda: c.proto_in(1, 17), "proto IN (1, 17)"),
+    "flags": (lambda: c.flags_match("flags_first", 2, 18) & c.flags_match("flags_rest", 4, 4), "flags_first & 18 = 2 AND flags_rest & 4 = 4"),
+    "volume": (lambda: c.volume_between("packets", 2, 50) & c.volume_between("bytes_per_packet", 100, 600), "packets BETWEEN 2 AND 50 AND bytes / packets BETWEEN 100 AND 600"),
+    "sensor": (lambda: c.sensor_in(0, 3), "sensor IN (0, 3)"),
+    "iface": (lambda: c.iface_in(20, 30) | c.next_hop_in("11.0.0.1/32"), "in_if IN (20, 30) OR out_if IN (20, 30) OR next_hop = 184549377"),
+    "app": (lambda: c.app_in(53, 8443), "app IN (53, 8443)"),
+    "attrs": (lambda: c.attrs_have(5), "attrs & 5 = 5"),
+    "version": (lambda: c.ip_version(4), "src_ip BETWEEN 0 AND 4294967295"),
 }
 for _name, (_column, _where) in _C.items():
-    add(f"q_c_{_name}", lambda s, d, x=_column: summary(evt(s, d).where(x)), summary_sql(EVT, f"SELECT flow_id FROM flow_evt WHERE {_where}"))
+    add(f"q_c_{_name}", lambda s, d, x=_column: summary(evt(s, d).where(x())), summary_sql(EVT, f"SELECT flow_id FROM flow_evt WHERE {_where}"))
 add("q_c_type", lambda s, d: summary(packed(s, d).where(c.type_in("in", "inweb", "inicmp"))), summary_sql(PACKED, "SELECT flow_id FROM packed WHERE flow_type IN ('in', 'inweb', 'inicmp')"))
 add(
     "q_c_tuple",
@@ -224,9 +226,14 @@ add(
     lambda s, d: evt(s, d).withColumn("hour", scalars.hour_of()).withColumn("k", F.row_number().over(Window.partitionBy("hour").orderBy(F.desc("bytes"), "flow_id"))).where("k <= 2").select("hour", "k", "flow_id", "bytes"),
     f"{EVT}, r AS (SELECT start_ms // 3600000 AS hour, row_number() OVER (PARTITION BY start_ms // 3600000 ORDER BY bytes DESC, flow_id) AS k, flow_id, bytes FROM flow_evt) SELECT * FROM r WHERE k <= 2",
 )
-_BYSRC = Window.partitionBy("src_ip").orderBy("start_ms", "flow_id")
-add("q_win_lag", lambda s, d: bulk(s, d).select("flow_id", "src_ip", "start_ms").distinct().withColumn("gap_ms", F.col("start_ms") - F.lag("start_ms").over(_BYSRC)).groupBy("src_ip").agg(F.max("gap_ms").alias("longest_gap"), F.count("gap_ms").alias("gaps")), f"{BULK}, u AS (SELECT DISTINCT flow_id, src_ip, start_ms FROM flow_bulk), g AS (SELECT src_ip, start_ms - lag(start_ms) OVER (PARTITION BY src_ip ORDER BY start_ms, flow_id) AS gap_ms FROM u) SELECT src_ip, max(gap_ms) AS longest_gap, count(gap_ms) AS gaps FROM g GROUP BY 1")
-add("q_win_running", lambda s, d: evt(s, d).select("flow_id", F.sum("bytes").over(_BYSRC.rowsBetween(Window.unboundedPreceding, 0)).alias("running_bytes"), F.ntile(4).over(Window.partitionBy("sensor").orderBy("flow_id")).alias("quarter")), f"{EVT} SELECT flow_id, cast(sum(bytes) OVER (PARTITION BY src_ip ORDER BY start_ms, flow_id ROWS UNBOUNDED PRECEDING) AS bigint) AS running_bytes, ntile(4) OVER (PARTITION BY sensor ORDER BY flow_id) AS quarter FROM flow_evt")
+
+
+def _by_src():
+    return Window.partitionBy("src_ip").orderBy("start_ms", "flow_id")
+
+
+add("q_win_lag", lambda s, d: bulk(s, d).select("flow_id", "src_ip", "start_ms").distinct().withColumn("gap_ms", F.col("start_ms") - F.lag("start_ms").over(_by_src())).groupBy("src_ip").agg(F.max("gap_ms").alias("longest_gap"), F.count("gap_ms").alias("gaps")), f"{BULK}, u AS (SELECT DISTINCT flow_id, src_ip, start_ms FROM flow_bulk), g AS (SELECT src_ip, start_ms - lag(start_ms) OVER (PARTITION BY src_ip ORDER BY start_ms, flow_id) AS gap_ms FROM u) SELECT src_ip, max(gap_ms) AS longest_gap, count(gap_ms) AS gaps FROM g GROUP BY 1")
+add("q_win_running", lambda s, d: evt(s, d).select("flow_id", F.sum("bytes").over(_by_src().rowsBetween(Window.unboundedPreceding, 0)).alias("running_bytes"), F.ntile(4).over(Window.partitionBy("sensor").orderBy("flow_id")).alias("quarter")), f"{EVT} SELECT flow_id, cast(sum(bytes) OVER (PARTITION BY src_ip ORDER BY start_ms, flow_id ROWS UNBOUNDED PRECEDING) AS bigint) AS running_bytes, ntile(4) OVER (PARTITION BY sensor ORDER BY flow_id) AS quarter FROM flow_evt")
 add(
     "q_win_range",
     lambda s, d: evt(s, d).select("flow_id", F.sum("bytes").over(Window.partitionBy("sensor").orderBy("start_ms").rangeBetween(-6 * 3_600_000, 0)).alias("bytes_6h"), F.first("flow_id").over(Window.partitionBy("sensor").orderBy("start_ms", "flow_id").rowsBetween(-23, 0)).alias("first_of_24")),

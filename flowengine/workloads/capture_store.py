@@ -112,9 +112,13 @@ add(
 
 # -- packing ---------------------------------------------------------------------------------------------------------
 
-_COUNTS = [F.count(F.lit(1)).alias("flows"), F.sum("packets").alias("packets"), F.sum("bytes").alias("bytes"), F.min("start_ms").alias("first_ms")]
+
+def _counts():
+    return [F.count(F.lit(1)).alias("flows"), F.sum("packets").alias("packets"), F.sum("bytes").alias("bytes"), F.min("start_ms").alias("first_ms")]
+
+
 _COUNTS_SQL = "count(*) AS flows, cast(sum(packets) AS bigint) AS packets, cast(sum(bytes) AS bigint) AS bytes, min(start_ms) AS first_ms"
-add("q_pack_counts", lambda s, d: packed(s, d).groupBy("flow_type").agg(*_COUNTS), f"{PACKED} SELECT flow_type, {_COUNTS_SQL} FROM packed GROUP BY 1")
+add("q_pack_counts", lambda s, d: packed(s, d).groupBy("flow_type").agg(*_counts()), f"{PACKED} SELECT flow_type, {_COUNTS_SQL} FROM packed GROUP BY 1")
 add("q_pack_rows", lambda s, d: packed(s, d).select("flow_id", "flow_type"), f"{PACKED} SELECT flow_id, flow_type FROM packed")
 add(
     "q_pack_discarded",
@@ -139,12 +143,12 @@ _BY = {
 for _name, (_policy, _sql) in _BY.items():
     add(
         f"q_pack_by_{_name}",
-        lambda s, d, p=_policy: packing.classify(evt(s, d), p).groupBy("flow_type").agg(*_COUNTS),
+        lambda s, d, p=_policy: packing.classify(evt(s, d), p).groupBy("flow_type").agg(*_counts()),
         f"{EVT} SELECT {_sql} AS flow_type, {_COUNTS_SQL} FROM flow_evt GROUP BY 1",
     )
 add(
     "q_pack_plugin",
-    lambda s, d: packing.classify(evt(s, d), packing.default_policy().register("names", "dst_port = 53 OR src_port = 53").register("large", "bytes > 100000")).groupBy("flow_type").agg(*_COUNTS),
+    lambda s, d: packing.classify(evt(s, d), packing.default_policy().register("names", "dst_port = 53 OR src_port = 53").register("large", "bytes > 100000")).groupBy("flow_type").agg(*_counts()),
     f"{EVT} SELECT CASE WHEN dst_port = 53 OR src_port = 53 THEN 'names' WHEN bytes > 100000 THEN 'large' ELSE {CATEGORY} END AS flow_type, {_COUNTS_SQL} FROM flow_evt WHERE {KEPT} GROUP BY 1",
 )
 add(
