@@ -109,18 +109,18 @@ def mix(docs: DataFrame, weights: Mapping[str | None, int] | None = None, block_
     ranked = hashed.withColumn(cell, upper(bits))
     window = Window.partitionBy(source, cell).orderBy(F.expr(f"`{h}` >= 0").desc(), h, "doc_id", F.xxhash64(F.lit(1), "text"))
     ranked = ranked.withColumn(slot_in, F.row_number().over(window) - 1)
-    a, b = cell_starts.alias("_mix_a"), slots.alias("_mix_b")
-    joined = ranked.join(F.broadcast(a), F.col(source).eqNullSafe(F.col("_mix_a.s")) & (F.col(cell) == F.col("_mix_a.c")))
-    rank = F.col("_mix_a.at") + F.col(slot_in)
+    d, a, b = (lambda c, t=t: F.col(f"{t}.`{c}`") for t in ("_mix_d", "_mix_a", "_mix_b"))
+    joined = ranked.alias("_mix_d").join(F.broadcast(cell_starts.alias("_mix_a")), d(source).eqNullSafe(a("s")) & (d(cell) == a("c")))
+    rank = a("at") + d(slot_in)
     block = F.floor(rank / block_rows).cast("long")
-    placed = joined.join(F.broadcast(b), F.col(source).eqNullSafe(F.col("_mix_b.s")) & (block == F.col("_mix_b.j")))
+    placed = joined.join(F.broadcast(slots.alias("_mix_b")), d(source).eqNullSafe(b("s")) & (block == b("j")))
     return placed.select(
-        *[F.col(f"`{c}`") for c in docs.columns],
-        (F.col("_mix_b.at") + rank % block_rows).alias(f"{prefix}_position"),
-        F.col("_mix_b.slot").alias(f"{prefix}_slot"),
-        F.col("_mix_b.j").alias(f"{prefix}_block"),
-        F.col("_mix_b.release").alias(f"{prefix}_release"),
-        F.col("_mix_b.deadline").alias(f"{prefix}_deadline"),
+        *[d(c).alias(c) for c in docs.columns],
+        (b("at") + rank % block_rows).alias(f"{prefix}_position"),
+        b("slot").alias(f"{prefix}_slot"),
+        b("j").alias(f"{prefix}_block"),
+        b("release").alias(f"{prefix}_release"),
+        b("deadline").alias(f"{prefix}_deadline"),
         F.lit(block_rows).cast("long").alias(f"{prefix}_block_rows"),
     )
 
