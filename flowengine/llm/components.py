@@ -2,7 +2,7 @@
 
 Links never leave the executors. Each round halves distances to the smallest node of a component by two
 pre-aggregated minima and joins, and is written to the shared folder, so that a lost executor repeats one
-round at most. A node with very many links is one large key of an inner join, which Spark splits.
+step at most. A node with very many links is one large key of an inner join between written tables, which Spark splits.
 """
 
 from __future__ import annotations
@@ -25,9 +25,10 @@ def components(links: DataFrame) -> DataFrame:
     state = _state(links)
     while state[0]:
         both = links.union(links.select("v", "u"))
-        least = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
+        least = materialise(both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m")), "least")
         large = both.join(least, "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
-        least = large.groupBy("u").agg(F.min("v").alias("m"))
+        large = materialise(large, "large-stars")
+        least = materialise(large.groupBy("u").agg(F.min("v").alias("m")), "least")
         small = large.join(least, "u").where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v"))
         links = materialise(small.union(least.select("u", F.col("m").alias("v"))).distinct(), "links")
         before, state = state, _state(links)
