@@ -39,7 +39,7 @@ from flowengine.llm.common import materialise, only, raw_bytes, slices
 
 WINDOW = 50
 ROUNDS = 4
-SLICE = 2 << 20
+SLICE = 1 << 20
 #: Broadcast the ids of documents to read again up to so many; beyond it, shuffle.
 BROADCAST_IDS = 1_000_000
 _ODD = 0x9E3779B97F4A7C15
@@ -257,12 +257,12 @@ def repeated_passages(docs: DataFrame, window: int = WINDOW) -> DataFrame:
     texts = only(docs, "doc_id", "text").select(F.col("doc_id").cast("long"), "text")
     parsed = materialise(texts.mapInArrow(_parsed(window), "doc_id long, n_words long, whole binary, keys array<long>"), "parsed")
     long_ = parsed.where((F.col("n_words") >= window) & F.col("doc_id").isNotNull())
-    first = long_.groupBy("whole").agg(F.min("doc_id").alias("doc_id"))
+    # Written tables as join sides leave both inputs of a join shuffled, and so open to splitting where a key is hot.
+    first = materialise(long_.groupBy("whole").agg(F.min("doc_id").alias("doc_id")), "first-documents")
     heads = long_.join(first, ["whole", "doc_id"], "left_semi").dropDuplicates(["whole", "doc_id"])
     heads = materialise(heads.select("doc_id", "whole", "keys").withColumn("row", F.monotonically_increasing_id()), "heads")
     keys = heads.select("doc_id", "row", F.explode("keys").alias("key"))
     shared = keys.groupBy("key").agg(F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi")).where("lo < hi").select("key")
-    # Written tables as join sides leave both inputs of a join shuffled, and so open to splitting where a key is hot.
     shared = materialise(shared, "shared-keys")
     wanted = keys.join(shared, "key").groupBy("row").agg(F.collect_list("key").alias("keys"))
     wanted = materialise(wanted.join(heads.drop("keys"), "row").select("doc_id", "row", "keys", "whole"), "wanted")
