@@ -1,7 +1,8 @@
 """Quality classifier on supervised subword embeddings.
 
 A text is the average of learned vectors of its features: every white-space word and every character
-n-gram of the word between its end marks, each hashed to a bucket. A softmax layer over the average gives
+n-gram of the word between its end marks, each hashed to a bucket. A word that repeats the word before it gives a
+feature of its own instead, "the same again", as often as it has features. A softmax layer over the average gives
 the two class probabilities. Vectors and layer are trained with stochastic gradient descent in numpy on a
 bounded, deterministic sample of labelled rows (`TRAIN_ROWS` rows of at most `TRAIN_BYTES` bytes, smallest
 hash of doc_id first); scoring reads every whole text. Since the model is linear behind the average,
@@ -31,10 +32,12 @@ TRAIN_BYTES = 65_536
 BUCKETS = 1 << 18
 NGRAMS = (3, 4, 5)
 DIM = 8
-EPOCHS = 8
+EPOCHS = 5
 BATCH = 16
 RATE = 4.0
 SEED = 7
+#: The bucket of "the same again".
+REPEAT = 0
 _MIX = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -89,7 +92,9 @@ class SubwordModel:
         doc = np.repeat(np.arange(len(texts)), np.diff(offsets))
         real = np.array([bool(w) for w in words], bool)  # white space at an end gives an empty word
         gain = np.bincount(np.repeat(np.arange(len(words)), per), self.gain[ids], len(words)) * real if words else np.zeros(0)
-        total = np.bincount(doc, gain[codes], len(texts)) if words else np.zeros(len(texts))
+        again = np.r_[False, (codes[1:] == codes[:-1]) & (doc[1:] == doc[:-1])] if len(codes) else np.zeros(0, bool)
+        share = np.where(again, per[codes] * self.gain[REPEAT], gain[codes]) if words else np.zeros(0)
+        total = np.bincount(doc, share, len(texts)) if words else np.zeros(len(texts))
         count = np.bincount(doc, (per * real)[codes], len(texts)) if words else np.zeros(len(texts))
         return 1 / (1 + np.exp(-np.clip(total / np.maximum(count, 1) + self.bias, -30, 30)))
 
@@ -101,11 +106,19 @@ def fit(texts: list[str], labels: np.ndarray) -> SubwordModel:
     if not len(labels) or labels.min() == labels.max():
         return SubwordModel(np.zeros(BUCKETS), float(np.log(share / (1 - share))) if len(labels) else 0.0)
     known: dict[str, int] = {}
+    coded = [np.fromiter((known.setdefault(w, len(known)) for w in text.split()), np.int64) for text in texts]
+    # Features of a few thousand words at a time: the steps on the way take many times the room of their result.
+    words = list(known)
+    parts = [word_features(words[i : i + 8192]) for i in range(0, len(words), 8192)] or [word_features([])]
+    ids, per = (np.concatenate([p[k] for p in parts]) for k in (0, 1))
+    del words, parts
+    # Rows as distinct words and counts; repeats are counted, by features, for one more word that has the one feature.
     rows = []
-    for text in texts:
-        got, n = np.unique(np.fromiter((known.setdefault(w, len(known)) for w in text.split()), np.int64), return_counts=True)
-        rows.append((got, n))
-    ids, per = word_features(list(known))
+    for codes in coded:
+        again = np.r_[False, codes[1:] == codes[:-1]][: len(codes)]
+        got, n = np.unique(codes[~again], return_counts=True)
+        rows.append((np.r_[got, len(per)], np.r_[n, per[codes[again]].sum()]))
+    ids, per = np.r_[ids, np.int32(REPEAT)], np.r_[per, 1]
     ends = np.cumsum(per)
     starts = ends - per
     total = np.array([max(1, int((per[w] * n).sum())) for w, n in rows], np.float64)
