@@ -27,12 +27,12 @@ from pyspark.sql import types as T
 
 from flowengine.llm.common import fresh, only, slices
 
-TRAIN_ROWS = 4_000
+TRAIN_ROWS = 2_000
 TRAIN_BYTES = 65_536
 BUCKETS = 1 << 18
 NGRAMS = (3, 4, 5)
 DIM = 8
-EPOCHS = 5
+EPOCHS = 4
 BATCH = 16
 RATE = 4.0
 SEED = 7
