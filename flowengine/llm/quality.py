@@ -33,6 +33,8 @@ BUCKETS = 1 << 18
 NGRAMS = (3, 4, 5)
 DIM = 8
 EPOCHS = 4
+#: Steps at least: small samples are passed more often.
+LEAST_STEPS = 500
 BATCH = 16
 RATE = 4.0
 SEED = 7
@@ -126,8 +128,10 @@ def fit(texts: list[str], labels: np.ndarray) -> SubwordModel:
     vectors = (rng.random((BUCKETS, DIM), np.float32) - 0.5) / DIM
     layer, bias = np.zeros((2, DIM)), np.array([np.log(1 - share), np.log(share)])
     layer[1] = 0.1
-    steps, step = EPOCHS * -(-len(rows) // BATCH), 0
-    for _ in range(EPOCHS):
+    batches = -(-len(rows) // BATCH)
+    epochs = max(EPOCHS, -(-LEAST_STEPS // batches))
+    steps, step = epochs * batches, 0
+    for _ in range(epochs):
         shuffled = rng.permutation(len(rows))
         for lo in range(0, len(rows), BATCH):
             pick = shuffled[lo : lo + BATCH]
