@@ -94,7 +94,7 @@ class SubwordModel:
         doc = np.repeat(np.arange(len(texts)), np.diff(offsets))
         real = np.array([bool(w) for w in words], bool)  # white space at an end gives an empty word
         gain = np.bincount(np.repeat(np.arange(len(words)), per), self.gain[ids], len(words)) * real if words else np.zeros(0)
-        again = np.r_[False, (codes[1:] == codes[:-1]) & (doc[1:] == doc[:-1])] if len(codes) else np.zeros(0, bool)
+        again = np.r_[False, (codes[1:] == codes[:-1]) & (doc[1:] == doc[:-1])] & real[codes] if len(codes) else np.zeros(0, bool)
         share = np.where(again, per[codes] * self.gain[REPEAT], gain[codes]) if words else np.zeros(0)
         total = np.bincount(doc, share, len(texts)) if words else np.zeros(len(texts))
         count = np.bincount(doc, (per * real)[codes], len(texts)) if words else np.zeros(len(texts))
