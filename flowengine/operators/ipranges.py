@@ -6,6 +6,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from flowengine.functions.addresses import cidr_bounds
+from flowengine.operators.ipset import LANES, explode_bits
 
 
 def ranges_from_cidrs(spark, cidrs: tuple[str, ...]) -> DataFrame:
@@ -41,12 +42,24 @@ def ipset_to_ranges(s: DataFrame) -> DataFrame:
     full = (F.col("w0") == -1) & (F.col("w1") == -1) & (F.col("w2") == -1) & (F.col("w3") == -1)
     base = F.col("block24").cast("long") * 256
     whole = s.where(full).select(base.alias("lo"), (base + 255).alias("hi"))
-    # Bits whose lower neighbour is clear begin a run, those whose upper neighbour is clear end it; the n-th begin fits the n-th end.
-    bit = "((shiftrightunsigned(element_at(array(w0, w1, w2, w3), shiftright({i}, 6) + 1), ({i}) & 63) & 1) = 1)"
-    begins = f"filter(sequence(0, 255), i -> {bit.format(i='i')} AND (i = 0 OR NOT {bit.format(i='greatest(i - 1, 0)')}))"
-    ends = f"filter(sequence(0, 255), i -> {bit.format(i='i')} AND (i = 255 OR NOT {bit.format(i='least(i + 1, 255)')}))"
-    part = s.where(~full).select(base.alias("base"), F.explode(F.arrays_zip(F.expr(begins).alias("a"), F.expr(ends).alias("b"))).alias("r"))
-    return merge_ranges(whole.unionByName(part.select((F.col("base") + F.col("r")["a"]).alias("lo"), (F.col("base") + F.col("r")["b"]).alias("hi"))))
+    # Bits whose lower neighbour is clear begin a run, those whose upper neighbour is clear end it. Shifts carry over the lanes.
+    part, keys = s.where(~full), ["block24"]
+    lanes = [F.col(w) for w in LANES]
+    zero = F.lit(0).cast("long")
+    up = [_shift("shiftleft", w, 1).bitwiseOR(_shift("shiftrightunsigned", lanes[i - 1], 63) if i else zero) for i, w in enumerate(lanes)]
+    down = [_shift("shiftrightunsigned", w, 1).bitwiseOR(_shift("shiftleft", lanes[i + 1], 63) if i < 3 else zero) for i, w in enumerate(lanes)]
+    first = explode_bits(part, keys, [w.bitwiseAND(F.bitwise_not(u)) for w, u in zip(lanes, up, strict=True)])
+    last = explode_bits(part, keys, [w.bitwiseAND(F.bitwise_not(d)) for w, d in zip(lanes, down, strict=True)])
+    # The n-th begin of a block fits its n-th end.
+    ends = first.select("block24", "i", F.lit(0).alias("end")).unionByName(last.select("block24", "i", F.lit(1).alias("end")))
+    order = Window.partitionBy("block24").orderBy("i", "end")
+    runs = ends.withColumn("to", F.lead("i").over(order)).where("end = 0")
+    at = F.col("block24").cast("long") * 256
+    return merge_ranges(whole.unionByName(runs.select((at + F.col("i")).alias("lo"), (at + F.col("to")).alias("hi"))))
+
+
+def _shift(name: str, lane: Column, bits: int) -> Column:
+    return F.call_function(name, lane, F.lit(bits))
 
 
 def ranges_union(*ranges: DataFrame) -> DataFrame:

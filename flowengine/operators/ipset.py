@@ -54,10 +54,18 @@ def ipset_from_ranges(ranges: DataFrame, name: str | Column = "set") -> DataFram
     return masks.groupBy("set_name", "block24").agg(*[F.bit_or(w).alias(w) for w in LANES])
 
 
+def explode_bits(s: DataFrame, keys: list[str], lanes: list[Column], name: str = "i") -> DataFrame:
+    """The places (0 to 255) of the set bits of four lanes, one row each: only lanes with a bit are spread out, as 64 digits."""
+    listed = s.select(*keys, F.explode(F.array(*[F.struct(F.lit(64 * i).alias("at"), w.alias("w")) for i, w in enumerate(lanes)])).alias("_lane")).where("_lane.w <> 0")
+    digits = F.split(F.reverse(F.lpad(F.bin("_lane.w"), 64, "0")), "")
+    bits = listed.select(*keys, F.col("_lane.at").alias("_at"), F.posexplode(digits).alias("_bit", "_digit")).where("_digit = '1'")
+    return bits.select(*keys, (F.col("_at") + F.col("_bit")).alias(name))
+
+
 def ipset_members(s: DataFrame) -> DataFrame:
     """(set_name, ip) of every member."""
-    test = "filter(sequence(0, 255), i -> (shiftrightunsigned(element_at(array(w0, w1, w2, w3), shiftright(i, 6) + 1), i & 63) & 1) = 1)"
-    return s.select("set_name", "block24", F.explode(F.expr(test)).alias("i")).select("set_name", (F.col("block24").cast("long") * 256 + F.col("i")).alias("ip"))
+    bits = explode_bits(s, ["set_name", "block24"], [F.col(w) for w in LANES])
+    return bits.select("set_name", (F.col("block24").cast("long") * 256 + F.col("i")).alias("ip"))
 
 
 def members_in_block() -> Column:

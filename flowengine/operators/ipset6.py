@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from flowengine.operators.ipset import LANES, _bit
+from flowengine.operators.ipset import LANES, _bit, explode_bits
 
 
 def ipset6_from(df: DataFrame, column: str, name: str = "set") -> DataFrame:
@@ -18,8 +18,7 @@ def ipset6_from(df: DataFrame, column: str, name: str = "set") -> DataFrame:
 
 
 def ipset6_members(s: DataFrame) -> DataFrame:
-    test = "filter(sequence(0, 255), i -> (shiftrightunsigned(element_at(array(w0, w1, w2, w3), shiftright(i, 6) + 1), i & 63) & 1) = 1)"
-    rows = s.select("set_name", "block120", F.explode(F.expr(test)).alias("i"))
+    rows = explode_bits(s, ["set_name", "block120"], [F.col(w) for w in LANES])
     return rows.select("set_name", F.unhex(F.concat(F.hex("block120"), F.lpad(F.hex("i"), 2, "0"))).alias("ip"))
 
 
