@@ -2,9 +2,13 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
+from pyspark.sql.streaming.state import GroupState
 
 from flowengine.operators.ipset import contains
 from flowengine.operators.model import FIVE_TUPLE
@@ -22,6 +26,41 @@ def assemble_flows_stream(packets: DataFrame, idle_ms: int, watermark: str, keys
     return out.drop("session_window")
 
 
+def assemble_flows_stateful(packets: DataFrame, idle_ms: int, active_ms: int, watermark: str, keys: tuple[str, ...] = FIVE_TUPLE) -> DataFrame:
+    """Flows with an idle and an active timeout that restarts at the first packet behind a cut: one open flow a key in state.
+
+    A batch's packets of a key are folded in order of time; a packet that is older than the open flow's last one counts to it. An
+    open flow comes out, and its state goes, once the watermark has passed its last packet by the idle time."""
+    out = ", ".join(f"{k} long" for k in keys) + ", start_ms long, dur_ms long, packets long, bytes long, flags_all long"
+    columns = [*keys, "start_ms", "dur_ms", "packets", "bytes", "flags_all"]
+
+    def fold(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        flow = list(state.get) if state.exists else None  # begin, last, packets, bytes, flags
+        done: list[tuple] = []
+
+        def close() -> None:
+            done.append((*key, flow[0], flow[1] - flow[0], flow[2], flow[3], flow[4]))
+
+        if state.hasTimedOut:
+            close()
+            state.remove()
+        else:
+            rows = pd.concat(list(batches)).sort_values(["ts_ms", "packet_id"])
+            for t, size, flags in zip(rows["ts_ms"], rows["size"], rows["flags"], strict=True):
+                if flow is not None and (t - flow[1] > idle_ms or t - flow[0] >= active_ms):
+                    close()
+                    flow = None
+                if flow is None:
+                    flow = [int(t), int(t), 0, 0, 0]
+                flow = [min(flow[0], int(t)), max(flow[1], int(t)), flow[2] + 1, flow[3] + int(size), flow[4] | int(flags)]
+            state.update(tuple(flow))
+            state.setTimeoutTimestamp(max(flow[1] + idle_ms + 1, state.getCurrentWatermarkMs() + 1))
+        yield pd.DataFrame(done, columns=columns)
+
+    grouped = packets.withWatermark("ts", watermark).groupBy(*keys)
+    return grouped.applyInPandasWithState(fold, out, "begin long, last long, packets long, bytes long, flags long", "append", "EventTimeTimeout")
+
+
 def pack_stream(flows: DataFrame, policy: PackingPolicy, path: str, checkpoint: str, index_path: str | None = None, layout: Layout = Layout()) -> StreamingQuery:
     """Micro-batches of flows appended to the store, and to the hour index where one is kept.
 

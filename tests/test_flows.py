@@ -166,6 +166,17 @@ def test_stream_packing_repeats_nothing(spark, tmp_path):
     assert spark.read.parquet(str(tmp_path / "idx")).where("side = 'src'").agg(F.sum(ipset.members_in_block())).first()[0] >= 1
 
 
+def test_stream_assembly_with_active_timeout_equals_the_fold(spark, tmp_path):
+    times = [0, 40, 90, 130, 180, 229, 1000, 1050, 5000, 5001, 9000, 9001]
+    p = packets(spark, [(10**6 + t * 1000, 1 << (i % 5)) for i, t in enumerate(times)])  # a first watermark of zero makes the epoch itself late
+    flush = packets(spark, [(10**10, 0)]).withColumn("src_ip", F.lit(99).cast("long"))
+    timed = p.unionByName(flush).withColumn("ts", F.timestamp_millis("ts_ms"))
+    stream = streaming.assemble_flows_stateful(streaming.replay(spark, timed, str(tmp_path / "in"), 3), 300_000, 100_000, "1 second")
+    got = streaming.drain(stream, "stateful_flows", str(tmp_path / "cp")).where("src_ip <> 99").drop("proto", "src_ip", "dst_ip", "src_port", "dst_port")
+    want = capture.assemble_flows_greedy(p, 300_000, 100_000).select(*got.columns)
+    assert sorted(map(tuple, got.collect())) == sorted(map(tuple, want.collect())) and want.count() == 5
+
+
 def test_top_stats_ties_and_shares(spark):
     rows = flows(spark, [{"src_ip": 3, "bytes": 5}, {"src_ip": 1, "bytes": 5}, {"src_ip": 2, "bytes": 90}])
     top = stats.top_stats(rows, ["src_ip"], "bytes", 2).orderBy("rank").collect()
