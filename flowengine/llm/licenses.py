@@ -73,10 +73,12 @@ def license_spans(docs: DataFrame, base: dict[str, str] | None = None, templates
     )
     pairs = F.zip_with("words", F.expr("slice(words, 2, size(words))"), lambda a, b: F.concat(a, F.lit(" "), b))
     every = words.select("row", "doc_id", F.size("words").cast("long").alias("n_words"), F.concat(F.array(F.lit("")), pairs).alias("pairs"))
-    every = every.select("row", "doc_id", "n_words", F.posexplode("pairs").alias("i", "found"))
+    every = every.select("row", "doc_id", "n_words", F.posexplode_outer("pairs").alias("i", "found"))  # never empty; the outer form adds no filter that makes the pairs twice
     every = every.withColumn("h", F.xxhash64(F.lower("found")))
-    hits = every.join(F.broadcast(grams), "h").where(F.translate("found", _UPPER, _LOWER) == F.col("pair"))
-    hits = hits.where("(t < 0) = (i = 0)").withColumn("d", F.when(F.col("t") >= 0, F.col("i") - 1 - F.col("at")).otherwise(0))
+    # Letters are compared for equal hashes only: inside coalesce the equalities do not become join keys.
+    equal = (F.translate("found", _UPPER, _LOWER) == F.col("pair")) & ((F.col("t") < 0) == (F.col("i") == 0))
+    hits = every.join(F.broadcast(grams), "h").where(F.coalesce(equal, F.lit(False)))
+    hits = hits.withColumn("d", F.when(F.col("t") >= 0, F.col("i") - 1 - F.col("at")).otherwise(0))
     votes = hits.groupBy("row", "doc_id", "n_words", "t", "d").agg(
         F.bit_or(F.expr("shiftleft(1L, at)")).alias("seen"), F.min(F.col("i") - 1).alias("start"), F.max(F.col("i")).alias("stop")
     )
