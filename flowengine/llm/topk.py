@@ -11,7 +11,8 @@ their number, and each task returns k rows for each query.
 
 Defined results: vectors that are null or hold null or non-finite components take no part, as query or as candidate;
 shorter vectors are filled with zeros; repeated vec_ids are rows of their own, but a query never meets a row of its own
-vec_id, and is asked once; fewer than k candidates give fewer rows; an empty table gives an empty result; other columns are ignored.
+vec_id, and is asked once; fewer than k candidates give fewer rows; an empty table gives an empty result; other columns are ignored;
+scores beyond 64 bits are cut to the ends of that range.
 """
 
 from __future__ import annotations
@@ -32,6 +33,9 @@ QUERY_BLOCK = 4_096
 DIMENSION_BLOCK = 8
 #: Candidates that one vertical block holds.
 CANDIDATES = 16_384
+#: Sums of whole numbers below this are exact in doubles.
+EXACT = 2.0**52
+_LONG = (1 << 63) - 1
 
 
 def quantise(vectors: list, scale: float = SCALE) -> tuple[np.ndarray, np.ndarray]:
@@ -65,7 +69,7 @@ class VerticalBlock:
         self.ids, self.columns = ids[order], np.ascontiguousarray(vectors[order].T)
         self.norms = (self.columns**2).sum(0)
 
-    def search(self, own: int, query: np.ndarray, k: int, best: list[tuple[float, int]]) -> list[tuple[float, int]]:
+    def search(self, own: int, query: np.ndarray, k: int, best: list[tuple[int, int]]) -> list[tuple[int, int]]:
         """The k best (score, -id) among `best` and this block; `own` is left out."""
         order = np.argsort(-np.abs(query), kind="stable")
         order = order[order < len(self.columns)]
@@ -79,7 +83,8 @@ class VerticalBlock:
             part += query[block] @ values
             rest -= (values**2).sum(0)
             mass = rest_query[min(at + DIMENSION_BLOCK, len(order))]
-            slack = np.sqrt(mass * np.maximum(rest, 0)) + 1e-6 * (1 + mass)
+            # Rounding of the sums so far is far below the small shares of the norms added here.
+            slack = np.sqrt(mass * np.maximum(rest, 0)) + 1e-6 * (1 + mass) + 1e-9 * np.sqrt(rest_query[0] * self.norms[alive])
             if len(alive) > k:
                 # A lower bound of the k-th best is a threshold as well.
                 floor_ = max(floor_, float(np.partition(part - slack, len(alive) - k)[len(alive) - k]))
@@ -88,8 +93,13 @@ class VerticalBlock:
                 alive, part, rest = alive[keep], part[keep], rest[keep]
             if not len(alive):
                 return best
-        near = np.lexsort((self.ids[alive], -part))[:k]
-        return sorted([*best, *((float(part[i]), -int(self.ids[alive[i]])) for i in near)], reverse=True)[:k]
+        if rest_query[0] * self.norms.max() < EXACT**2:
+            near = np.lexsort((self.ids[alive], -part))[:k]
+            found = [(int(part[i]), -int(self.ids[alive[i]])) for i in near]
+        else:  # doubles do not hold such sums: whole numbers of any length for the survivors
+            wide = [int(x) for x in query]
+            found = [(sum(a * int(b) for a, b in zip(wide, self.columns[:, i], strict=False)), -int(self.ids[i])) for i in alive]
+        return sorted([*best, *found], reverse=True)[:k]
 
 
 def top_k(queries: DataFrame, candidates: DataFrame, k: int = K, scale: float = SCALE) -> DataFrame:
@@ -108,7 +118,7 @@ def top_k(queries: DataFrame, candidates: DataFrame, k: int = K, scale: float =
 
         def run(batches: Iterator[pa.RecordBatch], held=held) -> Iterator[pa.RecordBatch]:
             ids, vectors = held.value
-            best: list[list[tuple[float, int]]] = [[] for _ in ids]
+            best: list[list[tuple[int, int]]] = [[] for _ in ids]
             for batch in batches:
                 for at in range(0, batch.num_rows, CANDIDATES):
                     piece = batch.slice(at, CANDIDATES)
@@ -117,7 +127,7 @@ def top_k(queries: DataFrame, candidates: DataFrame, k: int = K, scale: float =
                         continue
                     block = VerticalBlock(piece.column(0).to_numpy(zero_copy_only=False)[sound], found)
                     best = [block.search(int(i), q, k, b) for i, q, b in zip(ids, vectors, best, strict=True)]
-            flat = [(int(i), -v, int(s)) for i, b in zip(ids, best, strict=True) for s, v in b]
+            flat = [(int(i), -v, max(-_LONG - 1, min(_LONG, s))) for i, b in zip(ids, best, strict=True) for s, v in b]
             a, b, c = zip(*flat, strict=True) if flat else ((), (), ())
             yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in (a, b, c)], names=["query_id", "vec_id", "score"])
 

@@ -188,6 +188,17 @@ def test_top_k(spark, monkeypatch):
     assert topk.top_k(df.limit(0), df).count() == 0 and topk.top_k(df.where("vec_id = 50"), df.limit(0)).count() == 0
 
 
+def test_top_k_of_large_components(spark):
+    rng = np.random.default_rng(2)
+    rows = [(i, [float(np.float32(x)) for x in rng.normal(size=6) * 1e6]) for i in range(120)] + [(130, [1e30] * 6), (150, [-1e30] * 6)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<float>")
+    most = (1 << 63) - 1
+    got = sorted(tuple(r) for r in topk.top_k(df.where("vec_id % 50 = 0"), df).collect())
+    small = sorted(x for x in slow_top(rows) if x[0] != 150)
+    cut = [(q, r, v, max(-most - 1, min(most, s))) for q, r, v, s in small]
+    assert [x for x in got if x[0] != 150] == cut and len(got) == len(small) + 5
+
+
 # -- archives --------------------------------------------------------------------------------------------------------
 
 
