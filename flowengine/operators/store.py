@@ -32,7 +32,9 @@ def with_partitions(flows: DataFrame) -> DataFrame:
 def write_store(packed: DataFrame, path: str, layout: Layout = Layout(), mode: str = "append") -> None:
     """One shuffle to the partitions, a file each; busy partitions are cut by rows_per_file. Rows are written once."""
     ready = packed if set(layout.keys) <= set(packed.columns) else with_partitions(packed)
-    ready = ready.repartition(*[F.col(k) for k in layout.keys]).sortWithinPartitions(*layout.keys, *[c for c in layout.cluster if c not in layout.keys])
+    # A stated number keeps adaptive execution from putting many small partitions, that is many files, into one task.
+    width = int(packed.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    ready = ready.repartition(width, *[F.col(k) for k in layout.keys]).sortWithinPartitions(*layout.keys, *[c for c in layout.cluster if c not in layout.keys])
     options = {"compression": layout.codec, "maxRecordsPerFile": str(layout.rows_per_file)}
     ready.write.mode(mode).options(**options).partitionBy(*layout.keys).parquet(path)
 
