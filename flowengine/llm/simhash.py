@@ -22,6 +22,7 @@ from __future__ import annotations
 
 import math
 from collections.abc import Callable, Iterator
+from fractions import Fraction
 from itertools import accumulate
 
 import numpy as np
@@ -289,6 +290,8 @@ WIDE = 6
 TABLES = 2 * WIDE
 #: A piece's first bits must be equal, so that a block of a table is one task; the others may differ in TABLE_BUDGET.
 EXACT_BITS, PIECE_BITS, TABLE_BUDGET = 6, 32, 4
+#: Words of the wide fingerprint that travel with each piece and are compared before a pair becomes a candidate.
+CHECKED = 6
 #: Wide fingerprints in one task; larger blocks are dealt to pairs of parts.
 PART = 100_000
 
@@ -297,23 +300,27 @@ def wide_budget(similarity: float) -> int:
     """Bits in which wide fingerprints of sets with this Jaccard similarity differ: the expected number, and three quarters of
     the standard deviation more."""
     p = math.acos(2 * similarity / (1 + similarity)) / math.pi
-    n = 64 * WIDE
+    n = 64 * CHECKED
     return round(n * p + 0.75 * math.sqrt(n * p * (1 - p)))
 
 
-def wide_simhash(text: bytes, shingle: int) -> bytes:
-    """SimHash of the set of shingles in 64 x WIDE bits: each word mixes the shingles' hashes anew."""
+def shingle_set(text: bytes, shingle: int) -> np.ndarray:
+    """Sorted distinct hashes of a text's shingles; of the whole word sequence if it is shorter than one."""
     words = text.lower().split()
     if not words:
-        return bytes(8 * WIDE)
+        return np.zeros(0, np.uint64)
     line = b" ".join(words)
     digest = xxhash.xxh64_intdigest
     if len(words) <= shingle:
-        hashes = np.array([digest(line, 42)], np.uint64)
-    else:
-        ends = list(accumulate(map(len, words), lambda at, size: at + size + 1))
-        starts = [0, *[e + 1 for e in ends[: len(words) - shingle]]]
-        hashes = np.fromiter({digest(line[a:b], 42) for a, b in zip(starts, ends[shingle - 1 :], strict=True)}, np.uint64)
+        return np.array([digest(line, 42)], np.uint64)
+    ends = list(accumulate(map(len, words), lambda at, size: at + size + 1))
+    starts = [0, *[e + 1 for e in ends[: len(words) - shingle]]]
+    found = {digest(line[a:b], 42) for a, b in zip(starts, ends[shingle - 1 :], strict=True)}
+    return np.sort(np.fromiter(found, np.uint64, len(found)))
+
+
+def wide_simhash(hashes: np.ndarray) -> bytes:
+    """SimHash of a set of shingles in 64 x WIDE bits: each word mixes the shingles' hashes anew."""
     ones = np.zeros((WIDE, 64), np.int64)
     for part in np.split(hashes, range(1 << 14, len(hashes), 1 << 14)):
         for k in range(WIDE):
@@ -324,67 +331,143 @@ def wide_simhash(text: bytes, shingle: int) -> bytes:
     return np.packbits(2 * ones > len(hashes)).tobytes()
 
 
-def _similar_forest(wide: np.ndarray, sides: np.ndarray, table: int, budget: int) -> tuple[np.ndarray, np.ndarray]:
-    """Forest of positions linked in one block of a table; with two sides only pairs across them are looked at."""
-    key = wide.view(">u4").reshape(len(wide), -1)[:, table].astype(np.uint64) << np.uint64(32)
-    words = wide.view(">u8").reshape(len(wide), -1).astype(np.uint64)
-    forest = Forest(len(wide))
-    if sides.all() or not sides.any():
-        order = np.argsort(key, kind="stable")
-        trie = BinaryTrie(key[order], EXACT_BITS, PIECE_BITS)
-        ranked = words[order]
-        inner = Forest(len(wide))
-        walk_pairs(trie, trie, True, 0, TABLE_BUDGET, inner, 0, lambda x, y: np.bitwise_count(ranked[x] ^ ranked[y]).sum(1) <= budget)
-        moved = np.flatnonzero(inner.parent != np.arange(len(wide)))
-        return order[moved], order[inner.parent[moved]]
-    a, b = np.flatnonzero(~sides), np.flatnonzero(sides)
-    a, b = a[np.argsort(key[a], kind="stable")], b[np.argsort(key[b], kind="stable")]
-    left, right = words[a], words[b]
-    walk_pairs(BinaryTrie(key[a], EXACT_BITS, PIECE_BITS), BinaryTrie(key[b], EXACT_BITS, PIECE_BITS), False, 0, TABLE_BUDGET, forest, len(a), lambda x, y: np.bitwise_count(left[x] ^ right[y]).sum(1) <= budget)
-    both = np.r_[a, b]
-    moved = np.flatnonzero(forest.parent != np.arange(len(both)))
-    return both[moved], both[forest.parent[moved]]
+def set_digest(hashes: np.ndarray) -> bytes:
+    return xxhash.xxh3_128_digest(hashes.tobytes())
+
+
+def _candidates(rows: pd.DataFrame, budget: int, similarity: float, every: bool) -> tuple[np.ndarray, np.ndarray]:
+    """Candidate pairs of one block (across its two sides, if it has two) that are not known to be connected.
+
+    With `every` all of them; otherwise, for each node, the smallest of its candidates and the nearest of the smaller ones."""
+    node, comp, sizes = (rows[c].to_numpy(np.int64) for c in ("node", "comp", "n"))
+    key = rows["key"].to_numpy(np.int64).astype(np.uint64) << np.uint64(32)
+    words = np.frombuffer(b"".join(rows["wide"]), ">u8").reshape(len(rows), -1).astype(np.uint64)
+    upper = rows["upper"].to_numpy(bool)
+    sides = [np.flatnonzero(x) for x in ((~upper, upper) if upper.any() and not upper.all() else (np.ones(len(rows), bool),))]
+    # Equal keys by rising node, so that the pivot of a crowd is its smallest.
+    sides = [x[np.lexsort((node[x], key[x]))] for x in sides]
+    left, right = sides[0], sides[-1]
+    least = np.full(len(rows), np.iinfo(np.int64).max)
+    near, near_node = np.full(len(rows), 64 * CHECKED + 1), least.copy()
+    found: list[tuple[np.ndarray, np.ndarray]] = []
+
+    def check(x: np.ndarray, y: np.ndarray) -> np.ndarray:
+        x, y = left[x], right[y]
+        same = comp[x] == comp[y]
+        go = np.flatnonzero(~same & (np.minimum(sizes[x], sizes[y]) >= similarity * np.maximum(sizes[x], sizes[y]) - 1e-6))
+        far = np.bitwise_count(words[x[go]] ^ words[y[go]]).sum(1, dtype=np.int64)
+        go, far = go[far <= budget], far[far <= budget]
+        a, b = x[go], y[go]
+        if every:
+            found.append((node[a], node[b]))
+            return same  # nodes that are connected stand for each other in no other pair
+        a, b = np.where(node[a] > node[b], a, b), np.where(node[a] > node[b], b, a)
+        np.minimum.at(least, a, node[b])
+        order = np.lexsort((node[b], far, a))
+        a, b, far = a[order], b[order], far[order]
+        head = np.r_[True, a[1:] != a[:-1]][: len(a)]
+        a, b, far = a[head], b[head], far[head]
+        closer = far < near[a]
+        near[a[closer]], near_node[a[closer]] = far[closer], node[b[closer]]
+        same[go] = True
+        return same
+
+    tries = [BinaryTrie(key[x], EXACT_BITS, PIECE_BITS) for x in sides]
+    forest = Forest(sum(map(len, sides)))
+    walk_pairs(tries[0], tries[-1], len(sides) == 1, 0, TABLE_BUDGET, forest, 0 if len(sides) == 1 else len(left), check)
+    if every:
+        a, b = (np.concatenate([f[k] for f in found] or [np.zeros(0, np.int64)]) for k in range(2))
+        return np.maximum(a, b), np.minimum(a, b)
+    has = np.flatnonzero(near <= 64 * CHECKED)
+    return np.r_[node[has], node[has]], np.r_[least[has], near_node[has]]
+
+
+def _dealt(nodes: DataFrame) -> DataFrame:
+    """Each node once in every table: piece, block, pair of parts, side, node, comp, n, key, wide (the checked words)."""
+    table = F.explode(F.sequence(F.lit(0), F.lit(TABLES - 1)))
+    key = F.conv(F.hex(F.substring("wide", 4 * F.col("piece") + 1, 4)), 16, 10).cast("long")
+    dealt = nodes.select("node", "comp", "n", "wide", table.alias("piece")).withColumn("key", key)
+    dealt = dealt.withColumn("block", F.shiftright("key", PIECE_BITS - EXACT_BITS)).withColumn("wide", F.substring("wide", 1, 8 * CHECKED))
+    # Parts of each block: TABLES x 2^EXACT_BITS counts.
+    counts = dealt.groupBy("piece", "block").count().collect()
+    parts = {(r.piece, r["block"]): -(-r["count"] // PART) for r in counts if r["count"] > PART}
+    number = F.lit(1)
+    if parts:
+        cells = F.create_map(*[F.lit(x) for (p, b), n in parts.items() for x in (p << EXACT_BITS | b, n)])
+        number = F.coalesce(cells[F.shiftleft("piece", EXACT_BITS).cast("long") + F.col("block")], F.lit(1))
+    dealt = dealt.withColumn("parts", number).withColumn("mine", F.pmod(F.xxhash64("node"), F.col("parts")).cast("int"))
+    dealt = dealt.withColumn("with", F.explode(F.sequence(F.lit(0), (F.col("parts") - 1).cast("int"))))
+    return dealt.select("piece", "block", F.least("mine", "with").alias("low"), F.greatest("mine", "with").alias("high"), (F.col("mine") > F.col("with")).alias("upper"), "node", "comp", "n", "key", "wide")
+
+
+def _verified(pairs: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
+    """The pairs (a, b) whose shingle sets have this Jaccard similarity or more, by whole numbers."""
+    least = Fraction(str(similarity))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            keep = []
+            for x, y in zip(batch.column(2), batch.column(3), strict=True):
+                x, y = (np.frombuffer(v.as_buffer(), np.uint64) for v in (x, y))
+                shared = len(x) + len(y) - len(np.union1d(x, y))
+                keep.append(shared * least.denominator >= least.numerator * (len(x) + len(y) - shared))
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], names=["a", "b"]).filter(pa.array(keep, pa.bool_()))
+
+    one, other = (sets.select(F.col("node").alias(k), F.col("hashes").alias(f"{k}_hashes")) for k in "ab")
+    return pairs.join(one, "a").join(other, "b").select("a", "b", "a_hashes", "b_hashes").mapInArrow(run, "a long, b long")
 
 
 def similar_documents(docs: DataFrame, shingle: int = 5, similarity: float = 0.8) -> DataFrame:
-    """doc_id, component_id of every row with a doc_id: texts whose shingle sets have about this Jaccard similarity or more are linked.
+    """doc_id, component_id of every row with a doc_id: texts whose shingle sets have this Jaccard similarity or more are linked.
 
     64 bits are too few to tell such sets from others within a small error budget, so fingerprints are wide, and their
-    pieces are keys of several tries: a pair is found if in some piece the first bits agree and the walk ends within its budget, and is
-    linked if the wide fingerprints differ in `wide_budget(similarity)` bits at most. Each distinct wide fingerprint goes to one block
-    of each table; a block of more than PART fingerprints is dealt to pairs of parts. Only forests leave the tasks."""
+    pieces are keys of several tries: a pair is a candidate if in some piece the first bits agree and the walk ends within its budget,
+    the sizes allow the similarity, and the checked words differ in `wide_budget(similarity)` bits at most. Candidates are linked only
+    if their shingle sets, made again from the texts, are similar enough. A first round takes two candidates of each node, which
+    connects crowds of near copies with few comparisons; a second takes every candidate pair that is not connected by then.
+    Each distinct set goes to one block of each table; a block of more than PART is dealt to pairs of parts."""
     budget = wide_budget(similarity)
+    texts = only(docs, "doc_id", "text").select(F.col("doc_id").cast("long"), "text").where("doc_id is not null")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches, "text"):
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([wide_simhash(x, shingle) for x in raw_bytes(batch.column(1))], pa.binary())], names=["doc_id", "wide"])
-
-    found = only(docs, "doc_id", "text").select(F.col("doc_id").cast("long"), "text").where("doc_id is not null")
-    found = materialise(found.mapInArrow(run, "doc_id long, wide binary"), "wide-fingerprints")
-    distinct = materialise(found.groupBy("wide").agg(F.min("doc_id").alias("first")), "distinct-wide")
-    table = F.explode(F.sequence(F.lit(0), F.lit(TABLES - 1)))
-    first_byte = F.conv(F.hex(F.substring("wide", 4 * F.col("piece") + 1, 1)), 16, 10).cast("int")
-    dealt = distinct.select("first", "wide", table.alias("piece")).withColumn("block", F.shiftright(first_byte, 8 - EXACT_BITS))
-    # Parts of each block: TABLES x 2^EXACT_BITS counts.
-    counts = dealt.groupBy("piece", "block").count().collect()
-    parts = {(r.piece, r["block"]): -(-r["count"] // PART) for r in counts if r["count"] > PART}
-    number = F.lit(1)
-    for (p, b), n in parts.items():
-        number = F.when((F.col("piece") == p) & (F.col("block") == b), n).otherwise(number)
-    dealt = dealt.withColumn("parts", number).withColumn("mine", F.pmod(F.xxhash64("first"), F.col("parts")).cast("int"))
-    dealt = dealt.withColumn("with", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)))
-    dealt = dealt.select("piece", "block", F.least("mine", "with").alias("low"), F.greatest("mine", "with").alias("high"), (F.col("mine") > F.col("with")).alias("upper"), "first", "wide")
+            sets = [shingle_set(x, shingle) for x in raw_bytes(batch.column(1))]
+            columns = [pa.array([set_digest(x) for x in sets], pa.binary()), pa.array(map(len, sets), pa.int64()), pa.array([wide_simhash(x) for x in sets], pa.binary())]
+            yield pa.RecordBatch.from_arrays([batch.column(0), *columns], names=["doc_id", "digest", "n", "wide"])
 
-    def walk(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
-        wide = np.frombuffer(b"".join(rows["wide"]), np.uint8).reshape(len(rows), 8 * WIDE)
-        a, b = _similar_forest(wide, rows["upper"].to_numpy(bool), int(key[0]), budget)
-        ids = rows["first"].to_numpy(np.int64)
-        return pd.DataFrame({"a": ids[a], "b": ids[b]})
-
-    links = dealt.groupBy("piece", "block", "low", "high").applyInPandas(walk, "a long, b long")
-    rooted = components(links).withColumnRenamed("node", "first")
-    names = materialise(distinct.join(rooted, "first", "left").select("wide", F.coalesce("root", "first").alias("component_id")), "similar-names")
-    return found.join(names, "wide").select("doc_id", "component_id")
+    def sets_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in slices(batches, "text"):
+            sets = [shingle_set(x, shingle) for x in raw_bytes(batch.column(0))]
+            yield pa.RecordBatch.from_arrays([pa.array([set_digest(x) for x in sets], pa.binary()), pa.array([x.tobytes() for x in sets], pa.binary())], names=["digest", "hashes"])
+
+    def walk(every: bool) -> Callable[[tuple, pd.DataFrame], pd.DataFrame]:
+        def one(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
+            a, b = _candidates(rows, budget, similarity, every)
+            return pd.DataFrame({"a": a, "b": b})
+
+        return one
+
+    found = materialise(texts.mapInArrow(run, "doc_id long, digest binary, n long, wide binary"), "wide-fingerprints")
+    distinct = found.groupBy("digest").agg(F.min("doc_id").alias("first"), F.first("n").alias("n"), F.first("wide").alias("wide"))
+    distinct = materialise(distinct.withColumn("node", F.monotonically_increasing_id()), "distinct-sets")
+    nodes, links = distinct.withColumn("comp", F.col("node")), None
+    for every in (False, True):
+        pairs = _dealt(nodes).groupBy("piece", "block", "low", "high").applyInPandas(walk(every), "a long, b long")
+        pairs = materialise(pairs.distinct(), "candidates")
+        wanted = pairs.select(F.col("a").alias("node")).union(pairs.select("b")).distinct()
+        wanted = materialise(distinct.join(wanted, "node").select("node", "digest", "first"), "candidate-nodes")
+        few = wanted.count() <= BROADCAST_IDS
+        ids = wanted.select(F.col("first").alias("doc_id")).distinct()
+        sets = texts.join(F.broadcast(ids) if few else ids, "doc_id", "left_semi").select("text").mapInArrow(sets_of, "digest binary, hashes binary")
+        # Rows of one doc_id may hold several texts, and texts of equal sets may repeat.
+        sets = sets.join(wanted, "digest").groupBy("node").agg(F.first("hashes").alias("hashes"))
+        right = materialise(_verified(pairs, materialise(sets, "candidate-sets"), similarity), "similar-pairs")
+        links = right if links is None else links.union(right)
+        rooted = materialise(components(links), "similar-components")
+        nodes = distinct.join(rooted, "node", "left").withColumn("comp", F.coalesce("root", "node")).drop("root")
+    heads = nodes.groupBy("comp").agg(F.min("first").alias("component_id"))
+    names = materialise(nodes.join(heads, "comp").select("digest", "component_id"), "similar-names")
+    return found.join(names, "digest").select("doc_id", "component_id")
 
 
 def one_of_each(docs: DataFrame, shingle: int = 5, similarity: float = 0.8) -> DataFrame:

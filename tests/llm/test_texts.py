@@ -252,3 +252,53 @@ def test_repeated_passages_edges(spark):
     assert sorted((r.doc_id or -1, r.n_removed) for r in got) == [(-1, 0), (4, 0), (4, 0), (9, 60)]
     short = substring.repeated_passages(frame(spark, ["a b c d", "b c d e"]), window=3).collect()
     assert sorted((r.doc_id, r.n_removed) for r in short) == [(0, 0), (1, 3)]
+
+
+# -- similarity of shingle sets --------------------------------------------------------------------------------------
+
+
+def edited(rng, words, edits):
+    """Words with `edits` of them exchanged, far apart, so that each takes five shingles."""
+    out = list(words)
+    for k in range(edits):
+        out[7 * k + 5] = f"z{rng.randrange(1 << 30)}"
+    return out
+
+
+def brute_components(texts):
+    sets = {i: {tuple(w[j : j + 5]) for j in range(max(1, len(w) - 4))} if w else set() for i, t in texts.items() for w in [(t or "").encode().lower().split()]}
+    root = {i: i for i in sets}
+
+    def top(i):
+        return i if root[i] == i else top(root[i])
+
+    for i in sets:
+        for j in sets:
+            if i < j and 5 * len(sets[i] & sets[j]) >= 4 * len(sets[i] | sets[j]):
+                a, b = sorted((top(i), top(j)))
+                root[b] = a
+    return {i: top(i) for i in sets}
+
+
+def near_texts(seed, groups):
+    """Pairs of a base and one copy, from just below to well above a similarity of 0.8, and a crowd around one base."""
+    rng = random.Random(seed)
+    texts = {}
+    for g in range(groups):
+        n = rng.choice([9, 12, 40, 94, 184, 454])
+        base = [f"v{rng.randrange(1 << 30)}" for _ in range(n)]
+        most = round((n - 4) * 0.28 / 2.28 / 5 * 2)
+        texts[2 * g] = " ".join(base)
+        texts[2 * g + 1] = " ".join(edited(rng, base, rng.randrange(most + 1)) if n > 40 else base[: n - rng.randrange(4)])
+    base = [f"c{i}" for i in range(204)]
+    for k in range(60):
+        texts[10_000 + k] = " ".join(edited(rng, base, rng.choice([1, 2, 3, 4, 5, 6])))
+    return texts | {20_000: None, 20_001: "", 20_002: " ", 20_003: "a b", 20_004: "A  b"}
+
+
+def test_only_similar_documents_are_linked(spark):
+    texts = near_texts(1, 150)
+    got = {r.doc_id: r.component_id for r in simhash.similar_documents(frame(spark, texts.values(), texts.keys())).collect()}
+    want = brute_components(texts)
+    assert got.keys() == want.keys()
+    assert not [i for i in got if want[got[i]] != want[i]]
