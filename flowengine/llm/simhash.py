@@ -286,10 +286,10 @@ def near_duplicates(docs: DataFrame, shingle: int = SHINGLE, budget: int = BUDGE
 # -- similarity of shingle sets ---------------------------------------------------------------------------------------
 
 #: Words of a wide fingerprint (64 bits each). Its 32-bit pieces are the keys of as many tries.
-WIDE = 6
+WIDE = 16
 TABLES = 2 * WIDE
-#: A piece's first bits must be equal, so that a block of a table is one task; the others may differ in TABLE_BUDGET.
-EXACT_BITS, PIECE_BITS, TABLE_BUDGET = 6, 32, 4
+#: A piece's first bits must be equal; those with equal TASK_BITS make one block. The other bits may differ in TABLE_BUDGET.
+TASK_BITS, EXACT_BITS, PIECE_BITS, TABLE_BUDGET = 4, 8, 32, 7
 #: Words of the wide fingerprint that travel with each piece and are compared before a pair becomes a candidate.
 CHECKED = 6
 #: Wide fingerprints in one task; larger blocks are dealt to pairs of parts.
@@ -297,11 +297,11 @@ PART = 100_000
 
 
 def wide_budget(similarity: float) -> int:
-    """Bits in which wide fingerprints of sets with this Jaccard similarity differ: the expected number, and three quarters of
-    the standard deviation more."""
+    """Bits in which the checked words of sets with this Jaccard similarity may differ: the expected number, and six standard
+    deviations more, because sets of a few shingles stray further than large ones. What is let in too much is refused later."""
     p = math.acos(2 * similarity / (1 + similarity)) / math.pi
     n = 64 * CHECKED
-    return round(n * p + 0.75 * math.sqrt(n * p * (1 - p)))
+    return round(n * p + 6 * math.sqrt(n * p * (1 - p)))
 
 
 def shingle_set(text: bytes, shingle: int) -> np.ndarray:
@@ -346,7 +346,7 @@ def _candidates(rows: pd.DataFrame, budget: int, similarity: float, every: bool)
     sides = [np.flatnonzero(x) for x in ((~upper, upper) if upper.any() and not upper.all() else (np.ones(len(rows), bool),))]
     # Equal keys by rising node, so that the pivot of a crowd is its smallest.
     sides = [x[np.lexsort((node[x], key[x]))] for x in sides]
-    left, right = sides[0], sides[-1]
+    cells = [np.searchsorted(key[x] >> np.uint64(64 - EXACT_BITS), np.arange((1 << EXACT_BITS) + 1)) for x in sides]
     least = np.full(len(rows), np.iinfo(np.int64).max)
     near, near_node = np.full(len(rows), 64 * CHECKED + 1), least.copy()
     found: list[tuple[np.ndarray, np.ndarray]] = []
@@ -372,9 +372,13 @@ def _candidates(rows: pd.DataFrame, budget: int, similarity: float, every: bool)
         same[go] = True
         return same
 
-    tries = [BinaryTrie(key[x], EXACT_BITS, PIECE_BITS) for x in sides]
-    forest = Forest(sum(map(len, sides)))
-    walk_pairs(tries[0], tries[-1], len(sides) == 1, 0, TABLE_BUDGET, forest, 0 if len(sides) == 1 else len(left), check)
+    for cell in np.flatnonzero(np.diff(cells[0]) * np.diff(cells[-1]) > (len(sides) == 1)):
+        left, right = (x[c[cell] : c[cell + 1]] for x, c in ((sides[0], cells[0]), (sides[-1], cells[-1])))
+        one = BinaryTrie(key[left], EXACT_BITS, PIECE_BITS)
+        if len(sides) == 1:
+            walk_pairs(one, one, True, 0, TABLE_BUDGET, Forest(len(left)), 0, check)
+        else:
+            walk_pairs(one, BinaryTrie(key[right], EXACT_BITS, PIECE_BITS), False, 0, TABLE_BUDGET, Forest(len(left) + len(right)), len(left), check)
     if every:
         a, b = (np.concatenate([f[k] for f in found] or [np.zeros(0, np.int64)]) for k in range(2))
         return np.maximum(a, b), np.minimum(a, b)
@@ -387,14 +391,14 @@ def _dealt(nodes: DataFrame) -> DataFrame:
     table = F.explode(F.sequence(F.lit(0), F.lit(TABLES - 1)))
     key = F.conv(F.hex(F.substring("wide", 4 * F.col("piece") + 1, 4)), 16, 10).cast("long")
     dealt = nodes.select("node", "comp", "n", "wide", table.alias("piece")).withColumn("key", key)
-    dealt = dealt.withColumn("block", F.shiftright("key", PIECE_BITS - EXACT_BITS)).withColumn("wide", F.substring("wide", 1, 8 * CHECKED))
-    # Parts of each block: TABLES x 2^EXACT_BITS counts.
+    dealt = dealt.withColumn("block", F.shiftright("key", PIECE_BITS - TASK_BITS)).withColumn("wide", F.substring("wide", 1, 8 * CHECKED))
+    # Parts of each block: TABLES x 2^TASK_BITS counts.
     counts = dealt.groupBy("piece", "block").count().collect()
     parts = {(r.piece, r["block"]): -(-r["count"] // PART) for r in counts if r["count"] > PART}
     number = F.lit(1)
     if parts:
-        cells = F.create_map(*[F.lit(x) for (p, b), n in parts.items() for x in (p << EXACT_BITS | b, n)])
-        number = F.coalesce(cells[F.shiftleft("piece", EXACT_BITS).cast("long") + F.col("block")], F.lit(1))
+        cells = F.create_map(*[F.lit(x) for (p, b), n in parts.items() for x in (p << TASK_BITS | b, n)])
+        number = F.coalesce(cells[F.shiftleft("piece", TASK_BITS).cast("long") + F.col("block")], F.lit(1))
     dealt = dealt.withColumn("parts", number).withColumn("mine", F.pmod(F.xxhash64("node"), F.col("parts")).cast("int"))
     dealt = dealt.withColumn("with", F.explode(F.sequence(F.lit(0), (F.col("parts") - 1).cast("int"))))
     return dealt.select("piece", "block", F.least("mine", "with").alias("low"), F.greatest("mine", "with").alias("high"), (F.col("mine") > F.col("with")).alias("upper"), "node", "comp", "n", "key", "wide")

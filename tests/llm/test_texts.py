@@ -301,4 +301,15 @@ def test_only_similar_documents_are_linked(spark):
     got = {r.doc_id: r.component_id for r in simhash.similar_documents(frame(spark, texts.values(), texts.keys())).collect()}
     want = brute_components(texts)
     assert got.keys() == want.keys()
-    assert not [i for i in got if want[got[i]] != want[i]]
+    assert got == want
+
+
+def test_every_pair_at_the_threshold_is_linked(spark):
+    rng = random.Random(5)
+    texts = {}
+    for g in range(400):
+        edits = rng.choice([1, 2, 4, 10])  # 5 of 45 shingles each: 40 / 50, 80 / 100, 160 / 200, 400 / 500
+        base = [f"v{rng.randrange(1 << 30)}" for _ in range(45 * edits + 4)]
+        texts[2 * g], texts[2 * g + 1] = " ".join(base), " ".join(edited(rng, base, edits))
+    got = {r.doc_id: r.component_id for r in simhash.similar_documents(frame(spark, texts.values(), texts.keys())).collect()}
+    assert got == brute_components(texts)
