@@ -6,9 +6,9 @@ first. With shares that sum to one this keeps every source within less than one
 slot. When a source has no blocks left, its weight goes to the others in proportion and a new phase starts, so
 every row is placed and none is repeated. Ties of deadlines go to the smaller source name.
 
-The schedule has at most `MOST_BLOCKS` slots: with more rows, blocks get longer (block length is the smallest
-power of two that suffices, `BLOCK_ROWS` at least), so the driver's part and the broadcast table are bounded at
-any size. A row's place within its source follows the hash of its id, which no partitioning affects; the rank
+Blocks have `BLOCK_ROWS` rows at every size. Within a phase the schedule repeats once every source has had as many
+blocks as its weight (in lowest terms), so the driver makes one period of each phase and a block's slot follows by
+arithmetic. With square-root weights a period has sqrt(sources x rows) slots at most. A row's place within its source follows the hash of its id, which no partitioning affects; the rank
 is a histogram of hash prefixes plus a rank inside a prefix, so that a source with a third of all rows is
 still ranked by many tasks.
 
@@ -22,6 +22,7 @@ from __future__ import annotations
 import heapq
 import math
 from collections.abc import Mapping
+from dataclasses import dataclass
 
 import numpy as np
 from pyspark.sql import DataFrame, Window
@@ -30,7 +31,8 @@ from pyspark.sql import functions as F
 from flowengine.llm.common import fresh
 
 BLOCK_ROWS = 16
-MOST_BLOCKS = 65_536
+#: Broadcast the slots of all periods up to so many; beyond it, shuffle.
+BROADCAST_SLOTS = 1_000_000
 #: Rows in one prefix of the hash, on average at most; a prefix is ranked by one task.
 PREFIX_ROWS = 1_024
 #: Rows of a written file at least, as long as there are shuffle partitions.
@@ -42,36 +44,81 @@ def square_root_weights(counts: Mapping[str | None, int]) -> dict[str | None, in
     return {k: max(1, math.isqrt(n)) for k, n in counts.items()}
 
 
-def pfair_schedule(blocks: Mapping[str | None, int], weights: Mapping[str | None, int]) -> list[tuple[str | None, int, int, int]]:
-    """(source, block from 0, release, deadline) for each slot in turn; weights are whole numbers."""
+def _first_slots(active: list[str | None], share: Mapping[str | None, int], n: int) -> list[tuple[int, int, int, int]]:
+    """(place in `active`, block from 0, release, deadline) of a phase's first `n` slots."""
+    whole = sum(share.values())
+    waiting = [(0, i, 1) for i in range(len(active))]
+    heapq.heapify(waiting)
+    ready: list[tuple[int, int, int, int]] = []
+    out = []
+    for slot in range(n):
+        while waiting and waiting[0][0] <= slot:
+            release, i, j = heapq.heappop(waiting)
+            heapq.heappush(ready, (-(-j * whole // share[active[i]]), i, j, release))
+        deadline, i, j, release = heapq.heappop(ready)
+        out.append((i, j - 1, release, deadline))
+        heapq.heappush(waiting, (j * whole // share[active[i]], i, j + 1))
+    return out
+
+
+@dataclass
+class Phase:
+    """Slots `begin` to `begin + length - 1`: `period` (as _first_slots) repeats every `whole` slots, the last block ends its source.
+
+    `first` and `placed`: the number of a source's first block here, and how many it has here."""
+
+    begin: int
+    length: int
+    whole: int
+    active: list[str | None]
+    share: dict[str | None, int]
+    period: list[tuple[int, int, int, int]]
+    first: dict[str | None, int]
+    placed: dict[str | None, int]
+    last: str | None
+
+
+def pfair_phases(blocks: Mapping[str | None, int], weights: Mapping[str | None, int]) -> list[Phase]:
+    """The whole schedule, one period a phase; weights are whole numbers."""
     order = sorted(blocks, key=lambda k: (k is None, k or ""))
     left = {k: blocks[k] for k in order if blocks[k] > 0}
-    placed = dict.fromkeys(left, 0)
-    out: list[tuple[str | None, int, int, int]] = []
+    begin, out = 0, []
     while left:
-        active = [k for k in left if weights.get(k, 0) > 0]
-        share = {k: weights[k] for k in active} if active else dict.fromkeys(left, 1)
-        active, whole, begin = list(share), sum(share.values()), len(out)
-        rank = {k: i for i, k in enumerate(active)}
-        waiting = [(0, rank[k], 1) for k in active]
-        heapq.heapify(waiting)
-        ready: list[tuple[int, int, int, int]] = []
-        ended = False
-        while not ended:
-            slot = len(out) - begin
-            while waiting and waiting[0][0] <= slot:
-                release, i, j = heapq.heappop(waiting)
-                heapq.heappush(ready, (-(-j * whole // share[active[i]]), i, j, release))
-            deadline, i, j, release = heapq.heappop(ready)
-            source = active[i]
-            out.append((source, placed[source], begin + release, begin + deadline))
-            placed[source] += 1
-            left[source] -= 1
-            if left[source]:
-                heapq.heappush(waiting, (j * whole // share[source], i, j + 1))
-            else:
-                del left[source]
-                ended = True
+        share = {k: weights[k] for k in left if weights.get(k, 0) > 0} or dict.fromkeys(left, 1)
+        common = math.gcd(*share.values())
+        share = {k: w // common for k, w in share.items()}
+        active, whole = list(share), sum(share.values())
+        # The phase is over at the latest when some source's last block is due.
+        period = _first_slots(active, share, min(whole, min(-(-left[k] * whole // w) for k, w in share.items())))
+        ends = {}
+        for slot, (i, j, _, _) in enumerate(period):
+            k = active[i]
+            if (left[k] - 1) % share[k] == j:
+                ends[k] = (left[k] - 1) // share[k] * whole + slot
+        last = min(ends, key=ends.__getitem__)
+        length = ends[last] + 1
+        rounds, rest = divmod(length, whole)
+        placed = {k: rounds * w for k, w in share.items()}
+        for i, _, _, _ in period[:rest]:
+            placed[active[i]] += 1
+        placed = {k: n for k, n in placed.items() if n}
+        out.append(Phase(begin, length, whole, active, share, period, {k: blocks[k] - left[k] for k in placed}, placed, last))
+        begin += length
+        for k, n in placed.items():
+            left[k] -= n
+        del left[last]
+    return out
+
+
+def pfair_schedule(blocks: Mapping[str | None, int], weights: Mapping[str | None, int]) -> list[tuple[str | None, int, int, int]]:
+    """(source, block from 0, release, deadline) for each slot in turn; weights are whole numbers."""
+    out: list[tuple[str | None, int, int, int]] = []
+    for p in pfair_phases(blocks, weights):
+        for slot in range(p.length):
+            turn, at = divmod(slot, p.whole)
+            i, j, release, deadline = p.period[at]
+            k, since = p.active[i], p.begin + turn * p.whole
+            out.append((k, p.first[k] + turn * p.share[k] + j, since + release, since + deadline))
     return out
 
 
@@ -92,35 +139,41 @@ def mix(docs: DataFrame, weights: Mapping[str | None, int] | None = None, block_
     for s, _, n in cells:
         counts[s] = counts.get(s, 0) + n
     weights = square_root_weights(counts) if weights is None else dict(weights)
-    while sum(-(-n // block_rows) for n in counts.values()) > max(MOST_BLOCKS, 2 * len(counts)):
-        block_rows *= 2
     # Rank of a prefix's first row within its source.
     sums = {k: np.zeros(1 << bits, np.int64) for k in counts}
     for s, c, n in cells:
         sums[s][c] += n
     starts = [(s, int(c), int(at)) for s, x in sums.items() for c, at in enumerate(np.cumsum(x) - x) if x[c]]
-    schedule = pfair_schedule({s: -(-n // block_rows) for s, n in counts.items()}, weights)
-    position, rows = 0, []
-    for slot, (s, j, release, deadline) in enumerate(schedule):
-        rows.append((s, j, slot, release, deadline, position))
-        position += min(block_rows, counts[s] - j * block_rows)
+    position, phases, slots = 0, [], []
+    for number, p in enumerate(pfair_phases({s: -(-n // block_rows) for s, n in counts.items()}, weights)):
+        phases += [(s, number, p.first[s], p.first[s] + n, p.begin, position, p.whole, p.share[s]) for s, n in p.placed.items()]
+        slots += [(p.active[i], number, j, slot, release, deadline) for slot, (i, j, release, deadline) in enumerate(p.period[: p.length])]
+        # All blocks of a phase are full but the last one, which ends its source.
+        position += (p.length - 1) * block_rows + counts[p.last] - (-(-counts[p.last] // block_rows) - 1) * block_rows
     cell_starts = spark.createDataFrame(starts, "s string, c int, at long")
-    slots = spark.createDataFrame(rows, "s string, j long, slot long, release long, deadline long, at long")
+    few = len(slots) <= BROADCAST_SLOTS
+    phases = spark.createDataFrame(phases, "s string, phase int, j long, until long, begin long, at long, whole long, share long")
+    slots = spark.createDataFrame(slots, "s string, phase int, j long, slot long, release long, deadline long")
     ranked = hashed.withColumn(cell, upper(bits))
     window = Window.partitionBy(source, cell).orderBy(F.expr(f"`{h}` >= 0").desc(), h, "doc_id", F.xxhash64(F.lit(1), "text"))
     ranked = ranked.withColumn(slot_in, F.row_number().over(window) - 1)
-    d, a, b = (lambda c, t=t: F.col(f"{t}.`{c}`") for t in ("_mix_d", "_mix_a", "_mix_b"))
+    d, a, b, c = (lambda x, t=t: F.col(f"{t}.`{x}`") for t in ("_mix_d", "_mix_a", "_mix_b", "_mix_c"))
     joined = ranked.alias("_mix_d").join(F.broadcast(cell_starts.alias("_mix_a")), d(source).eqNullSafe(a("s")) & (d(cell) == a("c")))
     rank = a("at") + d(slot_in)
     block = F.floor(rank / block_rows).cast("long")
-    placed = joined.join(F.broadcast(slots.alias("_mix_b")), d(source).eqNullSafe(b("s")) & (block == b("j")))
+    joined = joined.join(F.broadcast(phases.alias("_mix_b")), d(source).eqNullSafe(b("s")) & (block >= b("j")) & (block < b("until")))
+    since = block - b("j")
+    turn = F.floor(since / b("share")).cast("long")
+    slots = slots.alias("_mix_c")
+    placed = joined.join(F.broadcast(slots) if few else slots, d(source).eqNullSafe(c("s")) & (b("phase") == c("phase")) & (since % b("share") == c("j")))
+    first = turn * b("whole")
     return placed.select(
-        *[d(c).alias(c) for c in docs.columns],
-        (b("at") + rank % block_rows).alias(f"{prefix}_position"),
-        b("slot").alias(f"{prefix}_slot"),
-        b("j").alias(f"{prefix}_block"),
-        b("release").alias(f"{prefix}_release"),
-        b("deadline").alias(f"{prefix}_deadline"),
+        *[d(x).alias(x) for x in docs.columns],
+        (b("at") + (first + c("slot")) * block_rows + rank % block_rows).alias(f"{prefix}_position"),
+        (b("begin") + first + c("slot")).alias(f"{prefix}_slot"),
+        block.alias(f"{prefix}_block"),
+        (b("begin") + first + c("release")).alias(f"{prefix}_release"),
+        (b("begin") + first + c("deadline")).alias(f"{prefix}_deadline"),
         F.lit(block_rows).cast("long").alias(f"{prefix}_block_rows"),
     )
 

@@ -125,6 +125,19 @@ def test_mixed_order_is_the_order_of_files(spark, tmp_path, monkeypatch):
     assert order == [r.doc_id for r in mixing.mix(docs).orderBy("mix_position").collect()]
 
 
+def test_blocks_keep_their_rows_at_any_size(spark):
+    n = 1_200_000
+    source = F.when(F.col("id") % 10 < 6, "a").when(F.col("id") % 10 < 9, "b").otherwise("c")
+    docs = spark.range(n).select(F.col("id").alias("doc_id"), F.lit("t").alias("text"), source.alias("source"))
+    mixed = mixing.mix(docs)
+    got = mixed.groupBy("mix_slot").agg(F.min("source").alias("s"), F.min("mix_block").alias("j"), F.min("mix_release").alias("r"), F.min("mix_deadline").alias("d"), F.count("*").alias("rows"), F.min("mix_position").alias("at")).orderBy("mix_slot").toPandas()
+    assert got["rows"].max() == 16 and got["rows"].sum() == n
+    counts = {"a": 720_000, "b": 360_000, "c": 120_000}
+    want = mixing.pfair_schedule({k: -(-v // 16) for k, v in counts.items()}, mixing.square_root_weights(counts))
+    assert list(zip(got["s"], got["j"], got["r"], got["d"], strict=True)) == want
+    assert (got["at"] == np.r_[0, np.cumsum(got["rows"])[:-1]]).all()
+
+
 # -- sharding --------------------------------------------------------------------------------------------------------
 
 
