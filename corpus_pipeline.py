@@ -14,7 +14,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 
 from flowengine.llm import bpe, exact_dedup, mixing, quality, simhash
-from flowengine.llm.common import documents, materialise
+from flowengine.llm.common import documents, fresh, materialise
 
 
 def keep_good_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -38,8 +38,9 @@ def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Operator 6: token ids of every text, with their digest and that of the decoded bytes."""
-    return bpe.tokenise(docs, with_ids=True)
+    """Operator 6: token ids of every text, with their digest, that of the decoded bytes, and the row's position in the mixture."""
+    name = fresh(docs, "_position")
+    return bpe.tokenise(mixing.with_positions(docs, name), with_ids=True, position=name)
 
 
 #: Near copies: words of a shingle, and the least Jaccard similarity of the shingle sets.

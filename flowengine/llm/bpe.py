@@ -65,8 +65,8 @@ def encode(text: str, enc, most: int = PIECE_CHARS) -> list[int]:
     return out
 
 
-def tokenise(docs: DataFrame, ranks: str | None = None, pattern: str | None = None, with_ids: bool = False, with_decoded: bool = False) -> DataFrame:
-    """doc_id, n_tokens, ids_sha256, decoded_sha256 and, on request, the ids and the decoded bytes."""
+def tokenise(docs: DataFrame, ranks: str | None = None, pattern: str | None = None, with_ids: bool = False, with_decoded: bool = False, position: str | None = None) -> DataFrame:
+    """doc_id, n_tokens, ids_sha256, decoded_sha256 and, on request, the ids, the decoded bytes and a column of positions."""
     from flowengine import _tokenizer_assets
 
     path, pattern = ranks or default_ranks(), pattern or _tokenizer_assets.PATTERN
@@ -94,7 +94,11 @@ def tokenise(docs: DataFrame, ranks: str | None = None, pattern: str | None = No
             if with_decoded:
                 columns.append(pa.array(all_raw, pa.binary()))
                 fields.append("decoded")
+            if position:
+                columns.append(batch.column(2))
+                fields.append("position")
             yield pa.RecordBatch.from_arrays(columns, names=fields)
 
-    schema = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string" + ", ids array<int>" * with_ids + ", decoded binary" * with_decoded
-    return only(docs, "doc_id", "text").select(F.col("doc_id").cast("long"), "text").mapInArrow(run, schema)
+    schema = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string" + ", ids array<int>" * with_ids + ", decoded binary" * with_decoded + ", position long" * bool(position)
+    places = [position] if position else []
+    return only(docs, "doc_id", "text", *places).select(F.col("doc_id").cast("long"), "text", *[F.col(f"`{p}`").cast("long") for p in places]).mapInArrow(run, schema)

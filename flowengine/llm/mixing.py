@@ -190,3 +190,16 @@ def in_mixed_order(docs: DataFrame, weights: Mapping[str | None, int] | None = N
     file = F.floor(F.col(f"{name}_position") * files / total).cast("int")
     ordered = placed.repartitionById(files, file).sortWithinPartitions(f"{name}_position")
     return ordered.select(*[F.col(f"`{c}`") for c in docs.columns])
+
+
+def with_positions(docs: DataFrame, name: str) -> DataFrame:
+    """`docs`, read from files that `in_mixed_order` wrote, with each row's position in the mixture."""
+    at, row, file = fresh(docs, "_mix_at"), fresh(docs, "_mix_row"), fresh(docs, "_mix_file")
+    counts = docs.groupBy(F.col("_metadata.file_path").alias(file)).count().collect()  # as many as files were written
+    starts, position = [], 0
+    for path, n in sorted(counts, key=lambda r: r[0].rsplit("/", 1)[-1]):
+        starts.append((path, position))
+        position += n
+    starts = docs.sparkSession.createDataFrame(starts, f"`{file}` string, `{at}` long")
+    placed = docs.select("*", F.col("_metadata.file_path").alias(file), F.col("_metadata.row_index").alias(row)).join(F.broadcast(starts), file)
+    return placed.withColumn(name, F.col(at) + F.col(row)).drop(file, at, row)

@@ -291,3 +291,17 @@ def test_pipeline_stages(spark, tmp_path):
             assert docs.columns == columns
     assert {"doc_id", "n_tokens", "ids"} <= set(docs.columns)
     assert corpus_pipeline.run(spark, SF).count() == len(want)
+
+
+def test_result_follows_the_mixture(spark, tmp_path, monkeypatch):
+    import corpus_pipeline
+
+    monkeypatch.setattr(mixing, "FILE_ROWS", 100)
+    docs = frame(spark, [(i, f"t{i}", f"s{i % 3}") for i in range(500)])
+    corpus_pipeline.mix_sources(spark, docs, SF).write.parquet(str(tmp_path / "mixed"))
+    written = spark.read.parquet(str(tmp_path / "mixed"))
+    got = corpus_pipeline.encode(spark, written, SF).orderBy("position").collect()
+    assert [r.position for r in got] == list(range(500))
+    assert [r.doc_id for r in got] == [r.doc_id for r in mixing.mix(docs).orderBy("mix_position").collect()]
+    written.limit(0).write.parquet(str(tmp_path / "none"))
+    assert corpus_pipeline.encode(spark, spark.read.parquet(str(tmp_path / "none")), SF).count() == 0
