@@ -6,9 +6,10 @@ from the top. The self-join walks pairs of nodes at equal depth together, starti
 step to children of unlike bits adds one to the pair's error, and a pair is given up once the error exceeds the
 budget. Pairs of small nodes are compared at once.
 
-The top of the walk is done by Spark: with the first bits as blocks, the surviving pairs of blocks are the tasks, and
-each distinct fingerprint goes to those its block takes part in. The number of bits follows a histogram of prefixes
-(65,536 counts at most), so that the largest block stays within `BLOCK` fingerprints while bits are left.
+The 64 bits are turned four ways, each with another quarter in front: of two fingerprints within three bits, some quarter is
+equal. So each distinct fingerprint goes to four tries, whatever the size of the table, and a walk errs only behind the
+leading quarter. Tasks hold the tries' subtrees of about `BLOCK` fingerprints; a subtree that is much larger is turned again by
+quarters of its open bits (`LEVELS`), which makes four copies of its fingerprints alone.
 Inside a task pairs are walked in chunks of bounded size, linked in a union-find, and only a spanning
 forest leaves the task: copies of one text, or a crowd of near copies, never become all their pairs.
 
@@ -32,14 +33,15 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from flowengine.llm.common import fresh, materialise, only, raw_bytes, slices
+from flowengine.llm.common import fresh, materialise, only, raw_bytes, slices, word_hashes
 from flowengine.llm.components import components
 
 SHINGLE = 3
 BUDGET = 3
-#: Distinct fingerprints in the largest block, as long as there are bits to split by.
-BLOCK = 16_384
-MOST_BITS = 16
+#: Distinct fingerprints of a task on average at most; groups of more than HOT times as many go to the next level.
+BLOCK, HOT = 16_384, 4
+#: Equal leading bits at each level: a quarter of the bits that were open before.
+LEVELS = (16, 28, 37)
 LEAF = 8
 CHUNK = 1 << 17
 #: Keys of a leaf from which its own pairs are looked at around pivots.
@@ -80,9 +82,11 @@ def fingerprints(docs: DataFrame, shingle: int = SHINGLE) -> DataFrame:
 
 
 class BinaryTrie:
-    """Trie over sorted keys from bit `top` down to bit `bottom`; nodes hold ranges, leaves LEAF keys or no bits left."""
+    """Trie over sorted keys from bit `top` down to bit `bottom`; nodes hold ranges, leaves LEAF keys or no bits left.
 
-    def __init__(self, keys: np.ndarray, top: int, bottom: int = 64):
+    With `labels` a node whose keys all have one label knows it; two such nodes of one label need no walk."""
+
+    def __init__(self, keys: np.ndarray, top: int, bottom: int = 64, labels: np.ndarray | None = None):
         self.keys = keys
         lo, hi, child = [np.array([0])], [np.array([len(keys)])], []
         at = 1
@@ -107,6 +111,10 @@ class BinaryTrie:
         else:
             child.append(np.full((2, len(lo[-1])), -1))
         self.lo, self.hi, self.child = np.concatenate(lo), np.concatenate(hi), np.concatenate(child[: len(lo)], axis=1)
+        self.depth = top + np.repeat(np.arange(len(lo)), [len(x) for x in lo])
+        if labels is not None and len(keys):
+            changes = np.r_[0, np.cumsum(labels[1:] != labels[:-1])]
+            self.label = np.where(changes[self.lo] == changes[self.hi - 1], labels[self.lo], -1)
 
 
 class Forest:
@@ -132,17 +140,21 @@ class Forest:
         self.parent = self.roots(np.arange(len(self.parent)))
 
 
-def walk_pairs(one: BinaryTrie, other: BinaryTrie, same: bool, error: int, budget: int, forest: Forest, shift: int, check: Callable | None = None) -> None:
+def walk_pairs(one: BinaryTrie, other: BinaryTrie, same: bool, error: int, budget: int, forest: Forest | None, shift: int, check: Callable | None = None, exact: int = 0) -> None:
     """Walk the node pairs of two tries (or of one with itself) and link in `forest` what differs in `budget` bits at most.
 
-    `error` counts the differing bits above the tries; `shift` is added to places in `other`; `check` (places of both sides
-    to a mask) is a further condition on a pair."""
+    `error` counts the differing bits above the tries; bits above depth `exact` must agree, where nodes are large enough to be
+    walked there; `shift` is added to places in `other`; `check` (places of both sides to a mask) is a further condition on a pair."""
     stack = [(np.array([0]), np.array([0]), np.array([error]))] if len(one.keys) and len(other.keys) else []
+    labelled = hasattr(one, "label") and hasattr(other, "label")
     while stack:
         a, b, e = stack.pop()
         if len(a) > CHUNK:
             stack += [(a[i : i + CHUNK], b[i : i + CHUNK], e[i : i + CHUNK]) for i in range(0, len(a), CHUNK)]
             continue
+        if labelled:
+            apart = (one.label[a] < 0) | (one.label[a] != other.label[b])
+            a, b, e = a[apart], b[apart], e[apart]
         ca, cb = one.child[:, a], other.child[:, b]
         leaf = ((ca < 0).all(0)) | ((cb < 0).all(0))
         if leaf.any():
@@ -150,27 +162,29 @@ def walk_pairs(one: BinaryTrie, other: BinaryTrie, same: bool, error: int, budge
         go = ~leaf
         if go.any():
             ca, cb, e, twin = ca[:, go], cb[:, go], e[go], (a[go] == b[go]) & same
-            steps = [(ca[0], cb[0], e), (ca[1], cb[1], e), (ca[0], cb[1], e + 1), (np.where(twin, -1, ca[1]), cb[0], e + 1)]
+            wrong = e + 1 + np.where(one.depth[a[go]] < exact, budget, 0)
+            steps = [(ca[0], cb[0], e), (ca[1], cb[1], e), (ca[0], cb[1], wrong), (np.where(twin, -1, ca[1]), cb[0], wrong)]
             a, b, e = (np.concatenate([s[k] for s in steps]) for k in range(3))
             fit = (a >= 0) & (b >= 0) & (e <= budget)
             if fit.any():
                 stack.append((a[fit], b[fit], e[fit]))
 
 
-def near_forest(left: np.ndarray, right: np.ndarray | None, top: int, error: int, budget: int = BUDGET) -> tuple[np.ndarray, np.ndarray]:
+def near_forest(left: np.ndarray, right: np.ndarray | None, top: int, error: int, budget: int = BUDGET, exact: int = 0) -> tuple[np.ndarray, np.ndarray]:
     """Spanning forest of the links within `budget` bits between two blocks of distinct keys, or inside one (right None).
 
-    `error` counts the bits in which the blocks' prefixes of `top` bits differ already. Returns (key, smaller linked key)."""
+    `error` counts the bits in which the blocks' prefixes of `top` bits differ already; with `exact` leading bits only what agrees in them
+    is surely linked. Returns (key, smaller linked key)."""
     one = BinaryTrie(np.sort(left), top)
     other = one if right is None else BinaryTrie(np.sort(right), top)
     keys = one.keys if right is None else np.concatenate([one.keys, other.keys])
     forest = Forest(len(keys))
-    walk_pairs(one, other, right is None, error, budget, forest, 0 if right is None else len(left))
+    walk_pairs(one, other, right is None, error, budget, forest, 0 if right is None else len(left), exact=exact)
     moved = np.flatnonzero(forest.parent != np.arange(len(keys)))
     return keys[moved], keys[forest.parent[moved]]
 
 
-def _compare(one: BinaryTrie, other: BinaryTrie, a: np.ndarray, b: np.ndarray, shift: int, same: bool, budget: int, forest: Forest, check: Callable | None) -> None:
+def _compare(one: BinaryTrie, other: BinaryTrie, a: np.ndarray, b: np.ndarray, shift: int, same: bool, budget: int, forest: Forest | None, check: Callable | None) -> None:
     """All keys below the node pairs, a bounded number of comparisons at a time."""
     na, nb = one.hi[a] - one.lo[a], other.hi[b] - other.lo[b]
     if same:
@@ -197,15 +211,15 @@ def _compare(one: BinaryTrie, other: BinaryTrie, a: np.ndarray, b: np.ndarray, s
             _link(xs[near], ys[near], shift, forest, check)
 
 
-def _link(xs: np.ndarray, ys: np.ndarray, shift: int, forest: Forest, check: Callable | None) -> None:
+def _link(xs: np.ndarray, ys: np.ndarray, shift: int, forest: Forest | None, check: Callable | None) -> None:
     if check is not None and len(xs):
         near = check(xs, ys)
         xs, ys = xs[near], ys[near]
-    if len(xs):
+    if len(xs) and forest is not None:
         forest.link(xs, ys + shift)
 
 
-def _crowd(members: np.ndarray, keys: np.ndarray, budget: int, forest: Forest, check: Callable | None) -> None:
+def _crowd(members: np.ndarray, keys: np.ndarray, budget: int, forest: Forest | None, check: Callable | None) -> None:
     """One large leaf: link all that are near a pivot, compare those with the rest, and go on with the rest.
 
     Members near the same pivot are connected already, so their pairs need no look."""
@@ -221,53 +235,63 @@ def _crowd(members: np.ndarray, keys: np.ndarray, budget: int, forest: Forest, c
         close = near(np.full(len(rest), pivot), rest)
         group, rest = rest[close], rest[~close]
         if len(group):
-            forest.link(np.full(len(group), pivot), group)
+            if forest is not None:
+                forest.link(np.full(len(group), pivot), group)
             step = max(1, 4 * CHUNK // len(group))
             for part in np.split(rest, range(step, len(rest), step)):
                 x, y = np.repeat(part, len(group)), np.tile(group, len(part))
                 hit = near(x, y)
-                if hit.any():
+                if hit.any() and forest is not None:
                     forest.link(x[hit], y[hit])
         members = rest
 
 
-def _block_pairs(bits: int, budget: int):
-    """SQL array of the other blocks that a block of `bits` bits can link to: flips of up to `budget` bits."""
-    flips = [m for m in range(1 << bits) if m.bit_count() <= budget] if bits <= 12 else sorted(_flips(bits, budget))
-    return F.array(*[F.lit(m) for m in flips])
+def _turned(rows: DataFrame, done: int) -> DataFrame:
+    """Four copies of each row whose `key` has each quarter of the bits behind the first `done` in front of the others once; `path` tells them apart."""
+    open_, step = 64 - done, (64 - done) // 4
+    rest = F.shiftleft("key", done) if done else F.col("key")
+    keys = []
+    for k in range(4):
+        turned = F.shiftleft(rest, k * step).bitwiseOR(F.shiftleft(F.shiftrightunsigned(rest, 64 - k * step), done)) if k else rest
+        keys.append(F.shiftleft(F.shiftrightunsigned("key", open_), open_).bitwiseOR(F.shiftrightunsigned(turned, done)) if done else turned)
+    rows = rows.select("fp", F.col("path").alias("before"), F.posexplode(F.array(*keys)).alias("turn", "key"))
+    return rows.select("fp", (F.col("before") * 4 + F.col("turn")).alias("path"), "key")
 
 
-def _flips(bits: int, budget: int) -> set[int]:
-    out = {0}
-    for _ in range(budget):
-        out |= {m | (1 << k) for m in out for k in range(bits)}
-    return out
+def near_links(fps: DataFrame, budget: int = BUDGET, block: int = BLOCK) -> DataFrame:
+    """a, b: links that connect what is within `budget` bits (three at most); `fps` has distinct fingerprints `fp`."""
 
+    def walk(exact: int) -> Callable[[pd.DataFrame], pd.DataFrame]:
+        def one(rows: pd.DataFrame) -> pd.DataFrame:
+            keys = rows["key"].to_numpy(np.int64).view(np.uint64)
+            order = np.argsort(keys)
+            fp = rows["fp"].to_numpy(np.int64)[order]
+            a, b = (fp[np.searchsorted(keys[order], x)] for x in near_forest(keys, None, 0, 0, budget, exact))
+            return pd.DataFrame({"a": np.maximum(a, b), "b": np.minimum(a, b)})
 
-def near_links(fps: DataFrame, budget: int = BUDGET, block: int = BLOCK) -> DataFrame:
-    """a, b: links that connect what is within `budget` bits; `fps` has distinct fingerprints `fp`."""
-    counts = fps.groupBy(F.shiftrightunsigned("fp", 64 - MOST_BITS).cast("int").alias("p")).count().collect()  # 65,536 rows at most
-    sizes = np.zeros(1 << MOST_BITS, np.int64)
-    for p, n in counts:
-        sizes[p] = n
-    bits = next((k for k in range(1, MOST_BITS) if sizes.reshape(1 << k, -1).sum(1).max() <= block), MOST_BITS)
-    bits = max(bits, 4)
-    own = F.shiftrightunsigned("fp", 64 - bits).cast("int")
-    dealt = fps.select("fp", own.alias("p"), F.explode(_block_pairs(bits, budget)).alias("flip")).select(
-        "fp", F.least("p", F.col("p").bitwiseXOR(F.col("flip"))).alias("low"), F.greatest("p", F.col("p").bitwiseXOR(F.col("flip"))).alias("high")
-    )
-
-    def walk(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
-        low, high = int(key[0]), int(key[1])
-        keys = rows["fp"].to_numpy(np.int64).view(np.uint64)
-        if low == high:
-            a, b = near_forest(keys, None, bits, 0, budget)
-        else:
-            mine = (keys >> np.uint64(64 - bits)) == np.uint64(low)
-            a, b = near_forest(keys[mine], keys[~mine], bits, (low ^ high).bit_count(), budget)
-        return pd.DataFrame({"a": a.view(np.int64), "b": b.view(np.int64)})
+        return one
 
-    return dealt.groupBy("low", "high").applyInPandas(walk, "a long, b long")
+    rows, done, largest, out = fps.select("fp", F.lit(0).alias("path"), F.col("fp").alias("key")), 0, fps.count(), None
+    for level, exact in enumerate(LEVELS):
+        rows = _turned(rows, done)
+        bits = done + min(exact - done, max(0, math.ceil(math.log2(max(1, largest / block)))))
+        rows = rows.withColumn("part", F.shiftrightunsigned("key", 64 - bits) if bits else F.lit(0).cast("long"))
+        hot, now = None, rows
+        if level + 1 < len(LEVELS):
+            # The groups that are too large to walk: four times all rows, divided by the bound, at most.
+            hot = rows.groupBy("path", "part").count().where(F.col("count") > HOT * block)
+            hot = materialise(hot, "hot-groups")
+            largest = hot.agg(F.max("count")).first()[0]
+        if hot is not None and largest:
+            marked = rows.join(F.broadcast(hot) if hot.count() <= BROADCAST_IDS else hot, ["path", "part"], "left")
+            marked = materialise(marked, "turned-fingerprints")
+            now, rows = marked.where("count is null"), marked.where("count is not null").select("fp", "path", "key")
+        links = now.select("path", "part", "fp", "key").groupBy("path", "part").applyInPandas(walk(exact), "a long, b long")
+        out = links if out is None else out.union(links)
+        if hot is None or not largest:
+            break
+        done = exact
+    return out
 
 
 def near_duplicates(docs: DataFrame, shingle: int = SHINGLE, budget: int = BUDGET) -> DataFrame:
@@ -285,49 +309,75 @@ def near_duplicates(docs: DataFrame, shingle: int = SHINGLE, budget: int = BUDGE
 
 # -- similarity of shingle sets ---------------------------------------------------------------------------------------
 
-#: Words of a wide fingerprint (64 bits each). Its 32-bit pieces are the keys of as many tries.
-WIDE = 16
-TABLES = 2 * WIDE
-#: A piece's first bits must be equal; those with equal TASK_BITS make one block. The other bits may differ in TABLE_BUDGET.
-TASK_BITS, EXACT_BITS, PIECE_BITS, TABLE_BUDGET = 4, 8, 32, 7
-#: Words of the wide fingerprint that travel with each piece and are compared before a pair becomes a candidate.
-CHECKED = 6
-#: Wide fingerprints in one task; larger blocks are dealt to pairs of parts.
-PART = 100_000
+#: Words of a wide fingerprint (64 bits each); the first CHECKED of them travel with a row and are compared before a pair becomes a candidate.
+WIDE, CHECKED = 8, 4
+#: A table's key has four bytes of the wide fingerprint. Its first bits must agree, so many that about CELL sets share them; behind them TABLE_BUDGET bits may differ.
+KEY_BYTES, TABLE_BUDGET, CELL = 4, 5, 1_024
+#: Tables at least, and the share of pairs of just the similarity sought that may be in no table's candidates.
+LEAST_TABLES, MISSED = 16, 1e-3
+#: Distinct sets in one task on average, and at most; larger blocks are dealt to several tasks.
+TASK_SETS, PART = 32_768, 131_072
+#: Candidate pairs that a task lists for each of its sets; beyond it, it names the most promising ones only and is walked again later.
+PAIRS = 8
+#: Candidate pairs of one task and turn, at most on average.
+TURN_PAIRS = 4_000_000
+#: Pairs that one copy of a set serves.
+SERVED = 512
+_ODD = np.uint64(0x9E3779B97F4A7C15)
+
+
+def bit_apart(similarity: float) -> float:
+    """Probability that a fingerprint bit differs between two large sets of this Jaccard similarity."""
+    return math.acos(2 * similarity / (1 + similarity)) / math.pi
 
 
 def wide_budget(similarity: float) -> int:
     """Bits in which the checked words of sets with this Jaccard similarity may differ: the expected number, and six standard
     deviations more, because sets of a few shingles stray further than large ones. What is let in too much is refused later."""
-    p = math.acos(2 * similarity / (1 + similarity)) / math.pi
-    n = 64 * CHECKED
+    p, n = bit_apart(similarity), 64 * CHECKED
     return round(n * p + 6 * math.sqrt(n * p * (1 - p)))
 
 
-def shingle_set(text: bytes, shingle: int) -> np.ndarray:
-    """Sorted distinct hashes of a text's shingles; of the whole word sequence if it is shorter than one."""
-    words = text.lower().split()
-    if not words:
-        return np.zeros(0, np.uint64)
-    line = b" ".join(words)
-    digest = xxhash.xxh64_intdigest
-    if len(words) <= shingle:
-        return np.array([digest(line, 42)], np.uint64)
-    ends = list(accumulate(map(len, words), lambda at, size: at + size + 1))
-    starts = [0, *[e + 1 for e in ends[: len(words) - shingle]]]
-    found = {digest(line[a:b], 42) for a, b in zip(starts, ends[shingle - 1 :], strict=True)}
-    return np.sort(np.fromiter(found, np.uint64, len(found)))
+def table_shape(n_sets: int, similarity: float) -> tuple[int, int]:
+    """Equal leading bits of a table's keys, and the number of tables, for so many distinct sets."""
+    exact = min(8 * KEY_BYTES - 2 * TABLE_BUDGET, max(0, math.ceil(math.log2(max(1, n_sets / CELL)))))
+    p, rest = bit_apart(similarity), 8 * KEY_BYTES - exact
+    found = (1 - p) ** exact * sum(math.comb(rest, k) * p**k * (1 - p) ** (rest - k) for k in range(TABLE_BUDGET + 1))
+    return exact, max(LEAST_TABLES, math.ceil(math.log(MISSED) / math.log(1 - found)))
+
+
+def table_bytes(tables: int) -> np.ndarray:
+    """The bytes of the wide fingerprint that make each table's key: every sixteen tables use all bytes once."""
+    each = 8 * WIDE // KEY_BYTES
+    return np.concatenate([np.random.default_rng(k).permutation(8 * WIDE).reshape(-1, KEY_BYTES) for k in range(-(-tables // each))])[:tables]
+
+
+def shingle_sets(texts: pa.Array, shingle: int) -> list[np.ndarray]:
+    """Sorted distinct hashes of each lower-cased (A-Z) text's shingles; of the whole word sequence if it is shorter than one."""
+    words, bounds = word_hashes(texts, lower=True)
+    run = np.zeros(max(0, len(words) - shingle + 1), np.uint64)
+    for k in range(shingle):
+        run = (run ^ (run >> np.uint64(29))) * _ODD + words[k : k + len(run)]
+    run = (run ^ (run >> np.uint64(32))) * _ODD
+    out = []
+    for lo, hi in zip(bounds[:-1], bounds[1:], strict=True):
+        if hi - lo >= shingle:
+            out.append(np.unique(run[lo : hi - shingle + 1]))
+        else:
+            out.append(np.array([xxhash.xxh64_intdigest(words[lo:hi].tobytes(), 42)][: hi - lo], np.uint64))
+    return out
 
 
 def wide_simhash(hashes: np.ndarray) -> bytes:
     """SimHash of a set of shingles in 64 x WIDE bits: each word mixes the shingles' hashes anew."""
-    ones = np.zeros((WIDE, 64), np.int64)
-    for part in np.split(hashes, range(1 << 14, len(hashes), 1 << 14)):
-        for k in range(WIDE):
-            x = (part + np.uint64(k + 1)) * np.uint64(0x9E3779B97F4A7C15)
-            x = (x ^ (x >> np.uint64(31))) * np.uint64(0xBF58476D1CE4E5B9)
-            x ^= x >> np.uint64(29)
-            ones[k] += np.unpackbits(x.view(np.uint8).reshape(-1, 8), axis=1).sum(0, dtype=np.int64)
+    ones = np.zeros(64 * WIDE, np.int64)
+    for lo in range(0, len(hashes), 2040):
+        x = (hashes[lo : lo + 2040, None] + np.arange(1, WIDE + 1, dtype=np.uint64)) * _ODD
+        x = (x ^ (x >> np.uint64(31))) * np.uint64(0xBF58476D1CE4E5B9)
+        x ^= x >> np.uint64(29)
+        bits = np.unpackbits(x.view(np.uint8), axis=1)
+        for at in range(0, len(bits), 255):  # sums of so many bits fit a byte
+            ones += bits[at : at + 255].sum(0, dtype=np.uint8)
     return np.packbits(2 * ones > len(hashes)).tobytes()
 
 
@@ -335,149 +385,228 @@ def set_digest(hashes: np.ndarray) -> bytes:
     return xxhash.xxh3_128_digest(hashes.tobytes())
 
 
-def _candidates(rows: pd.DataFrame, budget: int, similarity: float, every: bool) -> tuple[np.ndarray, np.ndarray]:
-    """Candidate pairs of one block (across its two sides, if it has two) that are not known to be connected.
+def _candidates(rows: pd.DataFrame, exact: int, budget: int, similarity: float, every: bool, turn: int = 0, turns: int = 1) -> pd.DataFrame:
+    """Candidate pairs (a larger, b smaller node) of one block, across its two sides if it has two, that are not known to be connected.
 
-    With `every` all of them; otherwise, for each node, the smallest of its candidates and the nearest of the smaller ones."""
+    All of them with `every` (those of one turn), or if they are few; otherwise for each node the smallest of its candidates and the nearest of the
+    smaller ones, and a row with a = -1 that has the number of pairs as b."""
     node, comp, sizes = (rows[c].to_numpy(np.int64) for c in ("node", "comp", "n"))
-    key = rows["key"].to_numpy(np.int64).astype(np.uint64) << np.uint64(32)
-    words = np.frombuffer(b"".join(rows["wide"]), ">u8").reshape(len(rows), -1).astype(np.uint64)
+    key = (rows["key"].to_numpy(np.int64).astype(np.uint64) & np.uint64(0xFFFFFFFF)) << np.uint64(32)
+    words = np.stack([rows[f"w{k}"].to_numpy(np.int64) for k in range(CHECKED)], 1).view(np.uint64)  # bits of signed numbers are counted without sign
     upper = rows["upper"].to_numpy(bool)
     sides = [np.flatnonzero(x) for x in ((~upper, upper) if upper.any() and not upper.all() else (np.ones(len(rows), bool),))]
-    # Equal keys by rising node, so that the pivot of a crowd is its smallest.
-    sides = [x[np.lexsort((node[x], key[x]))] for x in sides]
-    cells = [np.searchsorted(key[x] >> np.uint64(64 - EXACT_BITS), np.arange((1 << EXACT_BITS) + 1)) for x in sides]
-    least = np.full(len(rows), np.iinfo(np.int64).max)
-    near, near_node = np.full(len(rows), 64 * CHECKED + 1), least.copy()
+    # Equal keys by component, so that a component's share of them is one stretch.
+    sides = [x[np.lexsort((node[x], comp[x], key[x]))] for x in sides]
+    far_off = np.iinfo(np.int64).max
+    least, near, near_node = np.full(len(rows), far_off), np.full(len(rows), 64 * CHECKED + 1), np.full(len(rows), far_off)
     found: list[tuple[np.ndarray, np.ndarray]] = []
+    total = 0
 
     def check(x: np.ndarray, y: np.ndarray) -> np.ndarray:
+        nonlocal total
         x, y = left[x], right[y]
         same = comp[x] == comp[y]
         go = np.flatnonzero(~same & (np.minimum(sizes[x], sizes[y]) >= similarity * np.maximum(sizes[x], sizes[y]) - 1e-6))
         far = np.bitwise_count(words[x[go]] ^ words[y[go]]).sum(1, dtype=np.int64)
         go, far = go[far <= budget], far[far <= budget]
         a, b = x[go], y[go]
-        if every:
-            found.append((node[a], node[b]))
-            return same  # nodes that are connected stand for each other in no other pair
         a, b = np.where(node[a] > node[b], a, b), np.where(node[a] > node[b], b, a)
-        np.minimum.at(least, a, node[b])
-        order = np.lexsort((node[b], far, a))
-        a, b, far = a[order], b[order], far[order]
-        head = np.r_[True, a[1:] != a[:-1]][: len(a)]
-        a, b, far = a[head], b[head], far[head]
-        closer = far < near[a]
-        near[a[closer]], near_node[a[closer]] = far[closer], node[b[closer]]
-        same[go] = True
-        return same
-
-    for cell in np.flatnonzero(np.diff(cells[0]) * np.diff(cells[-1]) > (len(sides) == 1)):
-        left, right = (x[c[cell] : c[cell + 1]] for x, c in ((sides[0], cells[0]), (sides[-1], cells[-1])))
-        one = BinaryTrie(key[left], EXACT_BITS, PIECE_BITS)
-        if len(sides) == 1:
-            walk_pairs(one, one, True, 0, TABLE_BUDGET, Forest(len(left)), 0, check)
-        else:
-            walk_pairs(one, BinaryTrie(key[right], EXACT_BITS, PIECE_BITS), False, 0, TABLE_BUDGET, Forest(len(left) + len(right)), len(left), check)
-    if every:
+        if every and turns > 1:
+            mine = (node[a] * 0x2545F491 + node[b]) % turns == turn
+            a, b = a[mine], b[mine]
+        total += len(a)
+        if every or total <= PAIRS * len(rows):
+            found.append((node[a], node[b]))
+        if not every:
+            np.minimum.at(least, a, node[b])
+            order = np.lexsort((node[b], far, a))
+            a, b, far = a[order], b[order], far[order]
+            head = np.r_[True, a[1:] != a[:-1]][: len(a)]
+            a, b, far = a[head], b[head], far[head]
+            closer = far < near[a]
+            near[a[closer]], near_node[a[closer]] = far[closer], node[b[closer]]
+        return same  # nodes that are connected stand for each other in no other pair
+
+    left, right = sides[0], sides[-1]
+    one = BinaryTrie(key[left], 0, 8 * KEY_BYTES, comp[left])
+    if len(sides) == 1:
+        walk_pairs(one, one, True, 0, TABLE_BUDGET, None, 0, check, exact)
+    else:
+        walk_pairs(one, BinaryTrie(key[right], 0, 8 * KEY_BYTES, comp[right]), False, 0, TABLE_BUDGET, None, 0, check, exact)
+    if every or total <= PAIRS * len(rows):
         a, b = (np.concatenate([f[k] for f in found] or [np.zeros(0, np.int64)]) for k in range(2))
-        return np.maximum(a, b), np.minimum(a, b)
-    has = np.flatnonzero(near <= 64 * CHECKED)
-    return np.r_[node[has], node[has]], np.r_[least[has], near_node[has]]
+    else:
+        has = np.flatnonzero(near <= 64 * CHECKED)
+        a, b = np.r_[node[has], node[has], -1], np.r_[least[has], near_node[has], total]
+    return pd.DataFrame({"a": a, "b": b})
+
+
+def _tables(distinct: DataFrame, exact: int, tables: int) -> DataFrame:
+    """node, n, w0.., piece, key, block of each distinct set in every table; written once."""
+    which = table_bytes(tables)
+    names = ["node", "n", *[f"w{k}" for k in range(CHECKED)], "keys"]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            wide = np.frombuffer(b"".join(batch.column(2).to_pylist()), np.uint8).reshape(-1, 8 * WIDE)
+            keys = np.ascontiguousarray(wide[:, which]).view(">u4").astype(np.uint32).view(np.int32)
+            words = np.ascontiguousarray(wide[:, : 8 * CHECKED]).view(np.int64)
+            lists = pa.FixedSizeListArray.from_arrays(pa.array(keys.ravel()), tables).cast(pa.list_(pa.int32()))
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), *[pa.array(np.ascontiguousarray(words[:, k])) for k in range(CHECKED)], lists], names=names)
+
+    schema = f"node long, n long, {', '.join(f'w{k} long' for k in range(CHECKED))}, keys array<int>"
+    keyed = distinct.select("node", "n", "wide").mapInArrow(run, schema)
+    bits = min(exact, max(0, math.ceil(math.log2(max(1, distinct.count() / TASK_SETS)))))
+    keyed = keyed.select(*names[:-1], F.posexplode("keys").alias("piece", "key"))
+    return keyed.withColumn("block", F.shiftrightunsigned("key", 32 - bits) if bits else F.lit(0))
 
 
 def _dealt(nodes: DataFrame) -> DataFrame:
-    """Each node once in every table: piece, block, pair of parts, side, node, comp, n, key, wide (the checked words)."""
-    table = F.explode(F.sequence(F.lit(0), F.lit(TABLES - 1)))
-    key = F.conv(F.hex(F.substring("wide", 4 * F.col("piece") + 1, 4)), 16, 10).cast("long")
-    dealt = nodes.select("node", "comp", "n", "wide", table.alias("piece")).withColumn("key", key)
-    dealt = dealt.withColumn("block", F.shiftright("key", PIECE_BITS - TASK_BITS)).withColumn("wide", F.substring("wide", 1, 8 * CHECKED))
-    # Parts of each block: TABLES x 2^TASK_BITS counts.
-    counts = dealt.groupBy("piece", "block").count().collect()
-    parts = {(r.piece, r["block"]): -(-r["count"] // PART) for r in counts if r["count"] > PART}
-    number = F.lit(1)
-    if parts:
-        cells = F.create_map(*[F.lit(x) for (p, b), n in parts.items() for x in (p << TASK_BITS | b, n)])
-        number = F.coalesce(cells[F.shiftleft("piece", TASK_BITS).cast("long") + F.col("block")], F.lit(1))
-    dealt = dealt.withColumn("parts", number).withColumn("mine", F.pmod(F.xxhash64("node"), F.col("parts")).cast("int"))
-    dealt = dealt.withColumn("with", F.explode(F.sequence(F.lit(0), (F.col("parts") - 1).cast("int"))))
-    return dealt.select("piece", "block", F.least("mine", "with").alias("low"), F.greatest("mine", "with").alias("high"), (F.col("mine") > F.col("with")).alias("upper"), "node", "comp", "n", "key", "wide")
+    """`nodes` (piece, block, node, comp, ..) with low, high and upper: the task of a block, and the row's side there.
+
+    A block of more than PART sets is dealt to pairs of parts. Sets of its largest component, whose own pairs need no look, are the upper side
+    of tasks of their own (low -1), which meet the other sets of the block."""
+    spark_blocks = nodes.groupBy("piece", "block").count().where(F.col("count") > PART)
+    big = materialise(spark_blocks, "large-blocks")
+    one = [F.lit(0).alias("low"), F.lit(0).alias("high"), F.lit(False).alias("upper")]
+    n_big = big.count()
+    if not n_big:
+        return nodes.select("*", *one)
+    small_list = n_big <= BROADCAST_IDS
+    inside = nodes.join(F.broadcast(big) if small_list else big, ["piece", "block"], "left_semi")
+    largest = inside.groupBy("piece", "block", "comp").agg(F.count(F.lit(1)).alias("members")).groupBy("piece", "block").agg(F.max(F.struct("members", "comp")).alias("top"))
+    shape = big.join(largest, ["piece", "block"]).select(
+        "piece", "block", F.col("top.comp").alias("crowd"), F.ceil(F.col("top.members") / PART).cast("int").alias("crowd_parts"),
+        F.greatest(F.lit(1), F.ceil((F.col("count") - F.col("top.members")) / PART).cast("int")).alias("parts"),
+    )
+    shape = materialise(shape, "block-shapes")
+    marked = nodes.join(F.broadcast(shape) if small_list else shape, ["piece", "block"], "left")
+    in_crowd = F.col("comp") == F.col("crowd")
+    mine = F.pmod(F.xxhash64("node"), F.when(in_crowd, F.col("crowd_parts")).otherwise(F.coalesce("parts", F.lit(1)))).cast("int")
+    task = lambda low, high, upper: F.struct(low.cast("int").alias("low"), high.cast("int").alias("high"), upper.alias("upper"))
+    rest = F.transform(F.sequence(F.lit(0), F.coalesce("parts", F.lit(1)) - 1), lambda w: task(F.least(F.col("mine"), w), F.greatest(F.col("mine"), w), F.col("mine") > w))
+    against = F.transform(F.sequence(F.lit(0), F.col("crowd_parts") - 1), lambda w: task(F.lit(-1), w, F.lit(False)))
+    tasks = F.when(F.col("crowd").isNull(), rest).when(in_crowd, F.array(task(F.lit(-1), F.col("mine"), F.lit(True)))).otherwise(F.concat(rest, against))
+    return marked.withColumn("mine", mine).select(*nodes.columns, F.explode(tasks).alias("task")).select(*nodes.columns, "task.*")
 
 
 def _verified(pairs: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
-    """The pairs (a, b) whose shingle sets have this Jaccard similarity or more, by whole numbers."""
+    """The pairs (a, b) whose shingle sets have this Jaccard similarity or more, by whole numbers.
+
+    A pair travels with the set of its a to a copy of the set of its b, which serves SERVED pairs; the sets stream by."""
     least = Fraction(str(similarity))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, own = None, np.zeros(0, np.uint64)
         for batch in batches:
             keep = []
-            for x, y in zip(batch.column(2), batch.column(3), strict=True):
-                x, y = (np.frombuffer(v.as_buffer(), np.uint64) for v in (x, y))
-                shared = len(x) + len(y) - len(np.union1d(x, y))
-                keep.append(shared * least.denominator >= least.numerator * (len(x) + len(y) - shared))
+            for a, b, part, hashes in zip(*[batch.column(k).to_pylist() for k in range(3)], batch.column(3), strict=True):
+                other = np.frombuffer(hashes.as_buffer(), np.uint64) if hashes.is_valid else np.zeros(0, np.uint64)
+                if a is None:
+                    held, own = (b, part), other.copy()
+                elif held != (b, part):
+                    raise ValueError(f"no set of {b}")
+                at = np.minimum(np.searchsorted(own, other), max(0, len(own) - 1))
+                shared = int((own[at] == other).sum()) if len(own) else 0
+                keep.append(a is not None and shared * least.denominator >= least.numerator * (len(own) + len(other) - shared))
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], names=["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
-    one, other = (sets.select(F.col("node").alias(k), F.col("hashes").alias(f"{k}_hashes")) for k in "ab")
-    return pairs.join(one, "a").join(other, "b").select("a", "b", "a_hashes", "b_hashes").mapInArrow(run, "a long, b long")
+    heads = materialise(pairs.groupBy("b").agg(F.ceil(F.count(F.lit(1)) / SERVED).cast("int").alias("parts")), "heads")
+    hot = heads.where("parts > 1")
+    with_parts = pairs.join(F.broadcast(hot) if hot.count() <= BROADCAST_IDS else hot, "b", "left").withColumn("parts", F.coalesce("parts", F.lit(1)))
+    with_parts = with_parts.select("a", "b", F.pmod(F.xxhash64("a"), F.col("parts")).cast("int").alias("part"))
+    ours = with_parts.join(sets.withColumnRenamed("node", "a"), "a").select("a", "b", "part", "hashes")
+    theirs = heads.join(sets.withColumnRenamed("node", "b"), "b").select(F.lit(None).cast("long").alias("a"), "b", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part"), "hashes")
+    together = ours.unionByName(theirs).repartition("b", "part").sortWithinPartitions("b", "part", F.col("a").asc_nulls_first())
+    return together.mapInArrow(run, "a long, b long")
 
 
 def similar_documents(docs: DataFrame, shingle: int = 5, similarity: float = 0.8) -> DataFrame:
-    """doc_id, component_id of every row with a doc_id: texts whose shingle sets have this Jaccard similarity or more are linked.
-
-    64 bits are too few to tell such sets from others within a small error budget, so fingerprints are wide, and their
-    pieces are keys of several tries: a pair is a candidate if in some piece the first bits agree and the walk ends within its budget,
-    the sizes allow the similarity, and the checked words differ in `wide_budget(similarity)` bits at most. Candidates are linked only
-    if their shingle sets, made again from the texts, are similar enough. A first round takes two candidates of each node, which
-    connects crowds of near copies with few comparisons; a second takes every candidate pair that is not connected by then.
-    Each distinct set goes to one block of each table; a block of more than PART is dealt to pairs of parts."""
+    """doc_id, text_hash, component_id of every row with a doc_id: texts whose shingle sets have this Jaccard similarity or more are linked.
+
+    64 bits are too few to tell such sets from others within a small error budget, so fingerprints are wide, and tables of 32 of their bits
+    are tries: a pair is a candidate if in some table the first bits agree and the walk ends within its budget, the sizes allow the similarity,
+    and the checked words differ in `wide_budget(similarity)` bits at most. The number of equal bits grows with the table, so that
+    a set is compared with about as many others at every size, and the number of tables follows from `MISSED`. Candidates are linked only
+    if their shingle sets, made again from the texts, are similar enough.
+
+    Sets of one component need no more comparison, so crowds are connected first: by equal keys in some tables, each set with the
+    smallest such set. Then all tables are walked; where candidates are very many only the most promising are verified, and those blocks
+    are walked again, in as many turns as their pairs need, for all that is not connected by then."""
     budget = wide_budget(similarity)
     texts = only(docs, "doc_id", "text").select(F.col("doc_id").cast("long"), "text").where("doc_id is not null")
+    texts = texts.withColumn("text_hash", F.xxhash64("text"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches, "text"):
-            sets = [shingle_set(x, shingle) for x in raw_bytes(batch.column(1))]
+            sets = shingle_sets(batch.column(1), shingle)
             columns = [pa.array([set_digest(x) for x in sets], pa.binary()), pa.array(map(len, sets), pa.int64()), pa.array([wide_simhash(x) for x in sets], pa.binary())]
-            yield pa.RecordBatch.from_arrays([batch.column(0), *columns], names=["doc_id", "digest", "n", "wide"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), *columns], names=["doc_id", "text_hash", "digest", "n", "wide"])
 
     def sets_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches, "text"):
-            sets = [shingle_set(x, shingle) for x in raw_bytes(batch.column(0))]
+            sets = shingle_sets(batch.column(0), shingle)
             yield pa.RecordBatch.from_arrays([pa.array([set_digest(x) for x in sets], pa.binary()), pa.array([x.tobytes() for x in sets], pa.binary())], names=["digest", "hashes"])
 
-    def walk(every: bool) -> Callable[[tuple, pd.DataFrame], pd.DataFrame]:
-        def one(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
-            a, b = _candidates(rows, budget, similarity, every)
-            return pd.DataFrame({"a": a, "b": b})
-
-        return one
-
-    found = materialise(texts.mapInArrow(run, "doc_id long, digest binary, n long, wide binary"), "wide-fingerprints")
+    found = materialise(texts.mapInArrow(run, "doc_id long, text_hash long, digest binary, n long, wide binary"), "wide-fingerprints")
     distinct = found.groupBy("digest").agg(F.min("doc_id").alias("first"), F.first("n").alias("n"), F.first("wide").alias("wide"))
     distinct = materialise(distinct.withColumn("node", F.monotonically_increasing_id()), "distinct-sets")
-    nodes, links = distinct.withColumn("comp", F.col("node")), None
-    for every in (False, True):
-        pairs = _dealt(nodes).groupBy("piece", "block", "low", "high").applyInPandas(walk(every), "a long, b long")
-        pairs = materialise(pairs.distinct(), "candidates")
+    exact, tables = table_shape(distinct.count(), similarity)
+    tabled = materialise(_tables(distinct, exact, tables), "tables")
+    links, sets = None, None
+
+    def verified(pairs: DataFrame) -> DataFrame:
+        """node, root of all links so far, after the pairs have been looked at."""
+        nonlocal links, sets
         wanted = pairs.select(F.col("a").alias("node")).union(pairs.select("b")).distinct()
+        wanted = wanted if sets is None else wanted.join(sets.select("node"), "node", "left_anti")
         wanted = materialise(distinct.join(wanted, "node").select("node", "digest", "first"), "candidate-nodes")
-        few = wanted.count() <= BROADCAST_IDS
         ids = wanted.select(F.col("first").alias("doc_id")).distinct()
-        sets = texts.join(F.broadcast(ids) if few else ids, "doc_id", "left_semi").select("text").mapInArrow(sets_of, "digest binary, hashes binary")
+        made = texts.join(F.broadcast(ids) if wanted.count() <= BROADCAST_IDS else ids, "doc_id", "left_semi").select("text").mapInArrow(sets_of, "digest binary, hashes binary")
         # Rows of one doc_id may hold several texts, and texts of equal sets may repeat.
-        sets = sets.join(wanted, "digest").groupBy("node").agg(F.first("hashes").alias("hashes"))
-        right = materialise(_verified(pairs, materialise(sets, "candidate-sets"), similarity), "similar-pairs")
+        made = materialise(made.join(wanted, "digest").groupBy("node").agg(F.first("hashes").alias("hashes")), "candidate-sets")
+        sets = made if sets is None else sets.unionByName(made)
+        right = materialise(_verified(pairs, sets, similarity), "similar-pairs")
         links = right if links is None else links.union(right)
-        rooted = materialise(components(links), "similar-components")
-        nodes = distinct.join(rooted, "node", "left").withColumn("comp", F.coalesce("root", "node")).drop("root")
+        return materialise(components(links), "similar-components")
+
+    def walked(rooted: DataFrame, blocks: DataFrame | None, every: bool, turn: int = 0, turns: int = 1) -> DataFrame:
+        """piece, block, a, b of the candidates of all blocks, or of the given ones."""
+        nodes = tabled if blocks is None else tabled.join(F.broadcast(blocks) if blocks.count() <= BROADCAST_IDS else blocks, ["piece", "block"], "left_semi")
+        nodes = nodes.join(rooted, "node", "left").withColumn("comp", F.coalesce("root", "node")).drop("root")
+
+        def one(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
+            pairs = _candidates(rows, exact, budget, similarity, every, turn, turns)
+            return pairs.assign(piece=np.int32(key[0]), block=np.int32(key[1]))[["piece", "block", "a", "b"]]
+
+        return materialise(_dealt(nodes).groupBy("piece", "block", "low", "high").applyInPandas(one, "piece int, block int, a long, b long"), "candidates")
+
+    # Crowds: each set with the smallest one that has an equal key.
+    keyed = tabled.where(F.col("piece") < LEAST_TABLES).select("piece", "key", "node")
+    least = materialise(keyed.groupBy("piece", "key").agg(F.min("node").alias("b"), F.count(F.lit(1)).alias("n")).where("n > 1").drop("n"), "equal-keys")
+    equal = keyed.join(least, ["piece", "key"]).where("b < node").groupBy(F.col("node").alias("a")).agg(F.min("b").alias("b"))
+    rooted = verified(materialise(equal, "equal-candidates"))
+    pairs = walked(rooted, None, False)
+    rooted = verified(materialise(pairs.where("a >= 0").select("a", "b").distinct(), "candidate-pairs"))
+    full = materialise(pairs.where("a < 0").groupBy("piece", "block").agg(F.max("b").alias("pairs")), "full-blocks")
+    most = full.agg(F.max("pairs")).first()[0] or 0
+    turns = -(-most // TURN_PAIRS)
+    for turn in range(turns):
+        pairs = walked(rooted, full, True, turn, turns)
+        rooted = verified(materialise(pairs.select("a", "b").distinct(), "candidate-pairs"))
+    nodes = distinct.join(rooted, "node", "left").withColumn("comp", F.coalesce("root", "node"))
     heads = nodes.groupBy("comp").agg(F.min("first").alias("component_id"))
     names = materialise(nodes.join(heads, "comp").select("digest", "component_id"), "similar-names")
-    return found.join(names, "digest").select("doc_id", "component_id")
+    return found.join(names, "digest").select("doc_id", "text_hash", "component_id")
 
 
 def one_of_each(docs: DataFrame, shingle: int = 5, similarity: float = 0.8) -> DataFrame:
-    """The rows of `docs` whose doc_id is its component's id, with their own columns; rows without an id stay."""
-    gone = materialise(similar_documents(docs, shingle, similarity).where("doc_id <> component_id").select("doc_id").distinct(), "near-copies")
-    name = fresh(docs, "_near_id")
-    gone = gone.withColumnRenamed("doc_id", name)
+    """The rows of `docs` whose doc_id is its component's id, with their own columns; rows without an id stay.
+
+    Where a doc_id occurs with several texts, each row goes or stays by its own text."""
+    gone = similar_documents(docs, shingle, similarity).where("doc_id <> component_id").select("doc_id", "text_hash").distinct()
+    gone = materialise(gone, "near-copies")
+    name, text = fresh(docs, "_near_id"), fresh(docs, "_near_text")
+    gone = gone.withColumnRenamed("doc_id", name).withColumnRenamed("text_hash", text)
     few = gone.count() <= BROADCAST_IDS
-    return docs.join(F.broadcast(gone) if few else gone, F.col("doc_id") == F.col(name), "left_anti")
+    return docs.join(F.broadcast(gone) if few else gone, (F.col("doc_id").cast("long") == F.col(name)) & (F.xxhash64("text") == F.col(text)), "left_anti")
