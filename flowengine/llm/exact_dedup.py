@@ -15,11 +15,13 @@ from __future__ import annotations
 
 import hashlib
 import math
-from collections.abc import Iterator
+import struct
+from collections.abc import Iterable, Iterator
 from dataclasses import dataclass
+from itertools import groupby
+from operator import itemgetter
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
@@ -32,13 +34,17 @@ from flowengine.llm.common import fresh, materialise, only, raw_bytes, slices
 BLOCK_SLOT_BITS = 20
 #: Blocks at small sizes, as a power of two.
 LEAST_BLOCK_BITS = 6
+#: Keys of the filters that a task holds at once.
+BUILD_KEYS = 2_000_000
 #: Broadcast the table of copied texts up to so many groups (about 60 bytes each); beyond it, shuffle.
 BROADCAST_GROUPS = 500_000
+#: Quotient bits, remainder bits, bytes of a step, keys, counters above one.
+_HEAD = struct.Struct("<BBBxII")
 
 
 @dataclass
 class CountingQuotientFilter:
-    """Immutable filter: occupied-slot bitmap, run-end bitmap, sorted remainders, counters."""
+    """Immutable filter: occupied slots, run ends, sorted remainders, counters."""
 
     quotient_bits: int
     remainder_bits: int
@@ -62,40 +68,69 @@ class CountingQuotientFilter:
         return (self.quotients << np.uint64(self.remainder_bits)) | self.remainders
 
     def dump(self) -> bytes:
-        """Occupied bits, run ends, packed remainders, then counters above one as (place, count)."""
-        occupied = np.zeros(1 << self.quotient_bits, np.uint8)
-        occupied[self.quotients.astype(np.int64)] = 1
+        """Occupied slots, run ends, packed remainders, then counters above one as (place, count).
+
+        The slots are a bitmap where that is shorter, and steps from one occupied slot to the next otherwise, so that a filter's size
+        follows its keys and not its slots."""
+        slots = self.quotients[np.r_[True, self.quotients[1:] != self.quotients[:-1]]] if len(self.quotients) else self.quotients
+        steps = np.diff(slots, prepend=np.uint64(0))
+        step = next(k for k in (1, 2, 4, 8) if not len(steps) or int(steps.max()) < 1 << (8 * k))
+        if step * len(steps) <= (1 << self.quotient_bits) + 7 >> 3:
+            occupied = steps.astype(f"<u{step}").tobytes()
+        else:
+            step, bits = 0, np.zeros(1 << self.quotient_bits, np.uint8)
+            bits[slots.astype(np.int64)] = 1
+            occupied = np.packbits(bits).tobytes()
         ends = np.r_[self.quotients[1:] != self.quotients[:-1], True].astype(np.uint8) if len(self.quotients) else np.zeros(0, np.uint8)
         width = (self.remainder_bits + 7) // 8
         packed = self.remainders.astype("<u8").view(np.uint8).reshape(-1, 8)[:, :width]
         many = np.flatnonzero(self.counts > 1)
-        head = np.array([self.quotient_bits, self.remainder_bits, len(self.remainders), len(many)], "<i8")
+        head = _HEAD.pack(self.quotient_bits, self.remainder_bits, step, len(self.remainders), len(many))
         extra = np.stack([many, self.counts[many]]).astype("<i8")
-        return b"".join(x.tobytes() for x in (head, np.packbits(occupied), np.packbits(ends), np.ascontiguousarray(packed), extra))
+        return b"".join([head, occupied, np.packbits(ends).tobytes(), np.ascontiguousarray(packed).tobytes(), extra.tobytes()])
 
     @classmethod
     def load(cls, raw: bytes) -> CountingQuotientFilter:
-        q, r, n, many = (int(x) for x in np.frombuffer(raw, "<i8", 4))
-        at, width = 32, (r + 7) // 8
-        take = lambda size: np.frombuffer(raw, np.uint8, size, at)
-        slots = np.flatnonzero(np.unpackbits(take((1 << q) + 7 >> 3), count=1 << q))
-        at += (1 << q) + 7 >> 3
-        ends = np.unpackbits(take(n + 7 >> 3), count=n)
-        at += n + 7 >> 3
+        q, r, step, n, many = _HEAD.unpack_from(raw)
+        width, tail = (r + 7) // 8, len(raw) - 16 * many - n * ((r + 7) // 8)
+        extra = np.frombuffer(raw, "<i8", 2 * many, len(raw) - 16 * many).reshape(2, many)
+        ends = np.unpackbits(np.frombuffer(raw, np.uint8, n + 7 >> 3, tail - (n + 7 >> 3)), count=n)
+        if step:
+            slots = np.cumsum(np.frombuffer(raw, f"<u{step}", int(ends.sum()), _HEAD.size).astype(np.uint64))
+        else:
+            slots = np.flatnonzero(np.unpackbits(np.frombuffer(raw, np.uint8, (1 << q) + 7 >> 3, _HEAD.size), count=1 << q))
         wide = np.zeros((n, 8), np.uint8)
-        wide[:, :width] = take(n * width).reshape(n, width)
-        at += n * width
-        extra = np.frombuffer(raw, "<i8", 2 * many, at).reshape(2, many)
+        wide[:, :width] = np.frombuffer(raw, np.uint8, n * width, tail).reshape(n, width)
         counts = np.ones(n, np.int64)
         counts[extra[0]] = extra[1]
         run = np.cumsum(ends) - ends
         return cls(q, r, slots[run].astype(np.uint64), wide.view("<u8").reshape(n).astype(np.uint64), counts)
 
+    def merged(self, other: CountingQuotientFilter) -> CountingQuotientFilter:
+        """Lossless: the other filter's sorted remainders are dealt into this one's runs, and counters of equal keys add up."""
+        keys, more = self.keys(), other.keys()
+        at = np.searchsorted(keys, more)
+        known = at < len(keys)
+        known[known] = keys[at[known]] == more[known]
+        counts = self.counts.copy()
+        counts[at[known]] += other.counts[known]
+        keys, counts = np.insert(keys, at[~known], more[~known]), np.insert(counts, at[~known], other.counts[~known])
+        low = np.uint64((1 << self.remainder_bits) - 1)
+        return CountingQuotientFilter(self.quotient_bits, self.remainder_bits, keys >> np.uint64(self.remainder_bits), keys & low, counts)
+
     @classmethod
-    def merge(cls, filters: list[CountingQuotientFilter]) -> CountingQuotientFilter:
-        """Lossless: the sorted keys of all filters are merged and counters of equal keys add up."""
-        one = filters[0]
-        return cls.of(np.concatenate([f.keys() for f in filters]), one.quotient_bits, one.remainder_bits, np.concatenate([f.counts for f in filters]))
+    def merge(cls, filters: Iterable[CountingQuotientFilter]) -> CountingQuotientFilter:
+        """Merge filters as they come: like sizes first, so that each key is moved a logarithmic number of times."""
+        held: list[CountingQuotientFilter] = []
+        for one in filters:
+            held.append(one)
+            while len(held) > 1 and len(held[-2].counts) <= 2 * len(held[-1].counts):
+                last = held.pop()
+                held[-1] = held[-1].merged(last)
+        while len(held) > 1:
+            last = held.pop()
+            held[-1] = held[-1].merged(last)
+        return held[0]
 
 
 def _digests(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -140,18 +175,22 @@ def repeated_fingerprints(digests: DataFrame, n_rows: int) -> DataFrame:
 
         for batch in batches:
             held.append(batch.column(0).to_numpy(zero_copy_only=False).view(np.uint64))
-            if sum(map(len, held)) >= 4_000_000:
+            if sum(map(len, held)) >= BUILD_KEYS:
                 yield flush()
         if any(map(len, held)):
             yield flush()
 
-    def merge(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
-        whole = CountingQuotientFilter.merge([CountingQuotientFilter.load(x) for x in rows["filter"]])
-        many = whole.counts > 1
-        keys = whole.keys()[many] | (np.uint64(int(key[0])) << np.uint64(64 - block_bits))
-        return pd.DataFrame({"fp": keys.view(np.int64), "copies": whole.counts[many]})
-
-    return digests.select("fp").mapInArrow(build, "block long, filter binary").groupBy("block").applyInPandas(merge, "fp long, copies long")
+    def merge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        rows = ((b, f) for batch in batches for b, f in zip(batch.column(0).to_pylist(), batch.column(1), strict=True))
+        for block, mine in groupby(rows, key=itemgetter(0)):
+            whole = CountingQuotientFilter.merge(CountingQuotientFilter.load(f.as_buffer()) for _, f in mine)
+            many = whole.counts > 1
+            keys = whole.keys()[many] | (np.uint64(block) << np.uint64(64 - block_bits))
+            yield pa.RecordBatch.from_arrays([pa.array(keys.view(np.int64)), pa.array(whole.counts[many])], names=["fp", "copies"])
+
+    filters = digests.select("fp").mapInArrow(build, "block long, filter binary")
+    # The filters of a block stream by in one task, whatever the number of tasks that built them.
+    return filters.repartition("block").sortWithinPartitions("block").mapInArrow(merge, "fp long, copies long")
 
 
 def copy_groups(digests: DataFrame) -> DataFrame:

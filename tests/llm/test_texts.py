@@ -75,6 +75,19 @@ def test_quotient_filters_merge_without_loss():
     assert CountingQuotientFilter.load(CountingQuotientFilter.of(keys[:0], 8, 12).dump()).keys().size == 0
 
 
+def test_filters_grow_with_their_keys():
+    rng = np.random.default_rng(2)
+    bits = 64 - 14  # as for 10^10 rows: 2^14 blocks of 2^20 slots
+    keys = np.sort(rng.integers(0, 1 << 64, 60_000, dtype=np.uint64))
+    blocks = np.split(keys, np.flatnonzero(np.diff(keys >> np.uint64(bits))) + 1)
+    dumped = [CountingQuotientFilter.of(x & np.uint64((1 << bits) - 1), 20, 30).dump() for x in blocks]
+    assert sum(map(len, dumped)) <= 16 * len(keys)
+    for x, raw in zip(blocks, dumped, strict=True):
+        assert (CountingQuotientFilter.load(raw).keys() == x & np.uint64((1 << bits) - 1)).all()
+    full = CountingQuotientFilter.of(np.arange(4096, dtype=np.uint64), 10, 2)
+    assert len(full.dump()) < 2 * 4096 and (CountingQuotientFilter.load(full.dump()).keys() == np.arange(4096)).all()
+
+
 PHRASES = {"gnu general public license": "gpl", "apache license": "apache", "cc by": "cc-by", "mit license": "mit"}
 
 
