@@ -1,7 +1,7 @@
 """Deterministic sharded WARC writer and reader.
 
 Records are range-sorted by page_id into shards whose boundaries depend on the data alone (exact histogram
-splitters over payload bytes). A task writes a shard's records in order, one gzip member each, and rolls to a new file
+splitters over payload bytes; cells inside their parts where shards are many). A task writes a shard's records in order, one gzip member each, and rolls to a new file
 once the compressed size reaches the limit; headers, record ids and digests are made from the content, dates come
 from a parameter, so a second run gives the same bytes. Files are written under temporary names that carry a random
 token; the names of finished files come back as a manifest table, a second step renames exactly those to their
@@ -28,7 +28,7 @@ from dataclasses import dataclass
 
 import pyarrow as pa
 import pyarrow.fs as pafs
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from flowengine.llm.common import materialise, scratch_path, slices
@@ -37,9 +37,11 @@ from flowengine.llm.sharding import HistogramSplitters
 LEAST_PAYLOAD = 100
 #: A file is closed once it has so many compressed bytes.
 ROLL_BYTES = 64 << 20
-#: Payload bytes of a shard, and the most shards there are.
+#: Payload bytes of a shard, whatever the number of shards; splitters of one histogram sort.
 SHARD_BYTES = 32 << 20
-MOST_SHARDS = 4_096
+SPLITTERS = 1_024
+#: Tasks of one stage; beyond so many shards a task writes several, one after the other.
+MOST_TASKS = 65_536
 GZIP_LEVEL = 4
 #: Broadcast the digests of repeated payloads up to so many (about 80 bytes each); beyond it, shuffle.
 BROADCAST_DIGESTS = 300_000
@@ -133,23 +135,55 @@ def read_members(stream, chunk: int = 1 << 20) -> Iterator[bytes]:
             inflate, parts = zlib.decompressobj(31), []
 
 
+def _finer(ready: DataFrame, narrow: DataFrame, parts: int, shard_bytes: int) -> tuple[DataFrame, int]:
+    """`ready` with shards of about `shard_bytes` inside the parts, and the number of shards.
+
+    Bytes are counted in cells of each part: 1,024 by the key's place between the part's ends, and 1,024 by row for either end itself, since a
+    key on very many rows starts or ends a part. Cells become shards in order, so a shard exceeds its size by a cell at most."""
+    ends = F.broadcast(narrow.groupBy("part").agg(F.min("key").alias("low"), F.max("key").alias("high")))  # one row for each part
+    key, low, high = (F.col(x).cast("double") for x in ("key", "low", "high"))
+    by_row = F.shiftrightunsigned("row", 53).cast("int")
+    cell = F.when(F.col("key") == F.col("low"), by_row).when(F.col("key") == F.col("high"), by_row + 2_048)
+    cell = cell.otherwise(F.least(F.lit(2_047), F.floor((key - low) / (high - low + 1) * 1_024).cast("int") + 1_024))
+    cells = narrow.join(ends, "part").groupBy("part", cell.alias("cell")).agg(F.sum("weight").alias("w"))
+    before = F.sum("w").over(Window.partitionBy("part").orderBy("cell").rowsBetween(Window.unboundedPreceding, -1))
+    cells = cells.withColumn("inner", F.floor(F.coalesce(before, F.lit(0)) / shard_bytes).cast("int"))
+    counts = {r.part: r.n for r in cells.groupBy("part").agg((F.max("inner") + 1).alias("n")).collect()}
+    at, bases = 0, []
+    for p in range(parts):
+        bases.append((p, at))
+        at += counts.get(p, 1)
+    bases = F.broadcast(narrow.sparkSession.createDataFrame(bases, "part int, base int"))
+    cells = materialise(cells.join(bases, "part").select("part", "cell", (F.col("base") + F.col("inner")).alias("shard")), "shard-cells")
+    return ready.join(ends, "part").withColumn("cell", cell).join(F.broadcast(cells), ["part", "cell"]), at  # at most 3 x 2^20 cells
+
+
 def write_archive(pages: DataFrame, path: str, roll_bytes: int = ROLL_BYTES, shard_bytes: int = SHARD_BYTES, level: int = GZIP_LEVEL, date: str = DATE) -> DataFrame:
     """Write `pages` (page_id, url, html) as WARC files below `path`; returns the manifest: file, records, bytes, sha256, first_page, last_page."""
     spark = pages.sparkSession
     source = pages.select(F.col("page_id").cast("long"), F.col("url").cast("string"), F.coalesce("html", F.lit("")).alias("html"))
     source = source.withColumn("digest", F.sha2(F.col("html").cast("binary"), 256)).withColumn("key", F.coalesce("page_id", F.lit(-(1 << 63))))
-    narrow = source.select("key", F.monotonically_increasing_id().alias("row"), "page_id", "digest", F.octet_length("html").cast("long").alias("size"))
+    # Equal page_ids are parted by what else tells rows apart.
+    source = source.withColumn("row", F.shiftrightunsigned(F.xxhash64("digest", "url"), 1))
+    narrow = source.select("key", "row", "page_id", "digest", F.octet_length("html").cast("long").alias("size"))
     narrow = materialise(narrow.withColumn("weight", F.col("size") + 512), "page-digests")
     firsts = narrow.where(F.col("size") >= LEAST_PAYLOAD).groupBy("digest").agg(F.min("page_id").alias("first_id"), F.count(F.lit(1)).alias("n"))
     firsts = materialise(firsts.where("n > 1").select("digest", "first_id", F.lit(True).alias("again")), "first-pages")
-    total = narrow.agg(F.sum("weight")).first()[0] or 0
-    shards = max(1, min(MOST_SHARDS, -(-total // shard_bytes)))
-    splitters = HistogramSplitters(narrow, int(shards))
+    total = int(narrow.agg(F.sum("weight")).first()[0] or 0)
+    shards = max(1, -(-total // shard_bytes))
+    parts = min(shards, SPLITTERS)
+    splitters = HistogramSplitters(narrow, parts)
     ready = source.join(F.broadcast(firsts) if firsts.count() <= BROADCAST_DIGESTS else firsts, "digest", "left")
-    ready = splitters.assign(ready.withColumn("row", F.lit(0).cast("long")), "shard")
-    ready = ready.select("shard", "page_id", "url", "html", "digest", "first_id", F.coalesce("again", F.lit(False)).alias("again"))
-    width = max(1, min(int(shards), 4 * spark.sparkContext.defaultParallelism * 8))
-    ready = ready.repartition(width, "shard").sortWithinPartitions("shard", F.col("page_id").asc_nulls_first(), "digest", "url")
+    ready = splitters.assign(ready, "part")
+    if shards > parts:
+        # Beyond so many splitters each part is ranged again by its own task set: sizes before a row within the part name its shard.
+        ready, shards = _finer(ready, splitters.assign(narrow, "part"), parts, shard_bytes)
+    else:
+        ready = ready.withColumn("shard", F.col("part"))
+    ready = ready.select("shard", "page_id", "url", "html", "digest", "row", "first_id", F.coalesce("again", F.lit(False)).alias("again"))
+    # Shards are dealt to tasks by number, since hashes of so few numbers would collide.
+    tasks = min(shards, MOST_TASKS)
+    ready = ready.repartitionById(tasks, F.floor(F.col("shard") * tasks / shards).cast("int")).sortWithinPartitions("shard", F.col("page_id").asc_nulls_first(), "row", "digest", "url")
     token_path = f"{path}/_temporary"
     fs_path = path
 
@@ -217,7 +251,9 @@ def read_archive(spark: SparkSession, path: str) -> DataFrame:
     """page_id, payload_bytes, payload_digest, record_type, refers_to, url of every record that the manifest names; digests of present payloads are made anew and compared."""
     schema = "file string, records long, bytes long, sha256 string, first_page long, last_page long"
     manifest = spark.read.schema(schema).parquet(f"{path}/_manifest").select("file")
-    width = max(1, min(manifest.count(), 4 * spark.sparkContext.defaultParallelism * 8))
+    shard = F.split("file", "-")[1].cast("int")
+    shards = (manifest.agg(F.max(shard)).first()[0] or 0) + 1
+    tasks = min(shards, MOST_TASKS)
 
     def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         fs, root = _filesystem(path)
@@ -242,7 +278,7 @@ def read_archive(spark: SparkSession, path: str) -> DataFrame:
                 if rows:
                     yield _rows(rows)
 
-    return manifest.repartition(width, "file").mapInArrow(read, "page_id long, payload_bytes long, payload_digest string, record_type string, refers_to long, url string")
+    return manifest.repartitionById(tasks, F.floor(shard * tasks / shards).cast("int")).mapInArrow(read, "page_id long, payload_bytes long, payload_digest string, record_type string, refers_to long, url string")
 
 
 def _rows(rows: list[tuple]) -> pa.RecordBatch:

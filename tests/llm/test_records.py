@@ -248,6 +248,21 @@ def test_archives(spark, tmp_path):
     assert raw.startswith(b"WARC/1.1\r\nWARC-Type: ")
 
 
+def test_archives_of_many_shards(spark, tmp_path, monkeypatch):
+    """Shards finer than the splitters, one page_id on half of the rows, several shards a task."""
+    monkeypatch.setattr(warc, "SPLITTERS", 4)
+    monkeypatch.setattr(warc, "MOST_TASKS", 5)
+    rows = [(i if i % 2 else 7, f"http://x/{i}", f"page {i} " * 40) for i in range(600)]
+    pages = spark.createDataFrame(rows, "page_id long, url string, html string")
+    manifest = warc.write_archive(pages, f"file://{tmp_path}/a", shard_bytes=16_000).collect()
+    shards = {m.file.split("-")[1] for m in manifest}
+    assert len(shards) > 10 and max(m.records for m in manifest) <= 60
+    ordered = sorted(manifest, key=lambda m: m.file)
+    assert all(a.last_page <= b.first_page for a, b in zip(ordered, ordered[1:]))
+    got = Counter((r.page_id, r.payload_digest, r.record_type) for r in warc.read_archive(spark, f"file://{tmp_path}/a").collect())
+    assert got == Counter((i, hashlib.sha256(h.encode()).hexdigest(), "response") for i, _, h in rows)
+
+
 def test_empty_archive(spark):
     assert warc.round_trip(spark.createDataFrame([], "page_id long, url string, html string")).count() == 0
 
