@@ -193,14 +193,22 @@ def test_top_k(spark, monkeypatch):
     rows += [(401, None), (402, [None] * 24), (403, [float("nan")] * 24), (404, [float("inf")] * 24), (450, [0.0] * 24), (405, [1.0] * 10), (500, []), (406, rows[3][1]), (407, rows[3][1])]
     df = spark.createDataFrame([(i, v, 1, 2) for i, v in rows], "vec_id long, embedding array<float>, rank int, score int")
     want = slow_top(rows)
-    for block, most in ((4096, 16_384), (3, 50)):
-        monkeypatch.setattr(topk, "QUERY_BLOCK", block)
+    for rows_, most, first in ((65_536, 16_384, 8192), (60, 50, 20), (400, 7, 3)):
+        monkeypatch.setattr(topk, "BLOCK_ROWS", rows_)
         monkeypatch.setattr(topk, "CANDIDATES", most)
+        monkeypatch.setattr(topk, "FIRST_ROWS", first)
         got = sorted(tuple(r) for r in topk.top_k(df.where("vec_id % 50 = 0"), df.repartition(3)).collect())
         assert got == want
     assert topk.top_k(df.limit(0), df).count() == 0 and topk.top_k(df.where("vec_id = 50"), df.limit(0)).count() == 0
 
 
+def test_top_k_of_repeated_queries(spark):
+    rows = [(50, None), (50, [float("nan"), 1.0]), (50, [2.0, 0.0]), (50, [1.0, 1.0]), (1, [1.0, 0.0]), (2, [0.0, 3.0]), (2, [0.0, 3.0])]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<float>")
+    got = [tuple(r) for r in topk.top_k(df.where("vec_id = 50"), df.repartition(4)).orderBy("rank").collect()]
+    assert got == [(50, 1, 2, 3 << 16), (50, 2, 2, 3 << 16), (50, 3, 1, 1 << 16)]  # asked with [1, 1], the smallest sound vector
+
+
 def test_top_k_of_large_components(spark):
     rng = np.random.default_rng(2)
     rows = [(i, [float(np.float32(x)) for x in rng.normal(size=6) * 1e6]) for i in range(120)] + [(130, [1e30] * 6), (150, [-1e30] * 6)]
