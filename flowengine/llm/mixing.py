@@ -8,7 +8,7 @@ every row is placed and none is repeated. Ties of deadlines go to the smaller so
 
 Blocks have `BLOCK_ROWS` rows at every size. Within a phase the schedule repeats once every source has had as many
 blocks as its weight (in lowest terms), so the driver makes one period of each phase and a block's slot follows by
-arithmetic. With square-root weights a period has sqrt(sources x rows) slots at most. A row's place within its source follows the hash of its id, which no partitioning affects; the rank
+arithmetic. With square-root weights a period has sqrt(sources x rows) slots at most. A row's place within its source follows the hash of its id and text, which no partitioning affects; the rank
 is a histogram of hash prefixes plus a rank inside a prefix, so that a source with a third of all rows is
 still ranked by many tasks.
 
@@ -24,14 +24,13 @@ import math
 from collections.abc import Mapping
 from dataclasses import dataclass
 
-import numpy as np
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from flowengine.llm.common import fresh
+from flowengine.llm.common import fresh, materialise
 
 BLOCK_ROWS = 16
-#: Broadcast the slots of all periods up to so many; beyond it, shuffle.
+#: Broadcast the slots of all periods, and the starts of prefixes, up to so many; beyond it, shuffle.
 BROADCAST_SLOTS = 1_000_000
 #: Rows in one prefix of the hash, on average at most; a prefix is ranked by one task.
 PREFIX_ROWS = 1_024
@@ -127,41 +126,38 @@ def mix(docs: DataFrame, weights: Mapping[str | None, int] | None = None, block_
     spark = docs.sparkSession
     h, cell, slot_in = fresh(docs, "_mix_hash"), fresh(docs, "_mix_cell"), fresh(docs, "_mix_rank")
     source = fresh(docs, "_mix_source")
-    hashed = docs.withColumn(h, F.xxhash64("doc_id")).withColumn(source, F.col("source").cast("string"))
-
-    def upper(bits: int):
-        return F.shiftrightunsigned(F.col(h), 64 - bits).cast("int")
+    # The text as well, so that rows without an id are spread.
+    hashed = docs.withColumn(h, F.xxhash64("doc_id", "text")).withColumn(source, F.col("source").cast("string"))
 
     # One pass over ids and sources: counts by source and the first bits of the hash.
-    bits = min(12, max(1, math.ceil(math.log2(max(2, docs.count() / PREFIX_ROWS)))))
-    cells = hashed.groupBy(source, upper(bits).alias(cell)).count().collect()
-    counts: dict[str | None, int] = {}
-    for s, _, n in cells:
-        counts[s] = counts.get(s, 0) + n
+    bits = max(1, math.ceil(math.log2(max(2, docs.count() / PREFIX_ROWS))))
+    upper = F.shiftrightunsigned(F.col(h), 64 - bits)
+    cells = materialise(hashed.groupBy(F.col(source).alias("s"), upper.alias("c")).agg(F.count(F.lit(1)).alias("n")), "mix-cells")
+    counts = {r.s: r.n for r in cells.groupBy("s").agg(F.sum("n").alias("n")).collect()}  # one row for each source
     weights = square_root_weights(counts) if weights is None else dict(weights)
     # Rank of a prefix's first row within its source.
-    sums = {k: np.zeros(1 << bits, np.int64) for k in counts}
-    for s, c, n in cells:
-        sums[s][c] += n
-    starts = [(s, int(c), int(at)) for s, x in sums.items() for c, at in enumerate(np.cumsum(x) - x) if x[c]]
+    before = F.sum("n").over(Window.partitionBy("s").orderBy("c").rowsBetween(Window.unboundedPreceding, -1))
+    cell_starts = cells.select("s", "c", F.coalesce(before, F.lit(0)).alias("at"))
+    if cells.count() <= BROADCAST_SLOTS:
+        cell_starts = F.broadcast(cell_starts)
     position, phases, slots = 0, [], []
     for number, p in enumerate(pfair_phases({s: -(-n // block_rows) for s, n in counts.items()}, weights)):
         phases += [(s, number, p.first[s], p.first[s] + n, p.begin, position, p.whole, p.share[s]) for s, n in p.placed.items()]
         slots += [(p.active[i], number, j, slot, release, deadline) for slot, (i, j, release, deadline) in enumerate(p.period[: p.length])]
         # All blocks of a phase are full but the last one, which ends its source.
         position += (p.length - 1) * block_rows + counts[p.last] - (-(-counts[p.last] // block_rows) - 1) * block_rows
-    cell_starts = spark.createDataFrame(starts, "s string, c int, at long")
-    few = len(slots) <= BROADCAST_SLOTS
+    few, few_phases = len(slots) <= BROADCAST_SLOTS, len(phases) <= BROADCAST_SLOTS
     phases = spark.createDataFrame(phases, "s string, phase int, j long, until long, begin long, at long, whole long, share long")
     slots = spark.createDataFrame(slots, "s string, phase int, j long, slot long, release long, deadline long")
-    ranked = hashed.withColumn(cell, upper(bits))
+    phases = phases.alias("_mix_b")
+    ranked = hashed.withColumn(cell, upper)
     window = Window.partitionBy(source, cell).orderBy(F.expr(f"`{h}` >= 0").desc(), h, "doc_id", F.xxhash64(F.lit(1), "text"))
     ranked = ranked.withColumn(slot_in, F.row_number().over(window) - 1)
     d, a, b, c = (lambda x, t=t: F.col(f"{t}.`{x}`") for t in ("_mix_d", "_mix_a", "_mix_b", "_mix_c"))
-    joined = ranked.alias("_mix_d").join(F.broadcast(cell_starts.alias("_mix_a")), d(source).eqNullSafe(a("s")) & (d(cell) == a("c")))
+    joined = ranked.alias("_mix_d").join(cell_starts.alias("_mix_a"), d(source).eqNullSafe(a("s")) & (d(cell) == a("c")))
     rank = a("at") + d(slot_in)
     block = F.floor(rank / block_rows).cast("long")
-    joined = joined.join(F.broadcast(phases.alias("_mix_b")), d(source).eqNullSafe(b("s")) & (block >= b("j")) & (block < b("until")))
+    joined = joined.join(F.broadcast(phases) if few_phases else phases, d(source).eqNullSafe(b("s")) & (block >= b("j")) & (block < b("until")))
     since = block - b("j")
     turn = F.floor(since / b("share")).cast("long")
     slots = slots.alias("_mix_c")
