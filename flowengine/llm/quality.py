@@ -25,7 +25,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from flowengine.llm.common import fresh, only, slices
+from flowengine.llm.common import PIECE, cut_at_space, fresh, only, raw_bytes, slices
 
 TRAIN_ROWS = 2_000
 TRAIN_BYTES = 65_536
@@ -38,6 +38,8 @@ LEAST_STEPS = 500
 BATCH = 16
 RATE = 4.0
 SEED = 7
+#: Characters from which a word's features are added up a stretch at a time.
+LONG_WORD = 1 << 16
 #: The bucket of "the same again".
 REPEAT = 0
 _MIX = np.uint64(0x9E3779B97F4A7C15)
@@ -75,6 +77,30 @@ def word_features(words: list[str]) -> tuple[np.ndarray, np.ndarray]:
     return np.concatenate(ids)[order], np.bincount(all_owner, minlength=len(words))
 
 
+def long_word(word: str, gain: np.ndarray, step: int = 1 << 18) -> tuple[float, int]:
+    """Sum of the gains of one word's features, and their number, a stretch of characters at a time."""
+    whole, power, total, n_features, tail = np.zeros(1, np.uint64), np.uint64(1), 0.0, 1, np.zeros(0, np.uint64)
+    size = len(word) + 2
+    for at in range(0, size, step):
+        # Characters at .. at + step of the word between its end marks.
+        piece = ("<" if at == 0 else "") + word[max(0, at - 1) : at - 1 + step] + (">" if at + step >= size else "")
+        chars = np.frombuffer(piece.encode("utf-32-le", "surrogatepass"), "<u4").astype(np.uint64)
+        powers = np.cumprod(np.r_[power, np.full(len(chars), _MIX)])
+        whole += ((chars + np.uint64(1)) * powers[:-1]).sum()
+        power = powers[-1]
+        joined = np.r_[tail, chars]
+        for n in NGRAMS:
+            skip = max(0, len(tail) - n + 1)  # n-grams that lie in the stretch before are counted
+            part = joined[skip:]
+            h = np.zeros(max(0, len(part) - n + 1), np.uint64)
+            for k in range(n):
+                h = h * _MIX + part[k : k + len(h)] + np.uint64(n)
+            total += float(gain[_bucket(h)].sum())
+            n_features += len(h)
+        tail = joined[-(max(NGRAMS) - 1) :]
+    return total + float(gain[_bucket(whole ^ np.uint64(0x51))[0]]), n_features
+
+
 @dataclass
 class SubwordModel:
     """`gain`: each bucket's share in the log odds of label 1; `bias`: that of a text without features."""
@@ -82,31 +108,65 @@ class SubwordModel:
     gain: np.ndarray
     bias: float
 
-    def scores(self, texts: pa.Array) -> np.ndarray:
-        """Probability of label 1 for each text."""
-        texts = pc.fill_null(texts.cast(pa.large_string()), "")
+    def _sums(self, texts: pa.Array, before: str = "") -> tuple[np.ndarray, np.ndarray, str]:
+        """Sum of the gains and number of the features of each text, and the last word; `before` stands before the first text's first word."""
         split = pc.utf8_split_whitespace(texts)
         offsets = split.offsets.to_numpy()
         flat = split.flatten().dictionary_encode()
         codes = flat.indices.to_numpy(zero_copy_only=False)
         words = flat.dictionary.to_pylist()
-        ids, per = word_features(words)
         doc = np.repeat(np.arange(len(texts)), np.diff(offsets))
         real = np.array([bool(w) for w in words], bool)  # white space at an end gives an empty word
-        gain = np.bincount(np.repeat(np.arange(len(words)), per), self.gain[ids], len(words)) * real if words else np.zeros(0)
-        again = np.r_[False, (codes[1:] == codes[:-1]) & (doc[1:] == doc[:-1])] & real[codes] if len(codes) else np.zeros(0, bool)
-        share = np.where(again, per[codes] * self.gain[REPEAT], gain[codes]) if words else np.zeros(0)
-        total = np.bincount(doc, share, len(texts)) if words else np.zeros(len(texts))
-        count = np.bincount(doc, (per * real)[codes], len(texts)) if words else np.zeros(len(texts))
+        gain, per = np.zeros(len(words)), np.zeros(len(words), np.int64)
+        sizes = np.fromiter(map(len, words), np.int64, len(words))
+        for i in np.flatnonzero(sizes > LONG_WORD):
+            gain[i], per[i] = long_word(words[i], self.gain)
+        short = np.flatnonzero(sizes <= LONG_WORD)
+        # Some million characters at a time: the steps on the way take many times the room of the words.
+        for part in np.split(short, np.flatnonzero(np.diff(np.cumsum(sizes[short]) >> 20)) + 1):
+            ids, n = word_features([words[i] for i in part])
+            per[part] = n
+            gain[part] = np.bincount(np.repeat(np.arange(len(part)), n), self.gain[ids], len(part)) if len(part) else 0
+        if not len(codes):
+            return np.zeros(len(texts)), np.zeros(len(texts)), before
+        codes, doc = codes[real[codes]], doc[real[codes]]
+        again = np.r_[False, (codes[1:] == codes[:-1]) & (doc[1:] == doc[:-1])][: len(codes)]
+        if len(codes) and words[codes[0]] == before:
+            again[0] = True
+        share = np.where(again, per[codes] * self.gain[REPEAT], gain[codes])
+        return np.bincount(doc, share, len(texts)), np.bincount(doc, per[codes], len(texts)), words[codes[-1]] if len(codes) else before
+
+    def scores(self, texts: pa.Array) -> np.ndarray:
+        """Probability of label 1 for each text; a long text is read in pieces, whose sums add up."""
+        total, count = np.zeros(len(texts)), np.zeros(len(texts))
+        lengths = np.asarray(pc.fill_null(pc.binary_length(texts), 0))
+        long_ = np.flatnonzero(lengths > PIECE)
+        edges = np.unique(np.r_[0, long_, long_ + 1, len(texts)])
+        for lo, hi in zip(edges[:-1], edges[1:], strict=True):
+            part = texts.slice(lo, hi - lo)
+            if hi - lo > 1 or lengths[lo] <= PIECE:
+                total[lo:hi], count[lo:hi], _ = self._sums(pc.fill_null(part.cast(pa.large_string()), ""))
+                continue
+            before = ""
+            for raw in cut_at_space(raw_bytes(part)[0]):
+                t, n, before = self._sums(pa.array([raw], pa.large_binary()).cast(pa.large_string()), before)
+                total[lo] += t[0]
+                count[lo] += n[0]
         return 1 / (1 + np.exp(-np.clip(total / np.maximum(count, 1) + self.bias, -30, 30)))
 
 
 def fit(texts: list[str], labels: np.ndarray) -> SubwordModel:
-    """Train on the given texts; the order of the rows and the seed fix the result."""
+    """Train on the given texts; what the softmax of the averaged vectors says is one number a bucket."""
+    vectors, layer, bias = fit_vectors(texts, labels)
+    return SubwordModel(vectors @ (layer[1] - layer[0]).astype(np.float64), float(bias[1] - bias[0]))
+
+
+def fit_vectors(texts: list[str], labels: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The buckets' vectors, and the softmax layer and its bias; the order of the rows and the seed fix the result."""
     labels = np.asarray(labels, np.float64)
     share = (labels.sum() + 1) / (len(labels) + 2)
     if not len(labels) or labels.min() == labels.max():
-        return SubwordModel(np.zeros(BUCKETS), float(np.log(share / (1 - share))) if len(labels) else 0.0)
+        return np.zeros((BUCKETS, DIM), np.float32), np.zeros((2, DIM)), np.log([1 - share, share]) if len(labels) else np.zeros(2)
     known: dict[str, int] = {}
     coded = [np.fromiter((known.setdefault(w, len(known)) for w in text.split()), np.int64) for text in texts]
     # Features of a few thousand words at a time: the steps on the way take many times the room of their result.
@@ -154,7 +214,7 @@ def fit(texts: list[str], labels: np.ndarray) -> SubwordModel:
             vectors[touched] -= (rate * np.outer(pull[touched], layer[1] - layer[0])).astype(np.float32)
             layer -= rate * slope.T @ mean / len(pick)
             bias -= 0.1 * rate * slope.mean(0)
-    return SubwordModel(vectors @ (layer[1] - layer[0]).astype(np.float64), float(bias[1] - bias[0]))
+    return vectors, layer, bias
 
 
 def held_out(doc_id: str = "doc_id"):
@@ -168,8 +228,9 @@ def train(docs: DataFrame, labels: DataFrame, rows: int = TRAIN_ROWS, most_bytes
     known = known.groupBy("doc_id").agg(F.max("quality").alias("quality"))
     chosen = known.orderBy(F.xxhash64("doc_id"), "doc_id").limit(rows)
     texts = only(docs, "doc_id", "text").where(F.octet_length("text") <= most_bytes)
-    got = texts.join(F.broadcast(chosen), "doc_id").select("doc_id", "text", "quality").collect()
-    got = sorted({(r.doc_id, r.text): r for r in got}.values(), key=lambda r: (r.doc_id, r.text))[: 2 * rows]
+    # Of texts with one doc_id the smallest, so that no more than `rows` rows come to the driver.
+    got = texts.join(F.broadcast(chosen), "doc_id").groupBy("doc_id", "quality").agg(F.min("text").alias("text")).collect()
+    got = sorted(got, key=lambda r: r.doc_id)
     return fit([r.text for r in got], np.array([r.quality for r in got], np.int64))
 
 

@@ -37,6 +37,68 @@ def test_quality_on_held_out_rows(spark):
     assert sum(p == 1 for p, q in held if q == 1) / sum(q == 1 for _, q in held) > 0.97
 
 
+def plain_features(text):
+    """Bucket of every feature of a text, word by word and n-gram by n-gram."""
+    mix, mask = 0x9E3779B97F4A7C15, (1 << 64) - 1
+
+    def bucket(h):
+        h = (h ^ (h >> 29)) * 0xBF58476D1CE4E5B9 & mask
+        return (h ^ (h >> 32)) & (quality.BUCKETS - 1)
+
+    out, last = [], None
+    for word in text.split():
+        marked = [ord(c) for c in f"<{word}>"]
+        grams = [marked[i : i + n] for n in quality.NGRAMS for i in range(len(marked) - n + 1)]
+        if word == last:
+            out += [quality.REPEAT] * (1 + len(grams))
+            continue
+        last = word
+        out.append(bucket(sum((c + 1) * pow(mix, k, 1 << 64) for k, c in enumerate(marked)) & mask ^ 0x51))
+        for g in grams:
+            h = 0
+            for c in g:
+                h = (h * mix + c + len(g)) & mask
+            out.append(bucket(h))
+    return out
+
+
+def test_scores_are_the_softmax_of_averaged_vectors(monkeypatch):
+    import pyarrow as pa
+
+    rng = random.Random(1)
+    good, bad = ["river", "Haus", "été", "walking", "in"], ["!!", "xq#", "zz9", "@", "in"]
+    texts = [" ".join(rng.choice(good if i % 2 else bad) for _ in range(rng.randrange(1, 40))) for i in range(60)]
+    labels = np.array([i % 2 for i in range(60)])
+    vectors, layer, bias = quality.fit_vectors(texts, labels)
+    asked = [*texts[:20], "", "  ", "in in in", "river  !!\nriver", "new words 日本", "a"]
+    want = []
+    for t in asked:
+        ids = plain_features(t)
+        mean = vectors[ids].astype(np.float64).mean(0) if ids else np.zeros(quality.DIM)
+        odds = np.exp(layer @ mean + bias)
+        want.append(odds[1] / odds.sum())
+    model = quality.fit(texts, labels)
+    assert np.allclose(model.scores(pa.array(asked)), want, atol=1e-6)
+    monkeypatch.setattr(quality, "PIECE", 10)
+    monkeypatch.setattr(quality, "LONG_WORD", 3)
+    monkeypatch.setattr(quality.cut_at_space, "__defaults__", (10,))
+    monkeypatch.setattr(quality.long_word, "__defaults__", (4,))
+    assert np.allclose(model.scores(pa.array(asked)), want, atol=1e-6)
+
+
+def test_very_long_texts_are_scored_in_bounded_memory():
+    import subprocess
+    import sys
+
+    code = "import numpy as np, pyarrow as pa, resource; from flowengine.llm import quality, simhash, substring\n"
+    code += "m = quality.SubwordModel(np.random.default_rng(1).random(quality.BUCKETS), 0.0)\n"
+    code += "x = pa.array([' '.join(f'w{i % 5000} river' for i in range(4_500_000)), 'y' * 20_000_000])\n"
+    code += "print(len(x[0].as_py()), m.scores(x), [len(s) for s in simhash.shingle_sets(x, 5)], resource.getrusage(resource.RUSAGE_SELF).ru_maxrss)"
+    done = subprocess.run([sys.executable, "-c", code], capture_output=True, text=True, timeout=600, check=True)
+    assert int(done.stdout.split()[0]) > 50_000_000
+    assert int(done.stdout.split()[-1]) < 1_200_000  # kB
+
+
 def test_held_out_labels_do_not_matter(spark):
     docs, labels = common.documents(spark, SF), spark.read.parquet(f"{SF}/labels.parquet")
     turned = labels.withColumn("quality", F.when(quality.held_out(), 1 - F.col("quality")).otherwise(F.col("quality")))
