@@ -309,20 +309,18 @@ def near_duplicates(docs: DataFrame, shingle: int = SHINGLE, budget: int = BUDGE
 
 # -- similarity of shingle sets ---------------------------------------------------------------------------------------
 
-#: Words of a wide fingerprint (64 bits each); the first CHECKED of them travel with a row and are compared before a pair becomes a candidate.
-WIDE, CHECKED = 8, 4
+#: Words of a wide fingerprint (64 bits each). They travel with a row and are compared before a pair becomes a candidate.
+WIDE = 8
+#: Standard deviations that the differing bits may exceed what is expected: of sets under FEW shingles, which stray further, and of others.
+FEW, STRAY = 128, (6, 5)
 #: A table's key has four bytes of the wide fingerprint. Its first bits must agree, so many that about CELL sets share them; behind them TABLE_BUDGET bits may differ.
 KEY_BYTES, TABLE_BUDGET, CELL = 4, 5, 1_024
 #: Tables at least, and the share of pairs of just the similarity sought that may be in no table's candidates.
 LEAST_TABLES, MISSED = 16, 1e-3
 #: Distinct sets in one task on average, and at most; larger blocks are dealt to several tasks.
-TASK_SETS, PART = 32_768, 131_072
-#: Candidate pairs that a task lists for each of its sets; beyond it, it names the most promising ones only and is walked again later.
-PAIRS = 8
-#: Candidate pairs of one task and turn, at most on average.
-TURN_PAIRS = 4_000_000
+TASK_SETS, PART = 32_768, 65_536
 #: Pairs that one copy of a set serves.
-SERVED = 512
+SERVED = 64
 _ODD = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -331,11 +329,10 @@ def bit_apart(similarity: float) -> float:
     return math.acos(2 * similarity / (1 + similarity)) / math.pi
 
 
-def wide_budget(similarity: float) -> int:
-    """Bits in which the checked words of sets with this Jaccard similarity may differ: the expected number, and six standard
-    deviations more, because sets of a few shingles stray further than large ones. What is let in too much is refused later."""
-    p, n = bit_apart(similarity), 64 * CHECKED
-    return round(n * p + 6 * math.sqrt(n * p * (1 - p)))
+def wide_budgets(similarity: float) -> np.ndarray:
+    """Bits in which wide fingerprints of sets with this Jaccard similarity may differ, small and other sets. What is let in too much is refused later."""
+    p, n = bit_apart(similarity), 64 * WIDE
+    return np.array([round(n * p + k * math.sqrt(n * p * (1 - p))) for k in STRAY])
 
 
 def table_shape(n_sets: int, similarity: float) -> tuple[int, int]:
@@ -385,46 +382,30 @@ def set_digest(hashes: np.ndarray) -> bytes:
     return xxhash.xxh3_128_digest(hashes.tobytes())
 
 
-def _candidates(rows: pd.DataFrame, exact: int, budget: int, similarity: float, every: bool, turn: int = 0, turns: int = 1) -> pd.DataFrame:
-    """Candidate pairs (a larger, b smaller node) of one block, across its two sides if it has two, that are not known to be connected.
+def _walk(rows: pd.DataFrame, exact: int, similarity: float, visit: Callable) -> None:
+    """Walk one block, across its two sides if it has two; `visit` gets the rows of candidate pairs (larger node first) and their differing bits.
 
-    All of them with `every` (those of one turn), or if they are few; otherwise for each node the smallest of its candidates and the nearest of the
-    smaller ones, and a row with a = -1 that has the number of pairs as b."""
+    Rows of one component are no pair."""
     node, comp, sizes = (rows[c].to_numpy(np.int64) for c in ("node", "comp", "n"))
     key = (rows["key"].to_numpy(np.int64).astype(np.uint64) & np.uint64(0xFFFFFFFF)) << np.uint64(32)
-    words = np.stack([rows[f"w{k}"].to_numpy(np.int64) for k in range(CHECKED)], 1).view(np.uint64)  # bits of signed numbers are counted without sign
+    words = np.stack([rows[f"w{k}"].to_numpy(np.int64) for k in range(WIDE)], 1).view(np.uint64)  # bits of signed numbers are counted without sign
     upper = rows["upper"].to_numpy(bool)
     sides = [np.flatnonzero(x) for x in ((~upper, upper) if upper.any() and not upper.all() else (np.ones(len(rows), bool),))]
     # Equal keys by component, so that a component's share of them is one stretch.
     sides = [x[np.lexsort((node[x], comp[x], key[x]))] for x in sides]
-    far_off = np.iinfo(np.int64).max
-    least, near, near_node = np.full(len(rows), far_off), np.full(len(rows), 64 * CHECKED + 1), np.full(len(rows), far_off)
-    found: list[tuple[np.ndarray, np.ndarray]] = []
-    total = 0
+    budgets = wide_budgets(similarity)
 
     def check(x: np.ndarray, y: np.ndarray) -> np.ndarray:
-        nonlocal total
         x, y = left[x], right[y]
         same = comp[x] == comp[y]
-        go = np.flatnonzero(~same & (np.minimum(sizes[x], sizes[y]) >= similarity * np.maximum(sizes[x], sizes[y]) - 1e-6))
+        less = np.minimum(sizes[x], sizes[y])
+        go = np.flatnonzero(~same & (less >= similarity * np.maximum(sizes[x], sizes[y]) - 1e-6))
         far = np.bitwise_count(words[x[go]] ^ words[y[go]]).sum(1, dtype=np.int64)
-        go, far = go[far <= budget], far[far <= budget]
+        near = far <= budgets[(less[go] >= FEW).astype(np.int64)]
+        go, far = go[near], far[near]
         a, b = x[go], y[go]
-        a, b = np.where(node[a] > node[b], a, b), np.where(node[a] > node[b], b, a)
-        if every and turns > 1:
-            mine = (node[a] * 0x2545F491 + node[b]) % turns == turn
-            a, b = a[mine], b[mine]
-        total += len(a)
-        if every or total <= PAIRS * len(rows):
-            found.append((node[a], node[b]))
-        if not every:
-            np.minimum.at(least, a, node[b])
-            order = np.lexsort((node[b], far, a))
-            a, b, far = a[order], b[order], far[order]
-            head = np.r_[True, a[1:] != a[:-1]][: len(a)]
-            a, b, far = a[head], b[head], far[head]
-            closer = far < near[a]
-            near[a[closer]], near_node[a[closer]] = far[closer], node[b[closer]]
+        if len(a):
+            visit(np.where(node[a] > node[b], a, b), np.where(node[a] > node[b], b, a), far)
         return same  # nodes that are connected stand for each other in no other pair
 
     left, right = sides[0], sides[-1]
@@ -433,28 +414,94 @@ def _candidates(rows: pd.DataFrame, exact: int, budget: int, similarity: float,
         walk_pairs(one, one, True, 0, TABLE_BUDGET, None, 0, check, exact)
     else:
         walk_pairs(one, BinaryTrie(key[right], 0, 8 * KEY_BYTES, comp[right]), False, 0, TABLE_BUDGET, None, 0, check, exact)
-    if every or total <= PAIRS * len(rows):
-        a, b = (np.concatenate([f[k] for f in found] or [np.zeros(0, np.int64)]) for k in range(2))
-    else:
-        has = np.flatnonzero(near <= 64 * CHECKED)
-        a, b = np.r_[node[has], node[has], -1], np.r_[least[has], near_node[has], total]
-    return pd.DataFrame({"a": a, "b": b})
+
+
+def _promising(rows: pd.DataFrame, exact: int, similarity: float) -> pd.DataFrame:
+    """a, b, a_comp, b_comp, far: each node of a block with its nearest candidate and with its smallest one."""
+    node, comp = (rows[c].to_numpy(np.int64) for c in ("node", "comp"))
+    none = np.full(len(rows), -1)
+    near, near_row, least_far, least_row = np.full(len(rows), 64 * WIDE + 1), none, none.copy(), none.copy()
+
+    def visit(a: np.ndarray, b: np.ndarray, far: np.ndarray) -> None:
+        for order, nearest in ((np.lexsort((node[b], far, a)), True), (np.lexsort((node[b], a)), False)):
+            u, v, w = a[order], b[order], far[order]
+            head = np.r_[True, u[1:] != u[:-1]]
+            u, v, w = u[head], v[head], w[head]
+            if nearest:
+                better = w < near[u]
+                near[u[better]], near_row[u[better]] = w[better], v[better]
+            else:
+                better = (least_row[u] < 0) | (node[v] < node[least_row[u]])
+                least_far[u[better]], least_row[u[better]] = w[better], v[better]
+
+    _walk(rows, exact, similarity, visit)
+    has = np.flatnonzero(near_row >= 0)
+    a, b, far = np.r_[has, has], np.r_[near_row[has], least_row[has]], np.r_[near[has], least_far[has]]
+    return pd.DataFrame({"a": node[a], "b": node[b], "a_comp": comp[a], "b_comp": comp[b], "far": far})
+
+
+def _involved(rows: pd.DataFrame, exact: int, similarity: float) -> pd.DataFrame:
+    """The rows of a block that are in a candidate pair."""
+    hit = np.zeros(len(rows), bool)
+
+    def visit(a: np.ndarray, b: np.ndarray, far: np.ndarray) -> None:
+        hit[a] = hit[b] = True
+
+    _walk(rows, exact, similarity, visit)
+    return rows[hit]
+
+
+def _joined(rows: pd.DataFrame, exact: int, similarity: float, tables: int) -> pd.DataFrame:
+    """a, b: links between components, from all candidate pairs of a block whose sets (`hashes`) are similar enough.
+
+    A pair that an earlier table finds as well is left to it, and one whose components are linked by now needs no look."""
+    least = Fraction(str(similarity))
+    sets = [np.frombuffer(x, np.uint64) for x in rows["hashes"]]
+    comps, place = np.unique(rows["comp"].to_numpy(np.int64), return_inverse=True)
+    parent = list(range(len(comps)))
+    piece = int(rows["piece"].iloc[0])
+    wide = np.ascontiguousarray(np.stack([rows[f"w{k}"].to_numpy(np.int64) for k in range(WIDE)], 1)).view(np.uint8)
+    earlier = np.ascontiguousarray(wide[:, table_bytes(tables)[:piece]]).view(">u4")[:, :, 0].astype(np.uint32)
+
+    def top(i: int) -> int:
+        while parent[i] != i:
+            parent[i] = i = parent[parent[i]]
+        return i
+
+    def visit(a: np.ndarray, b: np.ndarray, far: np.ndarray) -> None:
+        if piece:
+            apart = earlier[a] ^ earlier[b]
+            new = ~((apart >> np.uint32(32 - exact) == 0 if exact else apart >= 0) & (np.bitwise_count(apart) <= TABLE_BUDGET)).any(1)
+            a, b, far = a[new], b[new], far[new]
+        order = np.argsort(far, kind="stable")
+        for x, y in zip(a[order].tolist(), b[order].tolist(), strict=True):
+            u, v = top(place[x]), top(place[y])
+            if u != v:
+                one, other = (sets[x], sets[y]) if len(sets[x]) >= len(sets[y]) else (sets[y], sets[x])
+                at = np.minimum(np.searchsorted(one, other), len(one) - 1)
+                shared = int((one[at] == other).sum())
+                if shared * least.denominator >= least.numerator * (len(one) + len(other) - shared):
+                    parent[max(u, v)] = min(u, v)
+
+    _walk(rows, exact, similarity, visit)
+    linked = [(i, top(i)) for i in range(len(comps)) if parent[i] != i]
+    return pd.DataFrame({"a": comps[[i for i, _ in linked]], "b": comps[[j for _, j in linked]]}, dtype=np.int64)
 
 
 def _tables(distinct: DataFrame, exact: int, tables: int) -> DataFrame:
     """node, n, w0.., piece, key, block of each distinct set in every table; written once."""
     which = table_bytes(tables)
-    names = ["node", "n", *[f"w{k}" for k in range(CHECKED)], "keys"]
+    names = ["node", "n", *[f"w{k}" for k in range(WIDE)], "keys"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             wide = np.frombuffer(b"".join(batch.column(2).to_pylist()), np.uint8).reshape(-1, 8 * WIDE)
             keys = np.ascontiguousarray(wide[:, which]).view(">u4").astype(np.uint32).view(np.int32)
-            words = np.ascontiguousarray(wide[:, : 8 * CHECKED]).view(np.int64)
+            words = wide.view(np.int64)
             lists = pa.FixedSizeListArray.from_arrays(pa.array(keys.ravel()), tables).cast(pa.list_(pa.int32()))
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), *[pa.array(np.ascontiguousarray(words[:, k])) for k in range(CHECKED)], lists], names=names)
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), *[pa.array(np.ascontiguousarray(words[:, k])) for k in range(WIDE)], lists], names=names)
 
-    schema = f"node long, n long, {', '.join(f'w{k} long' for k in range(CHECKED))}, keys array<int>"
+    schema = f"node long, n long, {', '.join(f'w{k} long' for k in range(WIDE))}, keys array<int>"
     keyed = distinct.select("node", "n", "wide").mapInArrow(run, schema)
     bits = min(exact, max(0, math.ceil(math.log2(max(1, distinct.count() / TASK_SETS)))))
     keyed = keyed.select(*names[:-1], F.posexplode("keys").alias("piece", "key"))
@@ -491,7 +538,7 @@ def _dealt(nodes: DataFrame) -> DataFrame:
 
 
 def _verified(pairs: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
-    """The pairs (a, b) whose shingle sets have this Jaccard similarity or more, by whole numbers.
+    """a_comp, b_comp of the pairs (a, b) whose shingle sets have this Jaccard similarity or more, by whole numbers.
 
     A pair travels with the set of its a to a copy of the set of its b, which serves SERVED pairs; the sets stream by."""
     least = Fraction(str(similarity))
@@ -500,7 +547,7 @@ def _verified(pairs: DataFrame, sets: DataFrame, similarity: float) -> DataFrame
         held, own = None, np.zeros(0, np.uint64)
         for batch in batches:
             keep = []
-            for a, b, part, hashes in zip(*[batch.column(k).to_pylist() for k in range(3)], batch.column(3), strict=True):
+            for a, b, part, hashes in zip(*[batch.column(k).to_pylist() for k in range(3)], batch.column(5), strict=True):
                 other = np.frombuffer(hashes.as_buffer(), np.uint64) if hashes.is_valid else np.zeros(0, np.uint64)
                 if a is None:
                     held, own = (b, part), other.copy()
@@ -509,14 +556,16 @@ def _verified(pairs: DataFrame, sets: DataFrame, similarity: float) -> DataFrame
                 at = np.minimum(np.searchsorted(own, other), max(0, len(own) - 1))
                 shared = int((own[at] == other).sum()) if len(own) else 0
                 keep.append(a is not None and shared * least.denominator >= least.numerator * (len(own) + len(other) - shared))
-            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1)], names=["a", "b"]).filter(pa.array(keep, pa.bool_()))
+            yield pa.RecordBatch.from_arrays([batch.column(3), batch.column(4)], names=["a", "b"]).filter(pa.array(keep, pa.bool_()))
 
     heads = materialise(pairs.groupBy("b").agg(F.ceil(F.count(F.lit(1)) / SERVED).cast("int").alias("parts")), "heads")
     hot = heads.where("parts > 1")
     with_parts = pairs.join(F.broadcast(hot) if hot.count() <= BROADCAST_IDS else hot, "b", "left").withColumn("parts", F.coalesce("parts", F.lit(1)))
-    with_parts = with_parts.select("a", "b", F.pmod(F.xxhash64("a"), F.col("parts")).cast("int").alias("part"))
-    ours = with_parts.join(sets.withColumnRenamed("node", "a"), "a").select("a", "b", "part", "hashes")
-    theirs = heads.join(sets.withColumnRenamed("node", "b"), "b").select(F.lit(None).cast("long").alias("a"), "b", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part"), "hashes")
+    with_parts = with_parts.select("a", "b", F.pmod(F.xxhash64("a"), F.col("parts")).cast("int").alias("part"), "a_comp", "b_comp")
+    ours = with_parts.join(sets.withColumnRenamed("node", "a"), "a").select("a", "b", "part", "a_comp", "b_comp", "hashes")
+    none = F.lit(None).cast("long")
+    theirs = heads.join(sets.withColumnRenamed("node", "b"), "b")
+    theirs = theirs.select(none.alias("a"), "b", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part"), none.alias("a_comp"), none.alias("b_comp"), "hashes")
     together = ours.unionByName(theirs).repartition("b", "part").sortWithinPartitions("b", "part", F.col("a").asc_nulls_first())
     return together.mapInArrow(run, "a long, b long")
 
@@ -526,14 +575,17 @@ def similar_documents(docs: DataFrame, shingle: int = 5, similarity: float = 0.8
 
     64 bits are too few to tell such sets from others within a small error budget, so fingerprints are wide, and tables of 32 of their bits
     are tries: a pair is a candidate if in some table the first bits agree and the walk ends within its budget, the sizes allow the similarity,
-    and the checked words differ in `wide_budget(similarity)` bits at most. The number of equal bits grows with the table, so that
+    and the wide fingerprints differ in `wide_budgets(similarity)` bits at most. The number of equal bits grows with the table, so that
     a set is compared with about as many others at every size, and the number of tables follows from `MISSED`. Candidates are linked only
     if their shingle sets, made again from the texts, are similar enough.
 
     Sets of one component need no more comparison, so crowds are connected first: by equal keys in some tables, each set with the
-    smallest such set. Then all tables are walked; where candidates are very many only the most promising are verified, and those blocks
-    are walked again, in as many turns as their pairs need, for all that is not connected by then."""
-    budget = wide_budget(similarity)
+    smallest such set; then by a walk of all tables, each set with its nearest and its smallest candidate. A second walk finds
+    the sets that are in a candidate pair not connected by then, and their tasks compare all such pairs, set by set, and return links of
+    components only: no table of pairs is made.
+
+    A task holds the sets of the `PART` rows it has at most, which is its bound of memory."""
+    spark = docs.sparkSession
     texts = only(docs, "doc_id", "text").select(F.col("doc_id").cast("long"), "text").where("doc_id is not null")
     texts = texts.withColumn("text_hash", F.xxhash64("text"))
 
@@ -553,47 +605,55 @@ def similar_documents(docs: DataFrame, shingle: int = 5, similarity: float = 0.8
     distinct = materialise(distinct.withColumn("node", F.monotonically_increasing_id()), "distinct-sets")
     exact, tables = table_shape(distinct.count(), similarity)
     tabled = materialise(_tables(distinct, exact, tables), "tables")
-    links, sets = None, None
+    rooted, sets = spark.createDataFrame([], "node long, root long"), None
 
-    def verified(pairs: DataFrame) -> DataFrame:
-        """node, root of all links so far, after the pairs have been looked at."""
-        nonlocal links, sets
-        wanted = pairs.select(F.col("a").alias("node")).union(pairs.select("b")).distinct()
-        wanted = wanted if sets is None else wanted.join(sets.select("node"), "node", "left_anti")
+    def with_sets(nodes: DataFrame) -> DataFrame:
+        """node, hashes of the given nodes and those before."""
+        nonlocal sets
+        wanted = nodes.distinct() if sets is None else nodes.distinct().join(sets.select("node"), "node", "left_anti")
         wanted = materialise(distinct.join(wanted, "node").select("node", "digest", "first"), "candidate-nodes")
         ids = wanted.select(F.col("first").alias("doc_id")).distinct()
         made = texts.join(F.broadcast(ids) if wanted.count() <= BROADCAST_IDS else ids, "doc_id", "left_semi").select("text").mapInArrow(sets_of, "digest binary, hashes binary")
         # Rows of one doc_id may hold several texts, and texts of equal sets may repeat.
         made = materialise(made.join(wanted, "digest").groupBy("node").agg(F.first("hashes").alias("hashes")), "candidate-sets")
         sets = made if sets is None else sets.unionByName(made)
-        right = materialise(_verified(pairs, sets, similarity), "similar-pairs")
-        links = right if links is None else links.union(right)
-        return materialise(components(links), "similar-components")
+        return sets
 
-    def walked(rooted: DataFrame, blocks: DataFrame | None, every: bool, turn: int = 0, turns: int = 1) -> DataFrame:
-        """piece, block, a, b of the candidates of all blocks, or of the given ones."""
-        nodes = tabled if blocks is None else tabled.join(F.broadcast(blocks) if blocks.count() <= BROADCAST_IDS else blocks, ["piece", "block"], "left_semi")
-        nodes = nodes.join(rooted, "node", "left").withColumn("comp", F.coalesce("root", "node")).drop("root")
+    def grown(links: DataFrame) -> DataFrame:
+        """node, root of all links so far. What links is components, so that a crowd's many links to one more set are one."""
+        joined = components(materialise(links.distinct(), "similar-pairs"))
+        joined = materialise(joined.select(F.col("node").alias("comp"), F.col("root").alias("to")), "joined-components")
+        old = rooted.join(joined, rooted["root"] == joined["comp"], "left").select("node", F.coalesce("to", "root").alias("root"))
+        new = joined.join(rooted, rooted["node"] == joined["comp"], "left_anti").select(F.col("comp").alias("node"), F.col("to").alias("root"))
+        return materialise(old.union(new), "similar-components")
+
+    def verified(pairs: DataFrame) -> DataFrame:
+        return grown(_verified(pairs, with_sets(pairs.select(F.col("a").alias("node")).union(pairs.select("b"))), similarity))
 
-        def one(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
-            pairs = _candidates(rows, exact, budget, similarity, every, turn, turns)
-            return pairs.assign(piece=np.int32(key[0]), block=np.int32(key[1]))[["piece", "block", "a", "b"]]
+    def dealt() -> DataFrame:
+        nodes = tabled.join(rooted, "node", "left").withColumn("comp", F.coalesce("root", "node")).drop("root")
+        return _dealt(nodes)
 
-        return materialise(_dealt(nodes).groupBy("piece", "block", "low", "high").applyInPandas(one, "piece int, block int, a long, b long"), "candidates")
+    task = ["piece", "block", "low", "high"]
+    promising = lambda rows: _promising(rows, exact, similarity)
+    involved = lambda rows: _involved(rows, exact, similarity)
+    joined = lambda rows: _joined(rows, exact, similarity, tables)
 
     # Crowds: each set with the smallest one that has an equal key.
     keyed = tabled.where(F.col("piece") < LEAST_TABLES).select("piece", "key", "node")
     least = materialise(keyed.groupBy("piece", "key").agg(F.min("node").alias("b"), F.count(F.lit(1)).alias("n")).where("n > 1").drop("n"), "equal-keys")
     equal = keyed.join(least, ["piece", "key"]).where("b < node").groupBy(F.col("node").alias("a")).agg(F.min("b").alias("b"))
-    rooted = verified(materialise(equal, "equal-candidates"))
-    pairs = walked(rooted, None, False)
-    rooted = verified(materialise(pairs.where("a >= 0").select("a", "b").distinct(), "candidate-pairs"))
-    full = materialise(pairs.where("a < 0").groupBy("piece", "block").agg(F.max("b").alias("pairs")), "full-blocks")
-    most = full.agg(F.max("pairs")).first()[0] or 0
-    turns = -(-most // TURN_PAIRS)
-    for turn in range(turns):
-        pairs = walked(rooted, full, True, turn, turns)
-        rooted = verified(materialise(pairs.select("a", "b").distinct(), "candidate-pairs"))
+    rooted = verified(materialise(equal.select("a", "b", F.col("a").alias("a_comp"), F.col("b").alias("b_comp")), "equal-candidates"))
+    # Each set with the nearest and the smallest of its candidates in all tables.
+    pairs = dealt().groupBy(*task).applyInPandas(promising, "a long, b long, a_comp long, b_comp long, far long")
+    chosen = pairs.groupBy("a").agg(F.min_by(F.struct("b", "a_comp", "b_comp"), F.struct("far", "b")).alias("x"), F.min_by(F.struct("b", "a_comp", "b_comp"), "b").alias("y"))
+    chosen = chosen.select("a", F.explode(F.array_distinct(F.array("x", "y"))).alias("z")).select("a", "z.*")
+    rooted = verified(materialise(chosen, "candidate-pairs"))
+    # All pairs that are not connected by now: the sets of such pairs go to the tasks that find them.
+    left = dealt()
+    left = materialise(left.groupBy(*task).applyInPandas(involved, left.schema), "involved")
+    last = left.join(with_sets(left.select("node")), "node").groupBy(*task).applyInPandas(joined, "a long, b long")
+    rooted = grown(last)
     nodes = distinct.join(rooted, "node", "left").withColumn("comp", F.coalesce("root", "node"))
     heads = nodes.groupBy("comp").agg(F.min("first").alias("component_id"))
     names = materialise(nodes.join(heads, "comp").select("digest", "component_id"), "similar-names")
