@@ -53,33 +53,27 @@ def assemble_flows_session(packets: DataFrame, idle_ms: int, keys: tuple[str, ..
 def assemble_flows_greedy(packets: DataFrame, idle_ms: int, active_ms: int, keys: tuple[str, ...] = FIVE_TUPLE) -> DataFrame:
     """Active timeout that restarts with the first packet after a cut, as a meter does: a fold over each key's packets in order.
 
-    The order matters, so built-in aggregates cannot say it; keys are folded in Arrow batches, packet by packet."""
+    The order matters, so built-in aggregates cannot say it. Sorted packets stream through a task in Arrow batches, and only the open
+    flow is carried from one batch to the next, so that a busy key needs no more memory than others."""
     schema = ", ".join(f"{k} long" for k in keys) + ", start_ms long, dur_ms long, packets long, bytes long, flags_all long"
-
-    def fold(rows: pd.DataFrame) -> pd.DataFrame:
-        rows = rows.sort_values(["ts_ms", "packet_id"])
-        flow, begin, last, number = [], None, None, -1
-        for t in rows["ts_ms"]:
-            if begin is None or t - last > idle_ms or t - begin >= active_ms:
-                begin, number = t, number + 1
-            last = t
-            flow.append(number)
-        groups = rows.assign(_flow=flow).groupby("_flow")
-        out = groups.agg(start_ms=("ts_ms", "min"), end=("ts_ms", "max"), packets=("ts_ms", "size"), bytes=("size", "sum"))
-        out["flags_all"] = groups["flags"].agg(_or)
-        out["dur_ms"] = out["end"] - out["start_ms"]
-        for k in keys:
-            out[k] = rows[k].iloc[0]
-        return out[[*keys, "start_ms", "dur_ms", "packets", "bytes", "flags_all"]]
-
-    return packets.groupBy(*keys).applyInPandas(fold, schema)
-
-
-def _or(values: Iterator[int]) -> int:
-    out = 0
-    for v in values:
-        out |= int(v)
-    return out
+    names = [*keys, "start_ms", "dur_ms", "packets", "bytes", "flags_all"]
+
+    def fold(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        held, begin, last, packets_, size_, flags_ = None, 0, 0, 0, 0, 0
+        for rows in batches:
+            done = []
+            for *key, t, size, flags in zip(*[rows[c].tolist() for c in (*keys, "ts_ms", "size", "flags")], strict=True):
+                if key != held or t - last > idle_ms or t - begin >= active_ms:
+                    if held is not None:
+                        done.append((*held, begin, last - begin, packets_, size_, flags_))
+                    held, begin, packets_, size_, flags_ = key, t, 0, 0, 0
+                last, packets_, size_, flags_ = t, packets_ + 1, size_ + size, flags_ | flags
+            yield pd.DataFrame(done, columns=names)
+        if held is not None:
+            yield pd.DataFrame([(*held, begin, last - begin, packets_, size_, flags_)], columns=names)
+
+    ordered = packets.select(*[F.col(k).cast("long").alias(k) for k in keys], "ts_ms", "packet_id", "size", F.col("flags").cast("long").alias("flags"))
+    return ordered.repartition(*keys).sortWithinPartitions(*keys, "ts_ms", "packet_id").mapInPandas(fold, schema)
 
 
 def pair_flows(flows: DataFrame, max_gap_ms: int) -> DataFrame:

@@ -2,11 +2,17 @@
 
 from __future__ import annotations
 
+from functools import reduce
+from operator import or_
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from flowengine.functions.addresses import cidr_bounds
-from flowengine.operators.ipset import LANES, explode_bits
+from flowengine.operators.ipset import LANES, _lane_mask, explode_bits, ipset_from_ranges
+
+#: Ranges that are broadcast to bitmap sets, at most (some 20 bytes each).
+MOST_RANGES = 100_000
 
 
 def ranges_from_cidrs(spark, cidrs: tuple[str, ...]) -> DataFrame:
@@ -70,15 +76,34 @@ def ranges_union(*ranges: DataFrame) -> DataFrame:
 
 
 def ranges_intersect(a: DataFrame, b: DataFrame) -> DataFrame:
-    """Overlaps of two sets of disjoint ranges, joined by /8 blocks that both touch."""
+    """Overlaps of two sets of disjoint ranges: a sweep over the sorted borders of both in each /8 block, linear in their number."""
+    both = a.select("lo", "hi").unionByName(b.select("lo", "hi"))
+    cut = both.select("lo", "hi", F.explode(F.sequence(F.shiftright("lo", 24), F.shiftright("hi", 24))).alias("b8"))
+    first, last = F.col("b8") * (1 << 24), F.col("b8") * (1 << 24) + ((1 << 24) - 1)
+    step = lambda at, by: F.struct(at.alias("at"), F.lit(by).alias("by"))
+    borders = cut.select("b8", F.explode(F.array(step(F.greatest("lo", first), 1), step(F.least("hi", last) + 1, -1))).alias("x")).select("b8", "x.*")
+    order = Window.partitionBy("b8").orderBy("at")
+    swept = borders.select(F.col("at").alias("lo"), (F.lead("at").over(order) - 1).alias("hi"), F.sum("by").over(order.rowsBetween(Window.unboundedPreceding, 0)).alias("open"))
+    return merge_ranges(swept.where("open = 2 AND lo <= hi").select("lo", "hi"))
 
-    def dealt(r: DataFrame, x: str, y: str) -> DataFrame:
-        return r.select(F.col("lo").alias(x), F.col("hi").alias(y), F.explode(F.sequence(F.shiftright("lo", 24), F.shiftright("hi", 24))).alias("b8"))
 
-    both = dealt(a, "a", "b").join(dealt(b, "c", "d"), "b8")
-    first, last = F.col("b8") * (1 << 24), F.col("b8") * (1 << 24) + ((1 << 24) - 1)
-    cut = both.select(F.greatest("a", "c", first).alias("lo"), F.least("b", "d", last).alias("hi")).where("lo <= hi")
-    return merge_ranges(cut)
+def ipset_in_ranges(s: DataFrame, ranges: DataFrame, negate: bool = False, most: int = MOST_RANGES) -> DataFrame:
+    """The members of one bitmap set that lie in disjoint ranges (or outside): the set stays in bitmaps and space is never listed.
+
+    Up to `most` ranges are broadcast; beyond it both sides are swept as ranges."""
+    if ranges.limit(most + 1).count() > most:
+        ours = ipset_to_ranges(s)
+        return ipset_from_ranges(ranges_difference(ours, ranges) if negate else ranges_intersect(ours, ranges), name="selection")
+    dealt = ranges.select("lo", "hi", F.explode(F.sequence(F.shiftright("lo", 24), F.shiftright("hi", 24))).alias("b8"))
+    base = F.col("block24").cast("long") * 256
+    rows = s.select("block24", *LANES).join(F.broadcast(dealt), (F.shiftright("block24", 16) == F.col("b8")) & (F.col("lo") <= base + 255) & (F.col("hi") >= base), "left" if negate else "inner")
+    low, high = F.greatest(F.col("lo"), base) - base, F.least(F.col("hi"), base + 255) - base
+    zero = F.lit(0).cast("long")
+    masks = [F.bit_or(F.when(F.col("lo").isNull(), zero).otherwise(_lane_mask(low, high, i))).alias(f"m{i}") for i in range(4)]
+    masked = rows.groupBy("block24").agg(*[F.first(w).alias(w) for w in LANES], *masks)
+    kept = [F.col(w).bitwiseAND(F.bitwise_not(F.col(f"m{i}")) if negate else F.col(f"m{i}")).alias(w) for i, w in enumerate(LANES)]
+    out = masked.select(F.lit("selection").alias("set_name"), "block24", *kept)
+    return out.where(reduce(or_, [F.col(w) != 0 for w in LANES]))
 
 
 def ranges_complement(r: DataFrame, low: int = 0, high: int = (1 << 32) - 1) -> DataFrame:

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 from functools import reduce
-from operator import or_
+from operator import and_, or_
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -21,6 +21,11 @@ class Layout:
     cluster: tuple[str, ...] = ("sensor", "start_ms")
     codec: str = "zstd"
     rows_per_file: int = 20_000_000
+    rows_per_task: int = 5_000_000
+
+
+#: One file for each category, hour and sensor: for feeds whose sensors fill files of their own within an hour.
+SENSOR_FILES = Layout(("flow_type", "flow_date", "flow_hour", "sensor"), ("start_ms",))
 
 
 def with_partitions(flows: DataFrame) -> DataFrame:
@@ -29,14 +34,25 @@ def with_partitions(flows: DataFrame) -> DataFrame:
     return flows.withColumn("flow_date", F.date_format(start, "yyyy-MM-dd")).withColumn("flow_hour", F.hour(start))
 
 
-def write_store(packed: DataFrame, path: str, layout: Layout = Layout(), mode: str = "append") -> None:
-    """One shuffle to the partitions, a file each; busy partitions are cut by rows_per_file. Rows are written once."""
-    ready = packed if set(layout.keys) <= set(packed.columns) else with_partitions(packed)
+def deal(packed: DataFrame, layout: Layout) -> DataFrame:
+    """Rows shuffled to their partitions and sorted there; a partition of more than `rows_per_task` rows is dealt to several tasks."""
+    keys, part, parts = [F.col(k) for k in layout.keys], "_deal_part", "_deal_parts"
+    # Counted first; busy partitions are few, all rows divided by rows_per_task at most.
+    busy = packed.groupBy(*[k.alias(f"_deal_{i}") for i, k in enumerate(keys)]).agg(F.ceil(F.count(F.lit(1)) / layout.rows_per_task).cast("int").alias(parts)).where(F.col(parts) > 1)
+    same = [k.eqNullSafe(F.col(f"_deal_{i}")) for i, k in enumerate(keys)]
+    salted = packed.join(F.broadcast(busy), reduce(and_, same), "left")
+    salted = salted.select(*packed.columns, F.coalesce(F.pmod(F.xxhash64(*packed.columns), F.col(parts)), F.lit(0)).alias(part))
     # A stated number keeps adaptive execution from putting many small partitions, that is many files, into one task.
     width = int(packed.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    ready = ready.repartition(width, *[F.col(k) for k in layout.keys]).sortWithinPartitions(*layout.keys, *[c for c in layout.cluster if c not in layout.keys])
+    order = [*layout.keys, *[c for c in layout.cluster if c not in layout.keys]]
+    return salted.repartition(width, *keys, F.col(part)).sortWithinPartitions(*order).drop(part)
+
+
+def write_store(packed: DataFrame, path: str, layout: Layout = Layout(), mode: str = "append") -> None:
+    """One shuffle to the partitions, a file each, several for busy ones. Rows are written once."""
+    ready = packed if set(layout.keys) <= set(packed.columns) else with_partitions(packed)
     options = {"compression": layout.codec, "maxRecordsPerFile": str(layout.rows_per_file)}
-    ready.write.mode(mode).options(**options).partitionBy(*layout.keys).parquet(path)
+    deal(ready, layout).write.mode(mode).options(**options).partitionBy(*layout.keys).parquet(path)
 
 
 def open_store(

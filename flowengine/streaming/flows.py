@@ -13,7 +13,7 @@ from pyspark.sql.streaming.state import GroupState
 from flowengine.operators.ipset import contains
 from flowengine.operators.model import FIVE_TUPLE
 from flowengine.operators.packing import PackingPolicy, classify
-from flowengine.operators.store import Layout, build_hour_index, with_partitions
+from flowengine.operators.store import Layout, build_hour_index, deal, with_partitions
 
 
 def assemble_flows_stream(packets: DataFrame, idle_ms: int, watermark: str, keys: tuple[str, ...] = FIVE_TUPLE) -> DataFrame:
@@ -68,7 +68,7 @@ def pack_stream(flows: DataFrame, policy: PackingPolicy, path: str, checkpoint:
 
     def save(batch: DataFrame, number: int) -> None:
         packed = with_partitions(classify(batch, policy)).withColumn("batch", F.lit(number))
-        packed = packed.repartition(*[F.col(k) for k in layout.keys]).sortWithinPartitions(*layout.keys, *layout.cluster)
+        packed = deal(packed, layout)
         writer = packed.write.mode("overwrite").option("partitionOverwriteMode", "dynamic").option("compression", layout.codec)
         writer.partitionBy("batch", *layout.keys).parquet(path)
         if index_path:

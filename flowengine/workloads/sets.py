@@ -204,9 +204,11 @@ def _range_blocks(r: DataFrame) -> DataFrame:
 
 
 # Unrouted space is never listed: ranges only.
-add("q_w12_intersect", lambda s, d: _range_blocks(ipranges.ranges_intersect(_rand_ranges(s, d), _unrouted(s))), blocks_sql(f"SELECT ip FROM ({fx.duck_set('rand')}) WHERE {_RAND_IN}"))
+add("q_w12_intersect", lambda s, d: blocks(ipranges.ipset_in_ranges(named(s, d, "rand"), _unrouted(s))), blocks_sql(f"SELECT ip FROM ({fx.duck_set('rand')}) WHERE {_RAND_IN}"))
+add("q_w12_difference", lambda s, d: blocks(ipranges.ipset_in_ranges(named(s, d, "rand"), _unrouted(s), negate=True)), blocks_sql(f"SELECT ip FROM ({fx.duck_set('rand')}) WHERE NOT ({_RAND_IN})"))
+add("q_w12_intersect_ranges", lambda s, d: _range_blocks(ipranges.ranges_intersect(_rand_ranges(s, d), _unrouted(s))), blocks_sql(f"SELECT ip FROM ({fx.duck_set('rand')}) WHERE {_RAND_IN}"))
 add("q_w12_union", lambda s, d: ipranges.ranges_count(ipranges.ranges_union(_rand_ranges(s, d), _unrouted(s))), f"SELECT {_WHOLE} + count(*) AS n_members FROM ({fx.duck_set('rand')}) WHERE NOT ({_RAND_IN})")
-add("q_w12_difference", lambda s, d: _range_blocks(ipranges.ranges_difference(_rand_ranges(s, d), _unrouted(s))), blocks_sql(f"SELECT ip FROM ({fx.duck_set('rand')}) WHERE NOT ({_RAND_IN})"))
+add("q_w12_difference_ranges", lambda s, d: _range_blocks(ipranges.ranges_difference(_rand_ranges(s, d), _unrouted(s))), blocks_sql(f"SELECT ip FROM ({fx.duck_set('rand')}) WHERE NOT ({_RAND_IN})"))
 
 # -- baseline: plain lists of addresses ------------------------------------------------------------------------------
 

@@ -1,6 +1,7 @@
 """Capture, packing, retrieval, store, codec and streams on small made-up flows."""
 
 import itertools
+import random
 
 import pytest
 from pyspark.sql import functions as F
@@ -211,3 +212,38 @@ def test_entry_registers_queries():
 
     assert set(e.oracle_sql()) <= set(e.queries())
     assert len([n for n in e.queries() if n.startswith("q_")]) > 150
+
+
+def test_busy_partitions_are_dealt_to_several_tasks(spark):
+    rows = flows(spark, [{"start_ms": 1000 * i, "src_ip": i} for i in range(900)] + [{"start_ms": 7_200_000 + i} for i in range(100)]).withColumn("flow_type", F.lit("in"))
+    ready = store.deal(store.with_partitions(rows), store.Layout(rows_per_task=50))
+    held = [r.n for r in ready.groupBy(F.spark_partition_id()).agg(F.count(F.lit(1)).alias("n")).collect()]
+    assert sum(held) == 1000 and len(held) > 2 and max(held) < 700
+    assert ready.columns == store.with_partitions(rows).columns
+
+
+def test_files_by_sensor(spark, tmp_path):
+    rows = flows(spark, [{"sensor": i % 3, "start_ms": i} for i in range(60)]).withColumn("flow_type", F.lit("in"))
+    store.write_store(rows, str(tmp_path / "s"), store.SENSOR_FILES)
+    assert len(list((tmp_path / "s").glob("flow_type=in/flow_date=*/flow_hour=0/sensor=*/*.parquet"))) == 3
+    assert store.open_store(spark, str(tmp_path / "s"), sensors=[1]).count() == 20
+
+
+def test_greedy_fold_carries_over_batches(spark):
+    """Many keys and one busy key, in small batches, against a plain fold."""
+    rng = random.Random(3)
+    rows = [(17, 1, 2, 3, 4 if rng.random() < 0.7 else rng.randrange(5, 9), rng.randrange(4000), rng.randrange(40, 90), rng.choice([1, 2, 16]), i) for i in range(500)]
+    packets = spark.createDataFrame(rows, "proto long, src_ip long, dst_ip long, src_port long, dst_port long, ts_ms long, size long, flags long, packet_id long")
+    want, held = [], None
+    for *key, t, size, flags, _ in sorted(rows, key=lambda r: (*r[:6], r[8])):
+        if held is None or held[0] != key or t - held[2] > 50 or t - held[1] >= 120:
+            held = [key, t, t, 0, 0, 0]
+            want.append(held)
+        held[2:] = [t, held[3] + 1, held[4] + size, held[5] | flags]
+    before = spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "7")
+    try:
+        got = capture.assemble_flows_greedy(packets, 50, 120).collect()
+    finally:
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", before)
+    assert sorted(tuple(r) for r in got) == sorted((*k, a, b - a, n, s, f) for k, a, b, n, s, f in want)

@@ -130,3 +130,16 @@ def test_union_of_many_sets_has_one_exchange(spark):
     family = ipset.ipset_from(spark.range(1000).selectExpr("id AS ip", "concat('s', id % 7) AS n"), "ip", F.col("n"))
     plan = ipset.ipset_union(spark.createDataFrame(family.collect(), family.schema))._jdf.queryExecution().executedPlan().toString()
     assert plan.count("Exchange hashpartitioning") == 1
+
+
+@pytest.mark.parametrize("most", [100, 1])
+def test_members_in_ranges(spark, most):
+    """Bitmaps against ranges, masked (few ranges) and swept (many), with several ranges in one /24 and ranges over /8 borders."""
+    rng = random.Random(6)
+    members = {rng.randrange(1 << 32) for _ in range(200)} | set(range(1000, 1300)) | {TOP, 0, (1 << 24) - 1, 1 << 24}
+    spans = [(0, 3), (1001, 1003), (1010, 1100), (1279, 1281), ((1 << 24) - 1, (1 << 26)), (1 << 31, TOP)]
+    ranges = spark.createDataFrame(spans, "lo long, hi long")
+    inside = {m for m in members if any(a <= m <= b for a, b in spans)}
+    s = make(spark, members)
+    assert listed(ipranges.ipset_in_ranges(s, ranges, most=most)) == sorted(inside)
+    assert listed(ipranges.ipset_in_ranges(s, ranges, negate=True, most=most)) == sorted(members - inside)
