@@ -247,3 +247,19 @@ def test_greedy_fold_carries_over_batches(spark):
     finally:
         spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", before)
     assert sorted(tuple(r) for r in got) == sorted((*k, a, b - a, n, s, f) for k, a, b, n, s, f in want)
+
+
+def test_approximate_queries_stay_within_bounds(spark):
+    from flowengine import workloads
+    from flowengine.workloads.base import evt
+
+    d = "/root/testdata/sf0.01"
+    exact = {r.sensor: r for r in evt(spark, d).groupBy("sensor").agg(F.count_distinct("src_ip").alias("s"), F.count_distinct("dst_ip").alias("t")).collect()}
+    about = workloads.queries()["q_hll_hosts"](spark, d).collect()
+    assert len(about) == len(exact)
+    for r in about:
+        assert abs(r.about_sources - exact[r.sensor].s) <= 0.1 * exact[r.sensor].s + 2  # sketches of 2^12 cells: 1.6 % is a standard deviation
+        assert abs(r.about_targets - exact[r.sensor].t) <= 0.2 * exact[r.sensor].t + 2
+    n = evt(spark, d).count()
+    sampled = workloads.queries()["q_base_bernoulli"](spark, d).first().flows
+    assert abs(sampled - n / 10) <= 6 * (n * 0.09) ** 0.5
