@@ -8,6 +8,7 @@ import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from flowengine.operators import timeline
 from flowengine.operators.model import FIVE_TUPLE
 
 
@@ -22,23 +23,47 @@ def _aggregates(order: str) -> list:
     ]
 
 
-def mark_flows(packets: DataFrame, idle_ms: int, keys: tuple[str, ...] = FIVE_TUPLE, active_ms: int | None = None) -> DataFrame:
+def mark_flows(packets: DataFrame, idle_ms: int, keys: tuple[str, ...] = FIVE_TUPLE, active_ms: int | None = None, bucket_ms: int = timeline.HOUR_MS) -> DataFrame:
     """Number each key's flows: a gap of more than `idle_ms` opens a new one; `active_ms` cuts a flow into stretches of that
-    length from its first packet. Adds flow_no, segment, position (in the key), first_packet (of flow and segment)."""
-    order = Window.partitionBy(*keys).orderBy("ts_ms", "packet_id")
-    gap = F.col("ts_ms") - F.lag("ts_ms").over(order) > idle_ms
-    marked = packets.withColumn("flow_no", F.sum(F.coalesce(gap, F.lit(False)).cast("int")).over(order))
-    inside = Window.partitionBy(*keys, "flow_no")
-    segment = F.lit(0).cast("long") if active_ms is None else F.floor((F.col("ts_ms") - F.min("ts_ms").over(inside)) / active_ms).cast("long")
-    marked = marked.withColumn("segment", segment)
-    nth = F.row_number().over(Window.partitionBy(*keys, "flow_no", "segment").orderBy("ts_ms", "packet_id"))
-    return marked.withColumn("nth", nth)
-
-
-def assemble_flows(packets: DataFrame, idle_ms: int, keys: tuple[str, ...] = FIVE_TUPLE, active_ms: int | None = None) -> DataFrame:
-    """Unidirectional flows of the packets (ts_ms, size, flags, packet_id, keys): one shuffle by key, then sorted runs."""
-    marked = mark_flows(packets, idle_ms, keys, active_ms).withColumn("_order", F.struct("ts_ms", "packet_id"))
-    rest = F.coalesce(F.bit_or(F.when(F.col("nth") > 1, F.col("flags"))), F.lit(0).cast("long")).alias("flags_rest")
+    length from its first packet. Adds flow_no, segment, and is_first (of flow and segment).
+
+    A key's packets are cut at borders of `bucket_ms`; each stretch takes the last packet, the number of flows and the begin of the open
+    flow from a summary of one row a bucket, so no task holds all packets of a busy key."""
+    inside, across = timeline.inside(), timeline.across()
+    earlier = across.rowsBetween(Window.unboundedPreceding, -1)
+    rows = timeline.dealt(packets, keys, "ts_ms", "packet_id", bucket_ms).withColumn("_last", F.lag("ts_ms").over(inside))
+    gap = F.coalesce(F.col("ts_ms") - F.col("_last") > idle_ms, F.lit(False))
+    buckets = rows.groupBy(*timeline.PART).agg(
+        F.min("ts_ms").alias("_head"), F.max("ts_ms").alias("_tail"), F.count_if(gap).alias("_gaps"), F.max(F.when(gap, F.col("ts_ms"))).alias("_opened")
+    )
+    before = F.lag("_tail").over(across)
+    buckets = buckets.withColumn("_before", before).withColumn("_cut", F.coalesce(F.col("_head") - F.col("_before") > idle_ms, F.lit(False)))
+    buckets = buckets.withColumn("_open", F.coalesce("_opened", F.when(F.col("_cut") | F.col("_before").isNull(), F.col("_head"))))
+    carried = buckets.select(
+        *timeline.PART,
+        "_before",
+        F.coalesce(F.sum(F.col("_gaps") + F.col("_cut").cast("long")).over(earlier), F.lit(0).cast("long")).alias("_flows"),
+        F.last("_open", ignorenulls=True).over(earlier).alias("_begin"),
+    )
+    rows = rows.join(carried, timeline.PART, "left").withColumn("_last", F.coalesce("_last", "_before")).withColumn("_gap", gap)
+    begins = F.when(F.col("_gap") | F.col("_last").isNull(), F.col("ts_ms"))
+    rows = rows.withColumns({
+        "flow_no": F.col("_flows") + F.sum(F.col("_gap").cast("long")).over(inside),
+        "_begin": F.coalesce(F.last(begins, ignorenulls=True).over(inside), F.col("_begin")),
+    })
+    stretch = lambda ts: F.floor((F.col(ts) - F.col("_begin")) / active_ms).cast("long")
+    first = F.col("_gap") | F.col("_last").isNull()
+    if active_ms is not None:
+        first = first | (stretch("_last") != stretch("ts_ms"))
+    segment = F.lit(0).cast("long") if active_ms is None else stretch("ts_ms")
+    return rows.withColumns({"segment": segment, "is_first": first}).drop("_at", "_last", "_before", "_flows", "_begin", "_gap", *timeline.PART)
+
+
+def assemble_flows(packets: DataFrame, idle_ms: int, keys: tuple[str, ...] = FIVE_TUPLE, active_ms: int | None = None, bucket_ms: int = timeline.HOUR_MS) -> DataFrame:
+    """Unidirectional flows of the packets (ts_ms, size, flags, packet_id, keys): numbered stretches of time, then one
+    aggregate that combines before its shuffle."""
+    marked = mark_flows(packets, idle_ms, keys, active_ms, bucket_ms).withColumn("_order", F.struct("ts_ms", "packet_id"))
+    rest = F.coalesce(F.bit_or(F.when(~F.col("is_first"), F.col("flags"))), F.lit(0).cast("long")).alias("flags_rest")
     return marked.groupBy(*keys, "flow_no", "segment").agg(*_aggregates("_order"), rest)
 
 

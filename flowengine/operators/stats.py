@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 
 from flowengine.functions.addresses import ip_text
 from flowengine.functions.scalars import hour_of
+from flowengine.operators import timeline
 
 MEASURES = {"flows": "count(1)", "packets": "sum(packets)", "bytes": "sum(bytes)"}
 
@@ -69,10 +70,10 @@ def unexpected_sensors(flows: DataFrame, label: Column, allowed: DataFrame) -> D
     return seen.join(allowed, ["label", "sensor"], "left_anti")
 
 
-def previous_flow(flows: DataFrame, host: str = "src_ip") -> DataFrame:
-    """As-of: each flow with the latest earlier flow of the same host (flow_id, previous_id, idle_ms)."""
-    order = Window.partitionBy(host).orderBy("start_ms", "flow_id")
-    return flows.select("flow_id", F.lag("flow_id").over(order).alias("previous_id"), (F.col("start_ms") - F.lag("start_ms").over(order)).alias("idle_ms"))
+def previous_flow(flows: DataFrame, host: str = "src_ip", bucket_ms: int = timeline.HOUR_MS) -> DataFrame:
+    """As-of: each flow with the latest earlier flow of the same host (flow_id, previous_id, idle_ms). A host's flows are cut by time."""
+    marked = timeline.with_previous(flows.select("flow_id", "start_ms", host), (host,), "start_ms", "flow_id", bucket_ms)
+    return marked.select("flow_id", F.col("_prev.flow_id").alias("previous_id"), (F.col("start_ms") - F.col("_prev.start_ms")).alias("idle_ms"))
 
 
 def overlapping(left: DataFrame, right: DataFrame, keys: list[str], bucket_ms: int) -> DataFrame:

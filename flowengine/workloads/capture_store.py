@@ -34,6 +34,22 @@ def _flows_sql(keys: str, idle: int, active: int | None = None, source: str = "p
         FROM nth GROUP BY {keys}, flow_no, segment)"""
 
 
+def restarting_sql(idle: int, active: int) -> str:
+    """Flows whose active timeout restarts at the packet behind a cut: a walk from packet to packet of a five-tuple."""
+    keys = "proto, src_ip, dst_ip, src_port, dst_port"
+    same = " AND ".join(f"p.{k} = w.{k}" for k in keys.split(", "))
+    walked = ", ".join(f"p.{k}" for k in keys.split(", "))
+    return f"""{PACKETS.replace("WITH", "WITH RECURSIVE", 1)},
+    nth AS (SELECT *, row_number() OVER (PARTITION BY {keys} ORDER BY ts_ms, packet_id) AS n FROM packet_evt),
+    walk AS (
+        SELECT {keys}, n, ts_ms, ts_ms AS begin_ms, size, flags FROM nth WHERE n = 1
+        UNION ALL
+        SELECT {walked}, p.n, p.ts_ms, CASE WHEN p.ts_ms - w.ts_ms > {idle} OR p.ts_ms - w.begin_ms >= {active} THEN p.ts_ms ELSE w.begin_ms END, p.size, p.flags
+        FROM walk w JOIN nth p ON {same} AND p.n = w.n + 1)
+    SELECT {keys}, begin_ms AS start_ms, max(ts_ms) - begin_ms AS dur_ms, count(*) AS packets, cast(sum(size) AS bigint) AS bytes, bit_or(flags) AS flags_all
+    FROM walk GROUP BY {keys}, begin_ms"""
+
+
 _COLUMNS = "start_ms, dur_ms, packets, bytes, flags_all"
 add("q_assemble_idle", lambda s, d: capture.assemble_flows(packets(s, d), IDLE, USER).drop("flow_no", "segment"), _flows_sql("user_id, event_type", IDLE) + " SELECT * FROM flows")
 add(
@@ -46,7 +62,7 @@ add(
     lambda s, d: capture.assemble_flows(packets(s, d), 10 * ACTIVE, ("event_type", "user_id"), ACTIVE).select(*USER, *_COLUMNS.split(", ")),
     _flows_sql("user_id, event_type", 10 * ACTIVE, ACTIVE) + f" SELECT user_id, event_type, {_COLUMNS} FROM flows",
 )
-add("q_assemble_active_greedy", lambda s, d: capture.assemble_flows_greedy(packets(s, d), 10 * ACTIVE, ACTIVE))
+add("q_assemble_active_greedy", lambda s, d: capture.assemble_flows_greedy(packets(s, d), 10 * ACTIVE, ACTIVE), restarting_sql(10 * ACTIVE, ACTIVE))
 add(
     "q_flow_flags",
     lambda s, d: capture.assemble_flows(packets(s, d), IDLE).groupBy("flags_first", "flags_rest", "flags_all").agg(F.count(F.lit(1)).alias("flows")),

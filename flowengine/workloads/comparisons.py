@@ -15,7 +15,7 @@ from flowengine.sources import fixtures as fx
 from flowengine.streaming import flows as st
 from flowengine.workloads.analysis import PROBE_SQL, SRC, TEXT, probe
 from flowengine.workloads.base import BULK, EVT, PACKED, PACKETS, Book, bulk, evt, packets
-from flowengine.workloads.capture_store import IDLE, USER, _flows_sql
+from flowengine.workloads.capture_store import IDLE, USER, _flows_sql, restarting_sql
 
 BOOK = Book()
 add = BOOK.add
@@ -101,7 +101,7 @@ add(
     lambda s, d: _drain(st.assemble_flows_stream(_stream(s, d), IDLE, "2 hours", USER)).where("user_id >= 0"),
     _flows_sql("user_id, event_type", IDLE) + " SELECT user_id, event_type, start_ms, dur_ms, packets, bytes, flags_all FROM flows",
 )
-add("q_stream_assemble_active", lambda s, d: _drain(st.assemble_flows_stateful(_stream(s, d), IDLE, 24 * 3_600_000, "2 hours")).where(F.col("start_ms") < _FLUSH_MS))
+add("q_stream_assemble_active", lambda s, d: _drain(st.assemble_flows_stateful(_stream(s, d), IDLE, 24 * 3_600_000, "2 hours")).where(F.col("start_ms") < _FLUSH_MS), restarting_sql(IDLE, 24 * 3_600_000))
 add(
     "q_stream_tumbling",
     lambda s, d: _drain(st.window_counts(_stream(s, d), "1 hour", None, "2 hours")).where(F.col("bin_ms") < _FLUSH_MS - 86_400_000),

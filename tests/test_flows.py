@@ -1,6 +1,8 @@
 """Capture, packing, retrieval, store, codec and streams on small made-up flows."""
 
+import functools
 import itertools
+import operator
 import random
 
 import pytest
@@ -263,3 +265,43 @@ def test_approximate_queries_stay_within_bounds(spark):
     n = evt(spark, d).count()
     sampled = workloads.queries()["q_base_bernoulli"](spark, d).first().flows
     assert abs(sampled - n / 10) <= 6 * (n * 0.09) ** 0.5
+
+
+@pytest.mark.parametrize("bucket", [7, 100, 10**9])
+def test_assembly_does_not_depend_on_where_time_is_cut(spark, bucket):
+    """One busy key, a few quiet ones and a null one, with ties, against a plain pass over sorted packets."""
+    rng = random.Random(bucket)
+    rows = [(6, rng.choice([1, 1, 1, 1, 2, 3, None]), 2, 3, 4, rng.randrange(6000), rng.randrange(40, 90), rng.choice([1, 2, 16]), i) for i in range(400)]
+    p = spark.createDataFrame(rows, "proto long, src_ip long, dst_ip long, src_port long, dst_port long, ts_ms long, size long, flags long, packet_id long")
+    want, held = {}, (object(), 0, 0, 0)
+    for r in sorted(rows, key=lambda r: (r[1] is None, r[1] or 0, r[5], r[8])):
+        key, last, begin, no = held
+        if key != r[1]:
+            begin, no = r[5], 0
+        elif r[5] - last > 40:
+            begin, no = r[5], no + 1
+        held = (r[1], r[5], begin, no)
+        want.setdefault((r[1], no, (r[5] - begin) // 60), []).append(r)
+    got = {(r.src_ip, r.flow_no, r.segment): (r.start_ms, r.dur_ms, r.packets, r.bytes, r.flags_first, r.flags_rest) for r in capture.assemble_flows(p, 40, active_ms=60, bucket_ms=bucket).collect()}
+    either = lambda flags: functools.reduce(operator.or_, flags, 0)
+    assert got == {k: (v[0][5], v[-1][5] - v[0][5], len(v), sum(r[6] for r in v), v[0][7], either(r[7] for r in v[1:])) for k, v in want.items()}
+
+
+@pytest.mark.parametrize("bucket", [7, 10**9])
+def test_previous_flow_does_not_depend_on_where_time_is_cut(spark, bucket):
+    rng = random.Random(5)
+    rows = [(i, rng.randrange(300), rng.choice([1, 1, 1, 2, None])) for i in range(200)]
+    got = {r.flow_id: (r.previous_id, r.idle_ms) for r in stats.previous_flow(spark.createDataFrame(rows, "flow_id long, start_ms long, src_ip long"), bucket_ms=bucket).collect()}
+    want, held = {}, {}
+    for i, t, host in sorted(rows, key=lambda r: (r[1], r[0])):
+        want[i] = (held[host][0], t - held[host][1]) if host in held else (None, None)
+        held[host] = (i, t)
+    assert got == want
+
+
+def test_assembly_shuffles_packets_once_before_the_flows(spark):
+    """No window over a whole five-tuple: packets move by key and bucket, only summaries and flows by key."""
+    p = packets(spark, [(0, 2), (100, 16)])
+    plan = capture.mark_flows(p, 100)._jdf.queryExecution().optimizedPlan().toString()
+    windows = [line for line in plan.splitlines() if "Window [" in line and "ts_ms" in line]
+    assert windows and all("_bucket" in line.split("], [")[1] for line in windows)
