@@ -37,10 +37,16 @@ def ip_number(text: Column | str) -> Column:
 
 def cidr_bounds(cidr: str) -> tuple[int, int]:
     """First and last address of an IPv4 block, as driver-side constants that Catalyst can push down."""
-    net = ipaddress.ip_network(cidr, strict=False)
+    net = ipaddress.IPv4Network(cidr, strict=False)
     return int(net.network_address), int(net.broadcast_address)
 
 
+def cidr6_bounds(cidr: str) -> tuple[bytes, bytes]:
+    """First and last address of an IPv6 block as 16 bytes, whose order is that of the addresses."""
+    net = ipaddress.IPv6Network(cidr, strict=False)
+    return net.network_address.packed, net.broadcast_address.packed
+
+
 def block_size(length: Column | str) -> Column:
     return F.shiftleft(F.lit(1).cast("long"), (32 - _c(length)).cast("int"))
 
@@ -54,9 +60,21 @@ def block_last(ip: Column | str, length: int) -> Column:
 
 
 def in_cidr(ip: Column | str, cidr: str) -> Column:
-    """`between` on constants, not a bit mask, so that it reaches the Parquet filters."""
-    lo, hi = cidr_bounds(cidr)
-    return _c(ip).between(lo, hi)
+    """`between` on constants, not a bit mask, so that it reaches the Parquet filters. IPv6 blocks are for BINARY columns."""
+    if ":" in cidr:
+        lo, hi = (F.lit(bytearray(x)) for x in cidr6_bounds(cidr))
+        return _c(ip).between(lo, hi)
+    return _c(ip).between(*cidr_bounds(cidr))
+
+
+def head_bits(ip: Column | str, length: int) -> Column:
+    """The first `length` bits of a BINARY address as bytes, the last byte filled up with zeros."""
+    whole, rest = divmod(length, 8)
+    head = F.substring(_c(ip), 1, whole)
+    if not rest:
+        return head
+    byte = F.conv(F.hex(F.substring(_c(ip), whole + 1, 1)), 16, 10).cast("long").bitwiseAND(256 - (1 << (8 - rest)))
+    return F.concat(head, F.unhex(F.lpad(F.hex(byte), 2, "0")))
 
 
 def octet(ip: Column | str, number: int) -> Column:

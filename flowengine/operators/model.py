@@ -17,16 +17,19 @@ FLOW = T.StructType([
     T.StructField("packets", T.LongType()), T.StructField("bytes", T.LongType()),
     T.StructField("src_ip", T.LongType()), T.StructField("dst_ip", T.LongType()), T.StructField("next_hop", T.LongType()),
 ])
+#: The same with IPv6 addresses: BINARY(16), whose byte order is that of the addresses.
+FLOW6 = T.StructType([T.StructField(f.name, T.BinaryType()) if f.name in ("src_ip", "dst_ip", "next_hop") else f for f in FLOW.fields])
 FIVE_TUPLE = ("proto", "src_ip", "dst_ip", "src_port", "dst_port")
 SELDOM_USED = ("in_if", "out_if", "next_hop")
 
 
-def conform(df: DataFrame, drop: tuple[str, ...] = ()) -> DataFrame:
+def conform(df: DataFrame, drop: tuple[str, ...] = (), schema: T.StructType = FLOW) -> DataFrame:
     """The flow schema's columns in order, missing ones as zero, others (such as ids) behind; `drop` trims fields."""
     have = set(df.columns)
-    ours = [f for f in FLOW.fields if f.name not in drop]
-    known = {f.name for f in FLOW.fields}
-    columns = [(F.col(f.name) if f.name in have else F.lit(0)).cast(f.dataType).alias(f.name) for f in ours]
+    ours = [f for f in schema.fields if f.name not in drop]
+    known = {f.name for f in schema.fields}
+    zero = lambda f: F.lit(bytearray(16)) if isinstance(f.dataType, T.BinaryType) else F.lit(0)
+    columns = [(F.col(f.name) if f.name in have else zero(f)).cast(f.dataType).alias(f.name) for f in ours]
     return df.select(*columns, *[c for c in df.columns if c not in known])
 
 

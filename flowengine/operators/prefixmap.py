@@ -11,6 +11,8 @@ from functools import reduce
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from flowengine.functions.addresses import head_bits
+
 #: Leaves are broadcast up to so many bucket rows (about 40 bytes each); beyond it the join shuffles by bucket.
 BROADCAST_LEAVES = 2_000_000
 
@@ -68,12 +70,13 @@ def label_join(df: DataFrame, column: str, leaves: DataFrame, name: str = "value
 
 
 def label_by_length(df: DataFrame, column: str, prefixes: DataFrame, name: str = "value", nbits: int = 32) -> DataFrame:
-    """The same by one join for each length that occurs, longest first."""
+    """The same by one join for each length that occurs, longest first. Keys of more than 63 bits are BINARY, in `base` too."""
     lengths = sorted((r["len"] for r in prefixes.select("len").distinct().collect()), reverse=True)
+    head = head_bits if nbits > 63 else lambda c, x: F.shiftright(c, nbits - x)
     out, found = df, []
     for x in lengths:
-        last = prefixes.where(F.col("len") == x).groupBy(F.expr(f"shiftright(base, {nbits - x})").alias(f"_k{x}")).agg(F.max_by("value", "seq").alias(f"_v{x}"))
-        out = out.join(last, F.shiftright(F.col(column), nbits - x) == F.col(f"_k{x}"), "left")
+        last = prefixes.where(F.col("len") == x).groupBy(head("base", x).alias(f"_k{x}")).agg(F.max_by("value", "seq").alias(f"_v{x}"))
+        out = out.join(last, head(column, x) == F.col(f"_k{x}"), "left")
         found.append(f"_v{x}")
     drop = [f"_k{x}" for x in lengths] + found
     return out.withColumn(name, F.coalesce(*found) if found else F.lit(None)).drop(*drop)

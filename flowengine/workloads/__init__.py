@@ -6,7 +6,7 @@ from collections.abc import Callable
 from importlib import import_module
 
 #: Modules that define QUERIES (name -> callable) and ORACLES (name -> SQL).
-MODULES: tuple[str, ...] = ("capture_store", "analysis", "sets", "prefixes", "comparisons")
+MODULES: tuple[str, ...] = ("capture_store", "analysis", "sets", "prefixes", "comparisons", "wide")
 
 
 def _gather(attribute: str) -> dict:

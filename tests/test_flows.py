@@ -305,3 +305,13 @@ def test_assembly_shuffles_packets_once_before_the_flows(spark):
     plan = capture.mark_flows(p, 100)._jdf.queryExecution().optimizedPlan().toString()
     windows = [line for line in plan.splitlines() if "Window [" in line and "ts_ms" in line]
     assert windows and all("_bucket" in line.split("], [")[1] for line in windows)
+
+
+def test_wide_blocks_reach_the_scan(spark, tmp_path):
+    path = str(tmp_path / "wide")
+    model.conform(spark.createDataFrame([(bytearray(bytes.fromhex("20010db8" + "00" * 11 + "07")), 1)], "src_ip binary, flow_id long"), schema=model.FLOW6).write.parquet(path)
+    found = spark.read.parquet(path).where(criteria.ip_in("src", "2001:db8::/64"))
+    plan = found.select("flow_id")._jdf.queryExecution().executedPlan().toString()
+    assert "GreaterThanOrEqual(src_ip" in plan and "LessThanOrEqual(src_ip" in plan
+    assert found.count() == 1 and spark.read.parquet(path).where(criteria.ip_in("any", "2001:db9::/32", "::1/128")).count() == 0
+    assert found.first().next_hop == bytearray(16)

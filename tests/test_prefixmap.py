@@ -118,3 +118,15 @@ def test_node_table_round_trip(spark):
     nodes = trie.build_trie([(0, 3, 1), (1 << 31, 1, 2)])
     assert (trie.from_node_table(trie.to_node_table(spark, nodes)) == nodes).all()
     assert trie.trie_cost(nodes)["size_bytes"] == 8 * len(nodes)
+
+
+def test_wide_prefixes_of_odd_lengths(spark):
+    """128-bit lookup at lengths that end inside a byte, against whole-number arithmetic."""
+    rng = random.Random(11)
+    table = [(rng.getrandbits(128) >> (128 - n) << (128 - n), n, k) for k, n in enumerate([1, 3, 8, 9, 47, 64, 65, 127, 128] * 3)]
+    asked = [base | rng.getrandbits(128 - n) if n < 128 else base for base, n, _ in table] + [rng.getrandbits(128) for _ in range(20)]
+    prefixes = spark.createDataFrame([(bytearray(b.to_bytes(16, "big")), n, k, k) for b, n, k in table], "base binary, len int, seq long, value long")
+    rows = spark.createDataFrame([(i, bytearray(a.to_bytes(16, "big"))) for i, a in enumerate(asked)] + [(-1, None)], "id long, ip binary")
+    got = {r.id: r.value for r in prefixmap.label_by_length(rows, "ip", prefixes, nbits=128).collect()}
+    fits = lambda a: [(n, k) for b, n, k in table if a >> (128 - n) == b >> (128 - n)]
+    assert got == {-1: None} | {i: max(fits(a))[1] if fits(a) else None for i, a in enumerate(asked)}
