@@ -187,8 +187,8 @@ def _parsed(window: int):
             offsets = np.r_[0, np.cumsum(np.bincount(owner, minlength=batch.num_rows))].astype(np.int32)
             whole = [hashlib.sha256(b" ".join(x.split())).digest() for x in raw_bytes(batch.column(1))]
             yield pa.RecordBatch.from_arrays(
-                [batch.column(0), pa.array(np.diff(words.bounds), pa.int64()), pa.array(whole, pa.binary()), pa.ListArray.from_arrays(pa.array(offsets), pa.array(keys.view(np.int64)))],
-                names=["doc_id", "n_words", "whole", "keys"],
+                [batch.column(0), batch.column(2), pa.array(np.diff(words.bounds), pa.int64()), pa.array(whole, pa.binary()), pa.ListArray.from_arrays(pa.array(offsets), pa.array(keys.view(np.int64)))],
+                names=["doc_id", "text_hash", "n_words", "whole", "keys"],
             )
 
     return run
@@ -213,7 +213,7 @@ def _windows(window: int):
             yield pa.RecordBatch.from_arrays(
                 [
                     pa.array(words.hashes(at, at + window).view(np.int64)),
-                    pa.array((words.hashes(at, at + window, 1) >> np.uint64(33)).astype(np.int32)),
+                    pa.array((words.hashes(at, at + window, 1) >> np.uint64(32)).astype(np.uint32).view(np.int32)),
                     batch.column(0).take(take),
                     batch.column(2).take(take),
                     pa.array((at - words.bounds[owner]).astype(np.int32)),
@@ -243,35 +243,40 @@ def _removed(window: int):
     return run
 
 
+def _texts(docs: DataFrame) -> DataFrame:
+    return only(docs, "doc_id", "text").select(F.col("doc_id").cast("long"), "text", F.xxhash64("text").alias("text_hash"))
+
+
 def _texts_of(docs: DataFrame, wanted: DataFrame) -> DataFrame:
-    """Texts joined to the rows of `wanted` by doc_id; texts of other documents are not shuffled while ids fit a broadcast."""
-    texts = only(docs, "doc_id", "text").select(F.col("doc_id").cast("long"), "text")
+    """Texts joined to the rows of `wanted` by doc_id and a hash of the text, so that different texts of one doc_id do not meet;
+    texts of other documents are not shuffled while ids fit a broadcast."""
+    texts = _texts(docs)
     ids = wanted.select("doc_id").distinct()
     if wanted.count() <= BROADCAST_IDS:
         texts = texts.join(F.broadcast(ids), "doc_id", "left_semi")
-    return texts.join(wanted.hint("shuffle_merge"), "doc_id")
+    return texts.join(wanted.hint("shuffle_merge"), ["doc_id", "text_hash"])
 
 
 def repeated_passages(docs: DataFrame, window: int = WINDOW) -> DataFrame:
     """doc_id, n_words, n_removed, kept_sha256 of every row."""
-    texts = only(docs, "doc_id", "text").select(F.col("doc_id").cast("long"), "text")
-    parsed = materialise(texts.mapInArrow(_parsed(window), "doc_id long, n_words long, whole binary, keys array<long>"), "parsed")
+    texts = _texts(docs)
+    parsed = materialise(texts.mapInArrow(_parsed(window), "doc_id long, text_hash long, n_words long, whole binary, keys array<long>"), "parsed")
     long_ = parsed.where((F.col("n_words") >= window) & F.col("doc_id").isNotNull())
     # Written tables as join sides leave both inputs of a join shuffled, and so open to splitting where a key is hot.
     first = materialise(long_.groupBy("whole").agg(F.min("doc_id").alias("doc_id")), "first-documents")
     heads = long_.join(first, ["whole", "doc_id"], "left_semi").dropDuplicates(["whole", "doc_id"])
-    heads = materialise(heads.select("doc_id", "whole", "keys").withColumn("row", F.monotonically_increasing_id()), "heads")
+    heads = materialise(heads.select("doc_id", "text_hash", "whole", "keys").withColumn("row", F.monotonically_increasing_id()), "heads")
     keys = heads.select("doc_id", "row", F.explode("keys").alias("key"))
     shared = keys.groupBy("key").agg(F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi")).where("lo < hi").select("key")
     shared = materialise(shared, "shared-keys")
     wanted = keys.join(shared, "key").groupBy("row").agg(F.collect_list("key").alias("keys"))
-    wanted = materialise(wanted.join(heads.drop("keys"), "row").select("doc_id", "row", "keys", "whole"), "wanted")
+    wanted = materialise(wanted.join(heads.drop("keys"), "row").select("doc_id", "text_hash", "row", "keys", "whole"), "wanted")
     windows = _texts_of(docs, wanted).select("doc_id", "text", "row", "keys", "whole")
     windows = materialise(windows.mapInArrow(_windows(window), "h long, h2 int, doc_id long, row long, at int"), "windows")
     lowest = windows.groupBy("h", "h2").agg(F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi")).where("lo < hi").select("h", "h2", "lo")
     lowest = materialise(lowest, "lowest-documents")
     repeats = windows.join(lowest, ["h", "h2"]).where("doc_id > lo").groupBy("row").agg(F.collect_list("at").alias("starts"))
-    repeats = materialise(repeats.join(wanted.drop("keys"), "row").select("doc_id", "starts", "whole"), "repeats")
+    repeats = materialise(repeats.join(wanted.drop("keys"), "row").select("doc_id", "text_hash", "starts", "whole"), "repeats")
     cut = _texts_of(docs, repeats).select("doc_id", "text", "starts", "whole")
     cut = cut.mapInArrow(_removed(window), "doc_id long, whole binary, n_removed long, kept binary").dropDuplicates(["doc_id", "whole"])
     every = parsed.select("doc_id", "n_words", "whole").join(first.withColumnRenamed("doc_id", "first"), "whole", "left")

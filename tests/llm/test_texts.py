@@ -258,6 +258,19 @@ def test_repeated_passages(spark, seed, vocabulary):
     assert got == sorted(slow_removal(texts, ids))
 
 
+def test_repeated_passages_of_one_id(spark):
+    """Many different texts of one doc_id: each text is read by its own row alone, and they do not remove one another."""
+    rng = random.Random(9)
+    passage = [WORDS[rng.randrange(300)] for _ in range(70)]
+    texts = [" ".join(passage)] + [" ".join([f"n{i}", *passage[:60], f"m{i}"]) for i in range(12)]
+    ids = [1] + [7] * 12
+    docs = frame(spark, texts, ids)
+    got = sorted(tuple(r) for r in substring.repeated_passages(docs).select("doc_id", "n_words", "n_removed", "kept_sha256").collect())
+    assert got == sorted(slow_removal(texts, ids))
+    hashed = docs.select(F.col("doc_id").cast("long"), F.xxhash64("text").alias("text_hash"))
+    assert substring._texts_of(docs, hashed).count() == 13
+
+
 def test_repeated_passages_edges(spark):
     assert substring.repeated_passages(frame(spark, [])).count() == 0
     long_ = " ".join(WORDS[:60])
