@@ -13,8 +13,11 @@ in the worst case the symbol is a single word.
    text), and only the first of equal texts goes on.
 2. The keys of the representing symbols are counted over the corpus; keys in two documents or more reveal the
    windows that may repeat.
-3. Only those windows are compared, as 96-bit hashes of their 50 words, with the smallest doc_id of each.
-4. Words that a repeated window covers are removed.
+3. Only those windows are compared, as 96-bit hashes of their 50 words; of equal ones the smallest doc_id is the source.
+4. Words that a repeated window covers are removed. Neighbouring windows with one source are a passage.
+5. The words of every passage are held against those of its source, as SHA-256 of two stretches that cover it (lengths
+   are powers of two, so a source is asked for n log n stretches at most, however many documents repeat it). If any
+   differ, hashes took different words for equal, and all is done again with another seed.
 
 Hashes and keys move between tasks, never texts of documents without a repeat, and no pairs of documents are made.
 
@@ -62,7 +65,7 @@ def _powers(base: int, n: int) -> np.ndarray:
 class Words:
     """The words of several texts as two arrays of hashes, one document behind the other."""
 
-    def __init__(self, texts: pa.Array):
+    def __init__(self, texts: pa.Array, seed: int = 0):
         split = pc.ascii_split_whitespace(pc.fill_null(texts, ""))
         offsets = split.offsets.to_numpy()
         offsets = offsets - offsets[0]
@@ -70,7 +73,7 @@ class Words:
         coded = flat.dictionary_encode()
         codes = coded.indices.to_numpy(zero_copy_only=False)
         known = raw_bytes(coded.dictionary)
-        digests = np.frombuffer(b"".join([xxhash.xxh3_128_digest(w) for w in known]), ">u8").reshape(-1, 2).astype(np.uint64)
+        digests = np.frombuffer(b"".join([xxhash.xxh3_128_digest(w, seed) for w in known]), ">u8").reshape(-1, 2).astype(np.uint64)
         real = np.array([bool(w) for w in known], bool)
         keep = real[codes] if len(codes) else np.zeros(0, bool)
         self.first, self.second = (digests[codes[keep], k] for k in (0, 1))
@@ -173,10 +176,10 @@ def _anchors(words: Words, window: int) -> tuple[np.ndarray, np.ndarray, np.ndar
     return at, keys, np.cumsum(new) - 1
 
 
-def _parsed(window: int):
+def _parsed(window: int, seed: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches, "text", SLICE):
-            words = Words(batch.column(1))
+            words = Words(batch.column(1), seed)
             at, keys, number = _anchors(words, window)
             first = np.r_[True, np.diff(number) > 0] if len(at) else np.zeros(0, bool)
             owner = words.owner[at[first]]
@@ -194,10 +197,10 @@ def _parsed(window: int):
     return run
 
 
-def _windows(window: int):
+def _windows(window: int, seed: int, bits: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches, "text", SLICE):
-            words = Words(batch.column(1))
+            words = Words(batch.column(1), seed)
             at, keys, number = _anchors(words, window)
             owner = words.owner[at]
             known = np.zeros(len(at), bool)
@@ -212,8 +215,8 @@ def _windows(window: int):
             take = pa.array(owner)
             yield pa.RecordBatch.from_arrays(
                 [
-                    pa.array(words.hashes(at, at + window).view(np.int64)),
-                    pa.array((words.hashes(at, at + window, 1) >> np.uint64(32)).astype(np.uint32).view(np.int32)),
+                    pa.array((words.hashes(at, at + window) >> np.uint64(64 - min(bits, 64))).view(np.int64)),
+                    pa.array((words.hashes(at, at + window, 1) >> np.uint64(32) if bits > 64 else np.zeros(len(at))).astype(np.uint32).view(np.int32)),
                     batch.column(0).take(take),
                     batch.column(2).take(take),
                     pa.array((at - words.bounds[owner]).astype(np.int32)),
@@ -224,25 +227,69 @@ def _windows(window: int):
     return run
 
 
+def _digest(words: list[bytes]) -> bytes:
+    return hashlib.sha256(b" ".join(words)).digest()
+
+
+def _passages(at: np.ndarray, source: np.ndarray, shift: np.ndarray, window: int) -> Iterator[tuple[int, int, int, int]]:
+    """First word, source, first word in the source and length of two stretches for each run of neighbouring windows."""
+    order = np.lexsort((at, shift, source))
+    at, source, shift = at[order], source[order], shift[order]
+    new = np.r_[True, (np.diff(at) != 1) | (np.diff(shift) != 0) | (np.diff(source) != 0)]
+    begin = np.flatnonzero(new)
+    n_words = np.diff(np.r_[begin, len(at)]) + window - 1
+    for lo, row, away, n in zip(at[begin].tolist(), source[begin].tolist(), shift[begin].tolist(), n_words.tolist(), strict=True):
+        size = 1 << (n.bit_length() - 1)
+        for first in {lo, lo + n - size}:
+            yield first, row, first - away, size
+
+
+def _lists(column: pa.Array) -> Iterator[list[np.ndarray]]:
+    """The fields of each row's list of structs."""
+    fields, edges = [x.to_numpy(zero_copy_only=False) for x in column.values.flatten()], column.offsets.to_numpy()
+    for lo, hi in zip(edges[:-1], edges[1:], strict=True):
+        yield [x[lo:hi] for x in fields]
+
+
+_STRETCH = pa.struct([("source", pa.int64()), ("at", pa.int32()), ("n", pa.int32()), ("digest", pa.binary())])
+
+
 def _removed(window: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in slices(batches, "text", SLICE):
-            n_removed, kept, use = [], [], []
-            for text, starts, whole in zip(raw_bytes(batch.column(1)), batch.column(2).to_numpy(zero_copy_only=False), batch.column(3).to_pylist(), strict=True):
+            n_removed, kept, use, stretches, edges = [], [], [], [], [0]
+            for text, (starts, source, shift), whole in zip(raw_bytes(batch.column(1)), _lists(batch.column(2)), batch.column(3).to_pylist(), strict=True):
                 words = text.split()
-                use.append(hashlib.sha256(b" ".join(words)).digest() == whole)
-                steps = np.bincount(starts, minlength=len(words) + window + 1) if use[-1] else np.zeros(window + 1, np.int64)
-                steps = (steps > 0).astype(np.int64)
-                steps[window:] -= steps[:-window].copy() if use[-1] else 0
+                use.append(_digest(words) == whole)
+                steps = np.zeros(len(words) + window + 1, np.int64)
+                if use[-1]:
+                    steps[starts] = 1
+                    steps[window:] -= steps[:-window].copy()
+                    stretches += [(row, there, n, _digest(words[here : here + n])) for here, row, there, n in _passages(starts, source, shift, window)]
+                edges.append(len(stretches))
                 gone = np.cumsum(steps)[: len(words)] > 0
                 n_removed.append(int(gone.sum()))
-                kept.append(hashlib.sha256(b" ".join([w for w, x in zip(words, gone.tolist(), strict=False) if not x])).digest())
-            found = pa.RecordBatch.from_arrays([batch.column(0), batch.column(3), pa.array(n_removed, pa.int64()), pa.array(kept, pa.binary())], names=["doc_id", "whole", "n_removed", "kept"])
+                kept.append(_digest([w for w, x in zip(words, gone.tolist(), strict=True) if not x]))
+            columns = [pa.array(x, t) for x, t in zip(zip(*stretches, strict=True) if stretches else [[]] * 4, [f.type for f in _STRETCH], strict=True)]
+            lists = pa.ListArray.from_arrays(pa.array(edges, pa.int32()), pa.StructArray.from_arrays(columns, fields=list(_STRETCH)))
+            found = pa.RecordBatch.from_arrays(
+                [batch.column(0), batch.column(3), pa.array(n_removed, pa.int64()), pa.array(kept, pa.binary()), lists], names=["doc_id", "whole", "n_removed", "kept", "stretches"]
+            )
             yield found.filter(pa.array(use, pa.bool_()))
 
     return run
 
 
+def _verified(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Sources whose stretches have the digests that they are asked for."""
+    for batch in slices(batches, "text", SLICE):
+        same = []
+        for text, (at, n, digest), whole in zip(raw_bytes(batch.column(1)), _lists(batch.column(3)), batch.column(4).to_pylist(), strict=True):
+            words = text.split()
+            same.append(_digest(words) == whole and all(_digest(words[lo : lo + size]) == d for lo, size, d in zip(at.tolist(), n.tolist(), digest, strict=True)))
+        yield pa.RecordBatch.from_arrays([batch.column(2)], names=["row"]).filter(pa.array(same, pa.bool_()))
+
+
 def _texts(docs: DataFrame) -> DataFrame:
     return only(docs, "doc_id", "text").select(F.col("doc_id").cast("long"), "text", F.xxhash64("text").alias("text_hash"))
 
@@ -257,10 +304,22 @@ def _texts_of(docs: DataFrame, wanted: DataFrame) -> DataFrame:
     return texts.join(wanted.hint("shuffle_merge"), ["doc_id", "text_hash"])
 
 
-def repeated_passages(docs: DataFrame, window: int = WINDOW) -> DataFrame:
-    """doc_id, n_words, n_removed, kept_sha256 of every row."""
+def _differ(docs: DataFrame, cut: DataFrame, heads: DataFrame) -> bool:
+    """Whether a removed stretch has other words than its source."""
+    asked = cut.select(F.explode("stretches").alias("s")).select("s.*").distinct()
+    asked = asked.groupBy("source").agg(F.collect_list(F.struct("at", "n", "digest")).alias("asked")).withColumnRenamed("source", "row")
+    asked = materialise(asked.join(heads.select("doc_id", "text_hash", "row", "whole"), "row"), "asked-stretches")
+    texts = _texts_of(docs, asked).select("doc_id", "text", "row", "asked", "whole")
+    sound = texts.mapInArrow(_verified, "row long")
+    return not asked.select("row").join(sound, "row", "left_anti").isEmpty()
+
+
+def repeated_passages(docs: DataFrame, window: int = WINDOW, seed: int = 0, bits: int = 96) -> DataFrame:
+    """doc_id, n_words, n_removed, kept_sha256 of every row.
+
+    `bits` of the hash of a window decide what is compared word by word; few only cost a second try, which has 96."""
     texts = _texts(docs)
-    parsed = materialise(texts.mapInArrow(_parsed(window), "doc_id long, text_hash long, n_words long, whole binary, keys array<long>"), "parsed")
+    parsed = materialise(texts.mapInArrow(_parsed(window, seed), "doc_id long, text_hash long, n_words long, whole binary, keys array<long>"), "parsed")
     long_ = parsed.where((F.col("n_words") >= window) & F.col("doc_id").isNotNull())
     # Written tables as join sides leave both inputs of a join shuffled, and so open to splitting where a key is hot.
     first = materialise(long_.groupBy("whole").agg(F.min("doc_id").alias("doc_id")), "first-documents")
@@ -272,13 +331,20 @@ def repeated_passages(docs: DataFrame, window: int = WINDOW) -> DataFrame:
     wanted = keys.join(shared, "key").groupBy("row").agg(F.collect_list("key").alias("keys"))
     wanted = materialise(wanted.join(heads.drop("keys"), "row").select("doc_id", "text_hash", "row", "keys", "whole"), "wanted")
     windows = _texts_of(docs, wanted).select("doc_id", "text", "row", "keys", "whole")
-    windows = materialise(windows.mapInArrow(_windows(window), "h long, h2 int, doc_id long, row long, at int"), "windows")
-    lowest = windows.groupBy("h", "h2").agg(F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi")).where("lo < hi").select("h", "h2", "lo")
+    windows = materialise(windows.mapInArrow(_windows(window, seed, bits), "h long, h2 int, doc_id long, row long, at int"), "windows")
+    # Of rows that tie, both min_by take the same one: they see the same order and compare the same column.
+    source = [F.min_by("row", "doc_id").alias("source"), F.min_by("at", "doc_id").alias("source_at")]
+    lowest = windows.groupBy("h", "h2").agg(F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi"), *source).where("lo < hi").drop("hi")
     lowest = materialise(lowest, "lowest-documents")
-    repeats = windows.join(lowest, ["h", "h2"]).where("doc_id > lo").groupBy("row").agg(F.collect_list("at").alias("starts"))
-    repeats = materialise(repeats.join(wanted.drop("keys"), "row").select("doc_id", "text_hash", "starts", "whole"), "repeats")
-    cut = _texts_of(docs, repeats).select("doc_id", "text", "starts", "whole")
-    cut = cut.mapInArrow(_removed(window), "doc_id long, whole binary, n_removed long, kept binary").dropDuplicates(["doc_id", "whole"])
+    hits = windows.join(lowest, ["h", "h2"]).where("doc_id > lo")
+    repeats = hits.groupBy("row").agg(F.collect_list(F.struct("at", "source", (F.col("at") - F.col("source_at")).alias("shift"))).alias("hits"))
+    repeats = materialise(repeats.join(wanted.drop("keys"), "row").select("doc_id", "text_hash", "hits", "whole"), "repeats")
+    cut = _texts_of(docs, repeats).select("doc_id", "text", "hits", "whole")
+    cut = cut.mapInArrow(_removed(window), "doc_id long, whole binary, n_removed long, kept binary, stretches array<struct<source:long,at:int,n:int,digest:binary>>")
+    cut = materialise(cut, "cut")
+    if _differ(docs, cut, heads):
+        return repeated_passages(docs, window, seed + 1)
+    cut = cut.drop("stretches").dropDuplicates(["doc_id", "whole"])
     every = parsed.select("doc_id", "n_words", "whole").join(first.withColumnRenamed("doc_id", "first"), "whole", "left")
     every = every.join(cut, ["doc_id", "whole"], "left")
     copy = (F.col("n_words") >= window) & (F.col("doc_id") > F.col("first"))

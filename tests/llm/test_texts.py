@@ -271,6 +271,25 @@ def test_repeated_passages_of_one_id(spark):
     assert substring._texts_of(docs, hashed).count() == 13
 
 
+def test_false_matches_are_found_by_their_words(spark, monkeypatch):
+    """With 5 bits of hash most windows match falsely; the words of the passages tell, and the second try is right."""
+    rng = random.Random(4)
+    passage = [WORDS[rng.randrange(300)] for _ in range(90)]
+    texts = [" ".join([f"n{i}", *passage, *[WORDS[rng.randrange(300)] for _ in range(40)]]) for i in range(6)]
+    tries, differ = [], substring._differ
+    monkeypatch.setattr(substring, "_differ", lambda *a: tries.append(differ(*a)) or tries[-1])
+    got = sorted(tuple(r) for r in substring.repeated_passages(frame(spark, texts), bits=5).select("doc_id", "n_words", "n_removed", "kept_sha256").collect())
+    assert tries == [True, False]
+    assert got == sorted(slow_removal(texts, list(range(6))))
+
+
+def test_passages_are_covered_by_stretches():
+    at = np.r_[np.arange(10, 40), 80, np.arange(200, 203)]
+    source, shift = np.r_[np.full(31, 4), np.full(3, 5)], np.r_[np.full(30, 7), 70, np.full(3, 150)]
+    covered = {(row, here + k, there + k) for here, row, there, n in substring._passages(at, source, shift, 50) for k in range(n)}
+    assert covered == {(s, a + k, a - d + k) for a, s, d in zip(at.tolist(), source.tolist(), shift.tolist(), strict=True) for k in range(50)}
+
+
 def test_repeated_passages_edges(spark):
     assert substring.repeated_passages(frame(spark, [])).count() == 0
     long_ = " ".join(WORDS[:60])
