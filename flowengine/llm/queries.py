@@ -11,43 +11,53 @@ from flowengine.llm.common import documents, only
 
 
 def op1_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Operator 1 over every row and whole text of documents; null counts as empty."""
     return exact_dedup.exact_copies(documents(spark, sf_dir))
 
 
 def op2_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Operator 2: a score of every document; labels of the held-out third are not learned from."""
     return quality.score(documents(spark, sf_dir), spark.read.parquet(f"{sf_dir}/labels.parquet"))
 
 
 def op3_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Operator 3: every document's place in an order by the target weights of its sources."""
     return mixing.mix(only(documents(spark, sf_dir), "doc_id", "text", "source")).drop("text")
 
 
 def op4_licenses(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Operator 4: license phrases and template spans of every document."""
     return licenses.scan_licenses(documents(spark, sf_dir))
 
 
 def op5_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Operator 5: fingerprint and component of every document, linked at three differing bits or fewer."""
     return simhash.near_duplicates(documents(spark, sf_dir))
 
 
 def op6_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Operator 6: digests of token ids and decoded bytes of every document."""
     return bpe.tokenise(documents(spark, sf_dir))
 
 
 def op7_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Operator 7: all documents in 16 shards of nearly equal bytes."""
     return sharding.shard_by_bytes(documents(spark, sf_dir))
 
 
 def op8_top_k(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Operator 8: five nearest vectors of every fiftieth vec_id among all others."""
     vectors = spark.read.parquet(f"{sf_dir}/embeddings.parquet")
     return topk.top_k(vectors.where("vec_id % 50 = 0"), vectors)
 
 
 def op9_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Operator 9: every page written to archives and read back."""
     return warc.round_trip(spark.read.parquet(f"{sf_dir}/pages.parquet")).drop("url")
 
 
 def op10_substrings(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Operator 10: words of every document that repeat an earlier doc_id for 50 words or more."""
     return substring.repeated_passages(documents(spark, sf_dir))
 
 
