@@ -116,8 +116,15 @@ def replay(spark: SparkSession, df: DataFrame, path: str, files: int = 4, order:
     return spark.readStream.schema(df.schema).option("maxFilesPerTrigger", 1).parquet(path)
 
 
-def drain(stream: DataFrame, name: str, checkpoint: str, mode: str = "append") -> DataFrame:
-    """Run a stream to the end of its present input, and give its rows as a table."""
-    query = stream.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
+def drain(stream: DataFrame, name: str, checkpoint: str) -> DataFrame:
+    """Run a stream to the end of its present input, and give its rows as a table.
+
+    Rows go to Parquet files below the checkpoint, whose log names those of finished batches, so none passes through the driver."""
+    rows = f"{checkpoint}/rows"
+    query = stream.writeStream.format("parquet").option("path", rows).queryName(name).outputMode("append").option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
     query.awaitTermination()
-    return stream.sparkSession.table(name)
+    spark = stream.sparkSession
+    where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(rows)
+    if not where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).exists(where):  # no batch ran
+        return spark.createDataFrame([], stream.schema)
+    return spark.read.schema(stream.schema).parquet(rows)
