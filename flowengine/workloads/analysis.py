@@ -10,7 +10,7 @@ from flowengine.functions import addresses as ad
 from flowengine.functions import scalars
 from flowengine.functions.udfs import register
 from flowengine.operators import criteria as c
-from flowengine.operators import flowset, ipset, prefixmap, stats
+from flowengine.operators import flowset, ipset, prefixmap, stats, timeline
 from flowengine.sources import fixtures as fx
 from flowengine.workloads.base import BULK, EVT, PACKED, Book, bulk, evt, packed, summary, summary_sql
 
@@ -234,9 +234,17 @@ def _by_src():
 
 add("q_win_lag", lambda s, d: bulk(s, d).select("flow_id", "src_ip", "start_ms").distinct().withColumn("gap_ms", F.col("start_ms") - F.lag("start_ms").over(_by_src())).groupBy("src_ip").agg(F.max("gap_ms").alias("longest_gap"), F.count("gap_ms").alias("gaps")), f"{BULK}, u AS (SELECT DISTINCT flow_id, src_ip, start_ms FROM flow_bulk), g AS (SELECT src_ip, start_ms - lag(start_ms) OVER (PARTITION BY src_ip ORDER BY start_ms, flow_id) AS gap_ms FROM u) SELECT src_ip, max(gap_ms) AS longest_gap, count(gap_ms) AS gaps FROM g GROUP BY 1")
 add("q_win_running", lambda s, d: evt(s, d).select("flow_id", F.sum("bytes").over(_by_src().rowsBetween(Window.unboundedPreceding, 0)).alias("running_bytes"), F.ntile(4).over(Window.partitionBy("sensor").orderBy("flow_id")).alias("quarter")), f"{EVT} SELECT flow_id, cast(sum(bytes) OVER (PARTITION BY src_ip ORDER BY start_ms, flow_id ROWS UNBOUNDED PRECEDING) AS bigint) AS running_bytes, ntile(4) OVER (PARTITION BY sensor ORDER BY flow_id) AS quarter FROM flow_evt")
+
+
+def _trailing(s, d):
+    rows = evt(s, d).select("flow_id", "sensor", "start_ms", "bytes")
+    rows = timeline.trailing_sum(rows, ("sensor",), "start_ms", "bytes", 6 * timeline.HOUR_MS, "bytes_6h")
+    return timeline.first_of_last(rows, ("sensor",), "start_ms", "flow_id", 24, "first_of_24").select("flow_id", "bytes_6h", "first_of_24")
+
+
 add(
     "q_win_range",
-    lambda s, d: evt(s, d).select("flow_id", F.sum("bytes").over(Window.partitionBy("sensor").orderBy("start_ms").rangeBetween(-6 * 3_600_000, 0)).alias("bytes_6h"), F.first("flow_id").over(Window.partitionBy("sensor").orderBy("start_ms", "flow_id").rowsBetween(-23, 0)).alias("first_of_24")),
+    _trailing,
     f"{EVT} SELECT flow_id, cast(sum(bytes) OVER (PARTITION BY sensor ORDER BY start_ms RANGE BETWEEN 21600000 PRECEDING AND CURRENT ROW) AS bigint) AS bytes_6h, first(flow_id) OVER (PARTITION BY sensor ORDER BY start_ms, flow_id ROWS BETWEEN 23 PRECEDING AND CURRENT ROW) AS first_of_24 FROM flow_evt",
 )
 
