@@ -2,10 +2,12 @@
 
 from __future__ import annotations
 
+import pickle
 from collections.abc import Iterator
+from functools import reduce
 
 import pandas as pd
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
 from pyspark.sql.streaming.state import GroupState
@@ -26,39 +28,53 @@ def assemble_flows_stream(packets: DataFrame, idle_ms: int, watermark: str, keys
     return out.drop("session_window")
 
 
-def assemble_flows_stateful(packets: DataFrame, idle_ms: int, active_ms: int, watermark: str, keys: tuple[str, ...] = FIVE_TUPLE) -> DataFrame:
-    """Flows with an idle and an active timeout that restarts at the first packet behind a cut: one open flow a key in state.
+def assemble_flows_stateful(packets: DataFrame, idle_ms: int, active_ms: int, watermark: str, keys: tuple[str, ...] = FIVE_TUPLE, groups: int = 1024) -> DataFrame:
+    """Flows with an idle and an active timeout that restarts at the first packet behind a cut: the open flows of a key are state.
 
     A batch's packets of a key are folded in order of time; a packet that is older than the open flow's last one counts to it. An
-    open flow comes out, and its state goes, once the watermark has passed its last packet by the idle time."""
-    out = ", ".join(f"{k} long" for k in keys) + ", start_ms long, dur_ms long, packets long, bytes long, flags_all long"
-    columns = [*keys, "start_ms", "dur_ms", "packets", "bytes", "flags_all"]
+    open flow comes out, and its state goes, once the watermark has passed its last packet by the idle time. Keys are dealt by hash to
+    `groups` entries of state, each with the open flows of its keys, since a call for every key costs far more than the fold."""
+    columns = [*keys, "_nulls", "start_ms", "dur_ms", "packets", "bytes", "flags_all"]
+    out = ", ".join(f"{c} long" for c in columns)
 
-    def fold(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
-        flow = list(state.get) if state.exists else None  # begin, last, packets, bytes, flags
+    def fold(_: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        flows: dict[tuple, list[int]] = pickle.loads(state.get[0]) if state.exists else {}  # key: begin, last, packets, bytes, flags
         done: list[tuple] = []
 
-        def close() -> None:
-            done.append((*key, flow[0], flow[1] - flow[0], flow[2], flow[3], flow[4]))
+        def close(key: tuple) -> None:
+            begin, last, *rest = flows.pop(key)
+            done.append((*key, begin, last - begin, *rest))
 
-        if state.hasTimedOut:
-            close()
-            state.remove()
-        else:
+        if not state.hasTimedOut:
             rows = pd.concat(list(batches)).sort_values(["ts_ms", "packet_id"])
-            for t, size, flags in zip(rows["ts_ms"], rows["size"], rows["flags"], strict=True):
+            for *names, t, size, flags in zip(*[rows[c].tolist() for c in (*keys, "_nulls", "ts_ms", "size", "flags")], strict=True):
+                flow, t, size, flags = flows.get(key := tuple(names)), int(t), int(size), int(flags)  # a missing number is an error
                 if flow is not None and (t - flow[1] > idle_ms or t - flow[0] >= active_ms):
-                    close()
+                    close(key)
                     flow = None
                 if flow is None:
-                    flow = [int(t), int(t), 0, 0, 0]
-                flow = [min(flow[0], int(t)), max(flow[1], int(t)), flow[2] + 1, flow[3] + int(size), flow[4] | int(flags)]
-            state.update(tuple(flow))
-            state.setTimeoutTimestamp(max(flow[1] + idle_ms + 1, state.getCurrentWatermarkMs() + 1))
-        yield pd.DataFrame(done, columns=columns)
-
-    grouped = packets.withWatermark("ts", watermark).groupBy(*keys)
-    return grouped.applyInPandasWithState(fold, out, "begin long, last long, packets long, bytes long, flags long", "append", "EventTimeTimeout")
+                    flows[key] = [t, t, 1, size, flags]
+                else:
+                    flow[:] = [min(flow[0], t), max(flow[1], t), flow[2] + 1, flow[3] + size, flow[4] | flags]
+        now = state.getCurrentWatermarkMs()
+        for key in [k for k, flow in flows.items() if flow[1] + idle_ms + 1 <= now]:  # packets to come are later than the watermark
+            close(key)
+        if flows:
+            state.update((pickle.dumps(flows),))
+            state.setTimeoutTimestamp(max(min(flow[1] for flow in flows.values()) + idle_ms + 1, now + 1))
+        elif state.exists:
+            state.remove()
+        if done:
+            yield pd.DataFrame(done, columns=columns)
+
+    bits = reduce(Column.__add__, [F.when(F.col(k).isNull(), 1 << i).otherwise(0) for i, k in enumerate(keys)])
+    filled = [F.coalesce(F.col(k).cast("long"), F.lit(0).cast("long")).alias(k) for k in keys]  # _nulls tells nulls from zeros
+    dealt = packets.withWatermark("ts", watermark).select(
+        F.pmod(F.xxhash64(*keys), F.lit(groups)).alias("_group"), *filled, bits.cast("long").alias("_nulls"), "ts", "ts_ms", "packet_id", "size", F.col("flags").cast("long").alias("flags")
+    )
+    folded = dealt.groupBy("_group").applyInPandasWithState(fold, out, "flows binary", "append", "EventTimeTimeout")
+    named = [F.when(F.col("_nulls").bitwiseAND(F.lit(1 << i)) == 0, F.col(k)).alias(k) for i, k in enumerate(keys)]
+    return folded.select(*named, *columns[len(keys) + 1 :])
 
 
 def pack_stream(flows: DataFrame, policy: PackingPolicy, path: str, checkpoint: str, index_path: str | None = None, layout: Layout = Layout()) -> StreamingQuery:
